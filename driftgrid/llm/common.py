@@ -80,7 +80,7 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     before = None
     for _ in range(max_rounds):
         both = cur.union(cur.select(F.col("lo"), F.col("hi"))).toDF("n", "m")
-        least = both.groupBy("n").agg(F.least(F.min("m"), F.first("n")).alias("small"))
+        least = both.groupBy("n").agg(F.least(F.min("m"), F.col("n")).alias("small"))
         large = both.filter("m > n").join(least, "n").select(F.col("m").alias("hi"), F.col("small").alias("lo"))
         large = cut(large.filter("hi <> lo").distinct(), "links")
         drop_cut(cur)

@@ -110,3 +110,25 @@ def utf32(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     sizes = np.fromiter((len(t) for t in texts), np.int64, len(texts))
     code = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
     return code, np.concatenate(([0], np.cumsum(sizes)))
+
+
+def chunks(column, limit: int = 1_000_000):
+    """Runs of an Arrow string column, as (first row, texts), of about `limit` characters; one long text is a run alone."""
+    texts, first, held = [], 0, 0
+    for i, t in enumerate(column):
+        t = t.as_py() or ""
+        if texts and held + len(t) > limit:
+            yield first, texts
+            texts, first, held = [], i, 0
+        texts.append(t)
+        held += len(t)
+    if texts:
+        yield first, texts
+
+
+def sampled(labels: DataFrame, column: str, most: int, seed: int = 0, holdout: bool = True) -> DataFrame:
+    """At most `most` rows (doc_id, column) of labels 0 or 1, in an order fixed by a hash of the id; fold 2 left out."""
+    rows = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(column).cast("int").alias(column)).filter(F.col(column).isin(0, 1) & F.col("doc_id").isNotNull())
+    if holdout:
+        rows = rows.filter(fold_of() != 2)
+    return rows.orderBy(F.xxhash64("doc_id", F.lit(seed)), "doc_id", column).limit(most)

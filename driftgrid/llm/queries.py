@@ -5,10 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftgrid.llm import packing, topk
+from driftgrid.llm import langid, packing, quality, topk, toxicity
 from driftgrid.llm.common import load
 
 
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.fit(docs, load(spark, sf_dir, "labels")))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load(spark, sf_dir, "documents"))
 
@@ -18,5 +23,13 @@ def op7_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.exact_topk(vectors, vectors.filter(F.col("vec_id") % 100 == 0), k=10)
 
 
-QUERIES = {"op2_packing": op2_packing, "op7_topk": op7_topk}
+def op8_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(load(spark, sf_dir, "documents"))
+
+
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
+QUERIES = {"op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op7_topk": op7_topk}
 ORACLES = {"op2_packing": packing.pack_sql(), "op7_topk": topk.topk_sql()}

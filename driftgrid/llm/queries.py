@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftgrid.llm import langid, packing, quality, topk, toxicity
+from driftgrid.llm import langid, packing, pieces, quality, topk, toxicity
 from driftgrid.llm.common import load
 
 
@@ -31,5 +31,11 @@ def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
 
-QUERIES = {"op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op7_topk": op7_topk}
+def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per document: how many pieces, a digest of their ids, and whether decoding gives the text back."""
+    coded = pieces.encode(load(spark, sf_dir, "documents"))
+    return coded.select("doc_id", F.when(F.col("ids").isNotNull(), F.size("ids")).alias("n_tokens"), F.xxhash64("ids").alias("ids_digest"), "round_trip")
+
+
+QUERIES = {"op10_sentencepiece": op10_sentencepiece, "op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op7_topk": op7_topk}
 ORACLES = {"op2_packing": packing.pack_sql(), "op7_topk": topk.topk_sql()}

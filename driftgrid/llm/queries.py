@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftgrid.llm import langid, neardup, packing, pieces, quality, topk, toxicity
+from driftgrid.llm import langid, lattice, neardup, packing, pieces, quality, topk, toxicity
 from driftgrid.llm.common import load
 
 
@@ -18,6 +18,10 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load(spark, sf_dir, "documents"))
 
 
+def op4_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice.near_vectors(load(spark, sf_dir, "embeddings"))
+
+
 def op5_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(load(spark, sf_dir, "documents"))
 
@@ -41,5 +45,5 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", F.when(F.col("ids").isNotNull(), F.size("ids")).alias("n_tokens"), F.xxhash64("ids").alias("ids_digest"), "round_trip")
 
 
-QUERIES = {"op10_sentencepiece": op10_sentencepiece, "op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op5_minhash": op5_minhash, "op7_topk": op7_topk}
-ORACLES = {"op2_packing": packing.pack_sql(), "op7_topk": topk.topk_sql()}
+QUERIES = {"op10_sentencepiece": op10_sentencepiece, "op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op4_lattice": op4_lattice, "op5_minhash": op5_minhash, "op7_topk": op7_topk}
+ORACLES = {"op4_lattice": lattice.near_vectors_sql(), "op2_packing": packing.pack_sql(), "op7_topk": topk.topk_sql()}

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftgrid.llm import langid, lattice, neardup, packing, pieces, quality, topk, toxicity
+from driftgrid.llm import langid, lattice, masked, neardup, packing, pieces, quality, topk, toxicity, urlfilter
 from driftgrid.llm.common import load
 
 
@@ -18,6 +18,10 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load(spark, sf_dir, "documents"))
 
 
+def op3_masked_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return masked.pseudo_likelihood(load(spark, sf_dir, "documents"))
+
+
 def op4_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lattice.near_vectors(load(spark, sf_dir, "embeddings"))
 
@@ -26,6 +30,13 @@ def op5_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(load(spark, sf_dir, "documents"))
 
 
+def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = load(spark, sf_dir, "pages").select("page_id", "url")
+    captures = pages.withColumn("fetched", urlfilter.fetch_day())
+    judged = urlfilter.judge(captures, urlfilter.dated_list(pages)).drop("url")
+    return judged.withColumns({c: F.col(c).cast("string") for c in ("fetched", "listed_since")})
+
+
 def op7_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     vectors = load(spark, sf_dir, "embeddings")
     return topk.exact_topk(vectors, vectors.filter(F.col("vec_id") % 100 == 0), k=10)
@@ -45,5 +56,5 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", F.when(F.col("ids").isNotNull(), F.size("ids")).alias("n_tokens"), F.xxhash64("ids").alias("ids_digest"), "round_trip")
 
 
-QUERIES = {"op10_sentencepiece": op10_sentencepiece, "op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op4_lattice": op4_lattice, "op5_minhash": op5_minhash, "op7_topk": op7_topk}
-ORACLES = {"op4_lattice": lattice.near_vectors_sql(), "op2_packing": packing.pack_sql(), "op7_topk": topk.topk_sql()}
+QUERIES = {"op10_sentencepiece": op10_sentencepiece, "op1_toxicity": op1_toxicity, "op8_langid": op8_langid, "op9_quality": op9_quality, "op2_packing": op2_packing, "op3_masked_lm": op3_masked_lm, "op6_url_filter": op6_url_filter, "op4_lattice": op4_lattice, "op5_minhash": op5_minhash, "op7_topk": op7_topk}
+ORACLES = {"op6_url_filter": urlfilter.judge_sql(), "op4_lattice": lattice.near_vectors_sql(), "op2_packing": packing.pack_sql(), "op7_topk": topk.topk_sql()}

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -66,37 +67,59 @@ def drop_cut(df: DataFrame | None) -> None:
         where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def least_reachable(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes, smallest node reachable from each) of an undirected graph, by halving pointers."""
+    nodes, inv = np.unique(np.concatenate((a, b)), return_inverse=True)
+    x, y = inv[: len(a)], inv[len(a) :]
+    label = np.arange(len(nodes))
+    while True:
+        low = np.minimum(label[x], label[y])
+        new = label.copy()
+        for end in (x, y, label[x], label[y]):
+            np.minimum.at(new, end, low)
+        new = new[new]
+        if (new == label).all():
+            return nodes, nodes[label]
+        label = new
+
+
+def _finish(batches):
+    pairs = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+    if pairs:
+        node, least = least_reachable(*(np.concatenate([p[c] for p in pairs]) for c in (0, 1)))
+        yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(least)], ["node", "component"])
+
+
+def connected_components(edges: DataFrame, one_task: int = 1_000_000, max_rounds: int = 60) -> DataFrame:
     """(u, v) bigint links -> (node, component): the smallest node reachable, for every node on a link.
 
     Alternates two contractions: every node hands the smallest member of its neighbourhood to its larger
     neighbours, then to its smaller ones.  A hub is never gathered: its minimum is a partial aggregate and the
-    join back to its links can be split by Spark's skew join.  Nothing reaches the driver but two numbers a
-    round.  Raises if `max_rounds` did not suffice; it never returns unfinished classes."""
+    join back to its links can be split by Spark's skew join.  Once at most `one_task` links are left (16 MB),
+    one task finishes.  Nothing reaches the driver but counts.  Raises if `max_rounds` did not suffice; it
+    never returns unfinished classes."""
     cur = cut(
         edges.select(F.greatest("u", "v").alias("hi"), F.least("u", "v").alias("lo")).filter("hi <> lo").distinct(),
         "links",
     )
     before = None
     for _ in range(max_rounds):
-        both = cur.union(cur.select(F.col("lo"), F.col("hi"))).toDF("n", "m")
+        now = tuple(cur.agg(F.count("*"), F.sum(F.col("lo").cast("decimal(38,0)")), F.sum(F.col("hi").cast("decimal(38,0)"))).first())
+        if now[0] <= one_task:
+            return cut(cur.repartition(1).mapInArrow(_finish, "node long, component long"), "components")
+        if now == before:  # stars: nobody is both a child and a parent
+            roots = cur.select(F.col("lo").alias("node"), F.col("lo").alias("component")).distinct()
+            return cur.select(F.col("hi").alias("node"), F.col("lo").alias("component")).union(roots)
+        before = now
+        both = cur.union(cur.select("lo", "hi")).toDF("n", "m")
         least = both.groupBy("n").agg(F.least(F.min("m"), F.col("n")).alias("small"))
         large = both.filter("m > n").join(least, "n").select(F.col("m").alias("hi"), F.col("small").alias("lo"))
-        large = cut(large.filter("hi <> lo").distinct(), "links")
-        drop_cut(cur)
+        large = large.filter("hi <> lo").distinct()
         low = large.groupBy("hi").agg(F.min("lo").alias("small"))
         to_least = large.join(low, "hi").filter("lo <> small").select(F.col("lo").alias("hi"), F.col("small").alias("lo"))
-        cur = cut(to_least.union(low.toDF("hi", "lo")).distinct(), "links")
-        drop_cut(large)
-        now = tuple(cur.agg(F.count("*"), F.sum(F.col("lo").cast("decimal(38,0)")), F.sum(F.col("hi").cast("decimal(38,0)"))).first())
-        # stars: nobody is both a child and a parent
-        if now == before or now[0] == 0:
-            break
-        before = now
-    else:
-        raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    roots = cur.select(F.col("lo").alias("node"), F.col("lo").alias("component")).distinct()
-    return cur.select(F.col("hi").alias("node"), F.col("lo").alias("component")).union(roots)
+        cur, old = cut(to_least.union(low.toDF("hi", "lo")).distinct(), "links"), cur
+        drop_cut(old)
+    raise RuntimeError(f"components did not settle in {max_rounds} rounds")
 
 
 def text_or_empty(column: str = "text"):

@@ -3,10 +3,11 @@
 1. Every text gets a fingerprint of its weighted shingles, a signature and its band hashes, in one pass.
 2. Texts with the same weighted shingles are one node (a partial aggregate by fingerprint; a group of copies may be
    of any size).  The smallest id stands for them.
-3. Nodes that share a band hash are candidates.  They are never paired all with all.  In each round every node is held
-   against a few hubs of its bands, links found merge classes, and bands within one class are done with.
-   When star rounds no longer pay, every pair of a band that lies in different classes is verified, so no link
-   between candidates is lost.  Bands are joined by hash, classes by hash and class; Spark splits large ones.
+3. Nodes that share a band hash are candidates.  A band's nodes are never paired all with all.  First a band is
+   dealt by hash into hands of about eight, and of a hand neighbours in hash order are verified (all pairs of a small band).
+   Over all its bands a node so meets many others, and links merge most of a group into one class.  Then the members
+   outside their band's largest class are held against all of the band in blocks of bounded size, by counting common
+   shingles with many texts at once.  No link between candidates is lost, and no list of pairs is made.
 4. A link is a weighted Jaccard similarity of five-word shingles of at least 0.8, counted exactly.
 
 Classes are what links connect; of each class the smallest id stays.
@@ -74,62 +75,105 @@ def _linked(least: float):
 
 def _verify(pairs: DataFrame, cells: DataFrame, least: float) -> DataFrame:
     """Those (u, v) whose texts are similar enough."""
-    one = cells.select(F.col("id").alias("u"), F.col("cells").alias("cu"))
-    two = cells.select(F.col("id").alias("v"), F.col("cells").alias("cv"))
-    return pairs.join(one, "u").join(two, "v").select("u", "v", "cu", "cv").mapInArrow(_linked(least), "u long, v long")
-
-
-def _ordered(a: str, b: str):
-    return F.least(a, b).alias("u"), F.greatest(a, b).alias("v")
+    one = cells.select(F.col("id").alias("u"), F.col("cells").alias("one"))
+    two = cells.select(F.col("id").alias("v"), F.col("cells").alias("two"))
+    return pairs.join(one, "u").join(two, "v").select("u", "v", "one", "two").mapInArrow(_linked(least), "u long, v long")
 
 
 def _relabel(labels: DataFrame, links: DataFrame) -> DataFrame:
     """Labels after links between classes."""
-    of = lambda side: labels.select(F.col("id").alias(side), F.col("class").alias(f"c{side}"))
-    merged = connected_components(links.join(of("u"), "u").join(of("v"), "v").select(F.col("cu").alias("u"), F.col("cv").alias("v")))
+    merged = connected_components(links)
     out = labels.join(merged.select(F.col("node").alias("class"), "component"), "class", "left")
     return cut(out.select("id", F.coalesce("component", "class").alias("class")), "classes")
 
 
-def link_classes(entries: DataFrame, cells: DataFrame, least: float, hubs: int = 4, rounds: int = 8) -> DataFrame:
-    """(id, class) of every id of `entries` (id, band); candidates are ids that share a band."""
-    labels = cut(entries.select("id", F.col("id").alias("class")).distinct(), "classes")
-    tested = None
-    for turn in range(rounds + 1):
-        own = entries.join(labels, "id")
-        spread = own.groupBy("band").agg(F.min("class").alias("a"), F.max("class").alias("b"), F.count("*").alias("n"), F.min_by(F.struct("id", "class"), F.xxhash64("id", "band", F.lit(turn))).alias("hub")).filter("a <> b")
-        live = cut(own.join(spread.select("band", "hub", "n"), "band"), "live")
-        sides = live.groupBy("band", "class").agg(F.count("*").alias("m"), F.first("n").alias("n"))
-        work = sides.agg(F.sum((F.col("n") - F.col("m")) * F.col("m")) / 2, F.sum("m")).first()
-        if not work[1]:
-            drop_cut(live)
-            break
-        last = turn == rounds or work[0] <= 4 * hubs * work[1]
-        if last:
-            # all that is left: a node against the members of every other class of its band
-            others = sides.select("band", F.col("class").alias("other"))
-            wanted = live.select("band", "id", "class").join(others, "band").filter("class < other")
-            pairs = wanted.join(live.select("band", F.col("class").alias("other"), F.col("id").alias("mate")), ["band", "other"]).select(*_ordered("id", "mate")).distinct()
-        else:
-            offers = live.filter("class <> hub.class").select(*_ordered("id", "hub.id"), "id").distinct()
-            if tested is not None:
-                offers = offers.join(tested, ["u", "v"], "left_anti")
-            choice = Window.partitionBy("id").orderBy(F.xxhash64("u", "v"))
-            pairs = offers.withColumn("at", F.row_number().over(choice)).filter(F.col("at") <= hubs).select("u", "v").distinct()
-        if tested is not None and last:
-            pairs = pairs.join(tested, ["u", "v"], "left_anti")
-        pairs = cut(pairs, "pairs")
-        links = cut(_verify(pairs, cells, least), "found")
-        drop_cut(live)
-        if not links.isEmpty():
-            labels, old = _relabel(labels, links), labels
-            drop_cut(old)
-        drop_cut(links)
-        if last:
-            drop_cut(pairs)
-            break
-        tested = pairs if tested is None else tested.union(pairs)
-    return labels
+HAND = 8
+SMALL = 4
+CHUNK = 256
+
+
+def _first_links(entries: DataFrame, cells: DataFrame, least: float) -> DataFrame:
+    """Links between a few members of every band: neighbours in hands of about HAND, all pairs of bands up to SMALL."""
+    pair = f"transform(sequence(0, size(hand) - 2), i -> transform(sequence(i + 1, if(size(hand) <= {SMALL}, size(hand) - 1, i + 1)), j -> struct(hand[i].id AS a, hand[j].id AS b)))"
+    dealt = entries.withColumn("deal", F.expr(f"pmod(xxhash64(id, band), (n + {HAND - 1}L) div {HAND}L)"))
+    hands = dealt.groupBy("band", "deal").agg(F.sort_array(F.collect_list(F.struct(F.xxhash64("band", "id").alias("o"), "id"))).alias("hand"))
+    met = hands.filter("size(hand) > 1").select(F.explode(F.flatten(F.expr(pair))).alias("p")).filter("p.a <> p.b")
+    return _verify(met.select(F.least("p.a", "p.b").alias("u"), F.greatest("p.a", "p.b").alias("v")).distinct(), cells, least)
+
+
+def _block_links(least: float):
+    """Links that join classes, among blocks of rows (band, part, pivot, id, class, cells) in order of block.
+
+    Every pivot is held against every row of its block at once: its cells are marked, and the marks are added up by row."""
+
+    def block(pivot, label, cells):
+        flat = np.concatenate(cells)
+        universe, where = np.unique(flat, return_inverse=True)
+        size = np.array([len(c) for c in cells])
+        at = np.cumsum(size) - size
+        root: dict[int, int] = {}
+
+        def find(x):
+            while root.get(x, x) != x:
+                x = root[x]
+            return x
+
+        out, mark = [], np.zeros(len(universe), np.int32)
+        for p in np.flatnonzero(pivot):
+            own = where[at[p] : at[p] + size[p]]
+            mark[own] = 1
+            both = np.add.reduceat(mark[where], at)
+            mark[own] = 0
+            near = (both >= least * (size + size[p] - both)) & (label != label[p])
+            for c in np.unique(label[near]).tolist():
+                x, y = find(int(label[p])), find(c)
+                if x != y:
+                    root[max(x, y)] = min(x, y)
+                    out.append((x, y))
+        return out
+
+    def run(batches):
+        held, key = [], None
+
+        def done():
+            if len(held) > 1:
+                pivot, label, cells = (list(c) for c in zip(*held))
+                got = block(np.array(pivot), np.array(label, np.int64), [np.frombuffer(c, np.uint64) for c in cells])
+                if got:
+                    yield pa.RecordBatch.from_arrays([pa.array([g[c] for g in got], pa.int64()) for c in (0, 1)], ["u", "v"])
+
+        for batch in batches:
+            band, part, pivot, label, cells = (batch.column(c) for c in range(5))
+            for k, p, c, x in zip(zip(band.to_pylist(), part.to_pylist()), pivot.to_pylist(), label.to_pylist(), cells):
+                if k != key:
+                    yield from done()
+                    held, key = [], k
+                held.append((p, c, x.as_py()))
+        yield from done()
+
+    return run
+
+
+def _rest_links(entries: DataFrame, labels: DataFrame, cells: DataFrame, least: float) -> DataFrame:
+    """All links between different classes of a band.  Members outside the band's largest class are its pivots; the band
+    is cut in parts of about CHUNK rows, and every pivot visits every part."""
+    own = entries.join(labels, "id").select("band", "id", "class")
+    sides = own.groupBy("band", "class").agg(F.count("*").alias("m"))
+    bands = sides.groupBy("band").agg(F.sum("m").alias("n"), F.max("m").alias("top"), F.max_by("class", F.struct("m", "class")).alias("major")).filter("n > top")
+    placed = own.join(bands, "band").withColumn("pivot", F.col("class") != F.col("major"))
+    parts = F.expr(f"(n + {CHUNK - 1}L) div {CHUNK}L")
+    home = F.pmod(F.xxhash64("id"), parts)
+    placed = placed.withColumn("home", home).withColumn("part", F.explode(F.when(F.col("pivot"), F.sequence(F.lit(0).cast("long"), parts - 1)).otherwise(F.array(home))))
+    full = placed.join(cells, "id").select("band", "part", "pivot", "class", "cells")
+    tasks = int(entries.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return full.repartition(tasks, "band", "part").sortWithinPartitions("band", "part").mapInArrow(_block_links(least), "u long, v long")
+
+
+def link_classes(entries: DataFrame, cells: DataFrame, least: float) -> DataFrame:
+    """(id, class) of every id of `entries` (id, band, n); candidates are ids that share a band, n of them."""
+    labels = entries.select("id", F.col("id").alias("class")).distinct()
+    labels = _relabel(labels, cut(_first_links(entries, cells, least), "found"))
+    return _relabel(labels, cut(_rest_links(entries.filter(f"n > {SMALL}"), labels, cells, least), "found"))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text", words: int = 5, least: float = 0.8, k: int = 100, rows: int = 5) -> DataFrame:
@@ -139,10 +183,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     full = signed.filter("size > 0 and id is not null")
     groups = cut(full.groupBy("size", "p0", "p1").agg(F.min_by("bands", "id").alias("bands"), F.min("id").alias("rep")), "groups")
     spots = groups.select(F.col("rep").alias("id"), F.explode("bands").alias("band"))
-    shared = spots.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1").select("band")
-    entries = cut(spots.join(shared, "band").distinct(), "entries")
-    wanted = entries.select("id").distinct()
-    cells = cut(mine.join(wanted, "id", "left_semi").mapInArrow(_cells(words), "id long, cells binary").groupBy("id").agg(F.first("cells").alias("cells")), "cells")
+    shared = spots.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1")
+    entries = cut(spots.join(shared, "band"), "entries")
+    wanted = mine.join(entries.select("id").distinct(), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text"))
+    cells = cut(wanted.mapInArrow(_cells(words), "id long, cells binary"), "cells")
     labels = link_classes(entries, cells, least)
     drop_cut(entries), drop_cut(cells)
     # an id whose rows differ in text belongs to several groups: those groups are one class

@@ -7,6 +7,11 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 
+def micros(ts: str):
+    """Microseconds since 1970 of a timestamp without zone, whatever the session's zone."""
+    return F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', {ts})")
+
+
 def arrival_stats(events: DataFrame, source: str = "signup", dest: str = "purchase") -> DataFrame:
     """Per user: microseconds from the first source event to the first later destination event, how many destination events
     follow it without a break, and the mean value of the events in between."""
@@ -19,7 +24,7 @@ def arrival_stats(events: DataFrame, source: str = "signup", dest: str = "purcha
     leave = e.groupBy("user_id").agg(F.min(F.when((F.col("k") > F.col("k1")) & (F.col("event_type") != dest), F.col("k"))).alias("k2"), F.max("k").alias("last"))
     e = e.join(leave, "user_id")
     out = e.groupBy("user_id").agg(
-        F.max(F.when(F.col("k") == F.col("k1"), F.unix_micros("ts") - F.unix_micros("t0"))).alias("arrival_us"),
+        F.max(F.when(F.col("k") == F.col("k1"), micros("ts") - micros("t0"))).alias("arrival_us"),
         F.count(F.when((F.col("k") > F.col("k1")) & (F.col("k") < F.coalesce("k2", F.col("last") + 1)), 1)).alias("residence"),
         F.sum(F.when(F.col("k") < F.coalesce("k1", F.col("last") + 1), F.col("cents"))).alias("c"), F.count(F.when(F.col("k") < F.coalesce("k1", F.col("last") + 1), 1)).alias("n"))
     return out.select("user_id", "arrival_us", "residence", F.round(F.when(F.col("n") > 0, F.col("c") / F.col("n") / 100.0), 6).alias("mean_value"))

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -67,8 +68,6 @@ def p_value(t: float, df: float) -> float:
 
 def with_p_value(tests: DataFrame, alpha: float = 0.05) -> DataFrame:
     """Adds p_value and significant; p needs a special function that Spark lacks, evaluated on Arrow batches."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def p(t: pd.Series, df: pd.Series) -> pd.Series:
         return pd.Series([p_value(a, b) if a == a and b == b else None for a, b in zip(t, df)], dtype="float64")

@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from driftgrid.analytics.events import micros
+
 OUT = "user_id long, arrival_us long, residence long, cents long, n long"
 STATE = "t0 long, arrival long, residence long, cents long, n long, stage int"
 #: stages: before the source event, travelling, arrived, left
@@ -41,7 +43,7 @@ def _machine(source: str, dest: str):
 
 def arrival_stream(events: DataFrame, source: str = "signup", dest: str = "purchase", late: str = "1 hour") -> DataFrame:
     """Running statistics per user, in update mode.  Rows later than the watermark are dropped."""
-    rows = events.withWatermark("ts", late).select("user_id", "event_id", "event_type", F.unix_micros("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"))
+    rows = events.withWatermark("ts", late).select("user_id", "event_id", "event_type", micros("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"))
     return rows.groupBy("user_id").applyInPandasWithState(_machine(source, dest), OUT, STATE, "update", GroupStateTimeout.NoTimeout)
 
 
@@ -54,9 +56,9 @@ def windowed_counts(events: DataFrame, size: str = "1 day", slide: str | None =
     """Counts and sums by event type in tumbling or sliding windows; the same call serves batch and stream."""
     rows = events.withWatermark("ts", late) if events.isStreaming else events
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
-    return rows.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents")).select(F.unix_micros("w.start").alias("start_us"), "event_type", "n", "cents")
+    return rows.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents")).select(micros("w.start").alias("start_us"), "event_type", "n", "cents")
 
 
 def sessions(events: DataFrame, gap: str = "12 hours") -> DataFrame:
     rows = events.withWatermark("ts", "1 hour") if events.isStreaming else events
-    return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.unix_micros("w.start").alias("start_us"), F.unix_micros("w.end").alias("end_us"), "n")
+    return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", micros("w.start").alias("start_us"), micros("w.end").alias("end_us"), "n")

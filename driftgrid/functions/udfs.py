@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftgrid.engine.program import FieldlineProgram
@@ -55,27 +55,30 @@ def register_trace(spark: SparkSession, name: str, cells: pd.DataFrame, grid: Gr
     spark.udtf.register(name, Trace)
 
 
-def rk4_column(grid: Grid, u: Column, v: Column, w: Column, x: Column, y: Column, z: Column) -> Column:
-    """One steady step as a Column expression, with no Python: u, v, w are arrays of one slice in z, y, x order.  An independent
-    third form of the kernel for tests on small fields."""
-    def at(arr, i, j, k):
-        return F.element_at(arr, ((k * grid.ny + j) * grid.nx + F.pmod(i, F.lit(grid.nx)) + 1).cast("int"))
-
-    def sample(arr, px, py, pz):
-        py = F.greatest(F.lit(0.0), F.least(py, F.lit(grid.ny - 1.0)))
-        pz = F.greatest(F.lit(0.0), F.least(pz, F.lit(grid.nz - 1.0)))
-        i, j, k = (F.floor(p).cast("int") for p in (px, py, pz))
-        a, b, c = px - F.floor(px), py - F.floor(py), pz - F.floor(pz)
-        j1, k1 = F.least(j + 1, F.lit(grid.ny - 1)), F.least(k + 1, F.lit(grid.nz - 1))
-        lerp = lambda p, q, t: p + (q - p) * t
-        row = lambda jj, kk: lerp(at(arr, i, jj, kk), at(arr, i + 1, jj, kk), a)
-        return lerp(lerp(row(j, k), row(j1, k), b), lerp(row(j, k1), row(j1, k1), b), c)
-
-    speed = lambda p: tuple(sample(f, *p) for f in (u, v, w))
-    move = lambda k, h: tuple(p + F.lit(h) * d for p, d in zip((x, y, z), k))
-    k1 = speed((x, y, z))
-    k2 = speed(move(k1, grid.h * 0.5))
-    k3 = speed(move(k2, grid.h * 0.5))
-    k4 = speed(move(k3, grid.h))
-    s = F.lit(grid.h / 6.0)
-    return F.struct(*[(p + s * (a + F.lit(2.0) * b + F.lit(2.0) * c + e)).alias(n) for n, p, a, b, c, e in zip("xyz", (x, y, z), k1, k2, k3, k4)])
+def rk4_columns(df: DataFrame, grid: Grid, names: tuple[str, str, str] = ("x", "y", "z")) -> DataFrame:
+    """One steady step as Column expressions, with no Python: df has positions (names) and arrays u, v, w of one slice in z,
+    y, x order; adds x1, y1, z1.  An independent third form of the kernel, for tests on small fields.
+
+    Each stage is a projection of its own, so expressions stay small."""
+    n, h = dict(zip("xyz", names)), grid.h
+
+    def stage(df: DataFrame, tag: str, prev: str | None, gain: float) -> DataFrame:
+        pos = {p: F.col(n[p]) + F.lit(gain) * F.col(f"{prev}{v}") if prev else F.col(n[p]) for p, v in zip("xyz", "uvw")}
+        inside = lambda p, m: F.greatest(F.lit(0.0), F.least(p, F.lit(m - 1.0)))
+        df = df.withColumns({"_x": pos["x"], "_y": inside(pos["y"], grid.ny), "_z": inside(pos["z"], grid.nz)})
+        df = df.withColumns({f"_{i}": F.floor(f"_{p}").cast("int") for i, p in zip("ijk", "xyz")} | {f"_{w}": F.col(f"_{p}") - F.floor(f"_{p}") for w, p in zip("abc", "xyz")})
+        col = lambda c: F.col(f"_{c}")
+        lerp = lambda p, q, w: p + (q - p) * w
+        j1, k1 = F.least(col("j") + 1, F.lit(grid.ny - 1)), F.least(col("k") + 1, F.lit(grid.nz - 1))
+        at = lambda f, i, j, k: F.element_at(f, ((k * grid.ny + j) * grid.nx + F.pmod(i, F.lit(grid.nx)) + 1).cast("int"))
+        rows = {f"_{f}{a}{b}": lerp(at(f, col("i"), j, k), at(f, col("i") + 1, j, k), col("a")) for f in "uvw" for a, k in (("0", col("k")), ("1", k1)) for b, j in (("0", col("j")), ("1", j1))}
+        df = df.withColumns(rows)
+        df = df.withColumns({f"_{f}{a}": lerp(col(f"{f}{a}0"), col(f"{f}{a}1"), col("b")) for f in "uvw" for a in "01"})
+        return df.withColumns({f"{tag}{f}": lerp(col(f"{f}0"), col(f"{f}1"), col("c")) for f in "uvw"})
+
+    for tag, prev, gain in (("k1", None, 0.0), ("k2", "k1", h * 0.5), ("k3", "k2", h * 0.5), ("k4", "k3", h)):
+        df = stage(df, tag, prev, gain)
+    k = lambda i, v: F.col(f"k{i}{v}")
+    mix = {f"{p}1": F.col(n[p]) + F.lit(h / 6.0) * (k(1, v) + F.lit(2.0) * k(2, v) + F.lit(2.0) * k(3, v) + k(4, v)) for p, v in zip("xyz", "uvw")}
+    out = df.withColumns(mix)
+    return out.drop(*[c for c in out.columns if c.startswith("_") or c[:2] in ("k1", "k2", "k3", "k4")])

@@ -41,9 +41,17 @@ def _machine(source: str, dest: str):
     return run
 
 
+def _timed(events: DataFrame, late: str):
+    """Rows, and how their times become microseconds.  Watermarks need timestamps with a zone, so a stream's are cast."""
+    if not events.isStreaming:
+        return events, micros
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late), F.unix_micros
+
+
 def arrival_stream(events: DataFrame, source: str = "signup", dest: str = "purchase", late: str = "1 hour") -> DataFrame:
     """Running statistics per user, in update mode.  Rows later than the watermark are dropped."""
-    rows = events.withWatermark("ts", late).select("user_id", "event_id", "event_type", micros("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"))
+    rows, us = _timed(events, late)
+    rows = rows.select("user_id", "event_id", "event_type", us("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"))
     return rows.groupBy("user_id").applyInPandasWithState(_machine(source, dest), OUT, STATE, "update", GroupStateTimeout.NoTimeout)
 
 
@@ -54,11 +62,11 @@ def stream_files(spark: SparkSession, path: str, schema) -> DataFrame:
 
 def windowed_counts(events: DataFrame, size: str = "1 day", slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Counts and sums by event type in tumbling or sliding windows; the same call serves batch and stream."""
-    rows = events.withWatermark("ts", late) if events.isStreaming else events
+    rows, us = _timed(events, late)
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
-    return rows.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents")).select(micros("w.start").alias("start_us"), "event_type", "n", "cents")
+    return rows.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents")).select(us("w.start").alias("start_us"), "event_type", "n", "cents")
 
 
 def sessions(events: DataFrame, gap: str = "12 hours") -> DataFrame:
-    rows = events.withWatermark("ts", "1 hour") if events.isStreaming else events
-    return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", micros("w.start").alias("start_us"), micros("w.end").alias("end_us"), "n")
+    rows, us = _timed(events, "1 hour")
+    return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", us("w.start").alias("start_us"), us("w.end").alias("end_us"), "n")

@@ -23,7 +23,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from driftgrid.llm.common import cut, drop_cut, sampled
+from driftgrid.llm.common import chunks, cut, drop_cut, sampled
+from driftgrid.llm.darts import shingles
 
 TOKEN = re.compile(r"\w+")
 
@@ -107,6 +108,17 @@ def severity_grades(hits: list[list[tuple[str, int]]], toxic: np.ndarray, levels
     return np.unique(grades, return_inverse=True)[1]  # no empty grade
 
 
+def _smallest_shingle(batches):
+    for batch in batches:
+        least = []
+        for _, texts in chunks(batch.column(2)):
+            text, shingle = shingles(texts)
+            first = np.searchsorted(text, np.arange(len(texts)))
+            has = np.bincount(text, minlength=len(texts)) > 0
+            least += [int(shingle[f]) if h else None for f, h in zip(first, has)]
+        yield pa.RecordBatch.from_arrays([pa.array(least, pa.int64()), *batch.columns], ["least", "doc_id", "toxic", "text"])
+
+
 def _word_counts(batches):
     """(word, documents, toxic documents) of a task's rows; the row with a null word counts the documents."""
     n, hit, docs, toxic = Counter(), Counter(), 0, 0
@@ -125,14 +137,19 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = 20000, levels: int = 3,
     """Fit on at most `most` labelled documents, chosen by a hash of their ids, over at most `most_words` telling words
     (those in `least` documents or more whose share of toxic ones is beyond chance)."""
     chosen = sampled(labels, "toxic", most, seed=1, holdout=False)
-    rows = cut(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "toxic", "text"), "toxic")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "toxic", "text")
+    # of copies and near copies, which mostly share their smallest shingle, one speaks: else a copied text makes its words telling
+    one = F.min_by(F.struct("doc_id", "toxic", "text"), F.struct("doc_id", "toxic"))
+    rows = cut(rows.mapInArrow(_smallest_shingle, "least long, doc_id long, toxic int, text string").groupBy("least").agg(one.alias("r")).select("r.*"), "toxic")
     words = cut(rows.mapInArrow(_word_counts, "word string, n long, hit long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("hit").alias("hit")).filter(f"word is null or n >= {least}"), "words")
     total = words.filter("word is null").first()
     if total is None or not 0 < total.hit < total.n:
         drop_cut(rows), drop_cut(words)
         return Ordinal()
-    rate = total.hit / total.n
-    z = F.abs(F.col("hit") - F.col("n") * rate) / F.sqrt(F.col("n") * (rate * (1 - rate)))
+    rate, n, hit = total.hit / total.n, F.col("n"), F.col("hit")
+    # signed root of the likelihood ratio, which holds for rare words too
+    part = lambda seen, share: F.when(seen > 0, seen * F.log(seen / (n * share))).otherwise(0.0)
+    z = F.sqrt(F.greatest(F.lit(0.0), 2 * (part(hit, rate) + part(n - hit, 1 - rate))))
     bound = chance_bound(words.count() - 1)
     kept = words.filter("word is not null").withColumn("z", z).filter(F.col("z") > bound).orderBy(F.desc("z"), "word").limit(most_words).collect()
     vocabulary = frozenset(r.word for r in kept)

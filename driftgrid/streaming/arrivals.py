@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from driftgrid.analytics.events import micros
+from driftgrid.sources.scratch import shared_dir
 
 OUT = "user_id long, arrival_us long, residence long, cents long, n long"
 STATE = "t0 long, arrival long, residence long, cents long, n long, stage int"
@@ -70,3 +72,20 @@ def windowed_counts(events: DataFrame, size: str = "1 day", slide: str | None =
 def sessions(events: DataFrame, gap: str = "12 hours") -> DataFrame:
     rows, us = _timed(events, "1 hour")
     return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", us("w.start").alias("start_us"), us("w.end").alias("end_us"), "n")
+
+
+def final_state(stream: DataFrame, key: str, order: tuple[str, ...]) -> DataFrame:
+    """Run an update-mode stream over what is there and return the last row of each key, from files in the shared folder.
+
+    Each micro-batch overwrites a folder of its own, so a replayed batch leaves one copy."""
+    spark = stream.sparkSession
+    root = f"{shared_dir(spark)}/driftgrid-stream-{uuid.uuid4().hex}"
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{root}/out/part={number}")
+
+    query = stream.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{root}/checkpoint").trigger(availableNow=True).start()
+    query.awaitTermination()
+    rows = spark.read.schema(f"{OUT}, batch int").option("recursiveFileLookup", True).parquet(f"{root}/out")
+    names = [c for c in stream.columns if c != key]
+    return rows.groupBy(key).agg(F.max_by(F.struct(*names), F.struct("batch", *order)).alias("s")).select(key, "s.*")

@@ -273,6 +273,15 @@ def event_arrival_stats(spark, sf):
     return ev.arrival_stats(load(spark, sf, "events"))
 
 
+def event_arrival_stream(spark, sf):
+    """The arrival machine as a stream over the same events; its final state is the batch result."""
+    events = load(spark, sf, "events")
+    stream = spark.readStream.schema(events.schema).option("pathGlobFilter", "events.parquet").parquet(sf)
+    last = arrivals.final_state(arrivals.arrival_stream(stream, late="3650 days"), "user_id", ("n", "residence"))
+    last = last.filter("n > 0 or arrival_us >= 0")
+    return last.select("user_id", F.when(F.col("arrival_us") >= 0, F.col("arrival_us")).alias("arrival_us"), "residence", F.round(F.when(F.col("n") > 0, F.col("cents") / F.col("n") / 100.0), 6).alias("mean_value"))
+
+
 def union_round_outputs(spark, sf):
     """Two partial outputs of conversations, put together by name, count what the whole counts."""
     c = load(spark, sf, "conversations").select("conv_id", "turn", "role")
@@ -367,5 +376,5 @@ PLAIN = {f.__name__: f for f in (
     pointwise_difference, eof_variance_share, eof_modes, sampled_mean_error, correlation_map, correlation_pairs, block_assignment, ghosted_block_sizes, seed_plan, blocks_touched,
     seeds_not_admitted, points_in_boxes, asof_event_before_purchase, interval_click_to_purchase, ship_slice_join, trade_transport_matrix, trade_rollup, trade_grouping_sets, hop_reachability,
     member_pivot, distinct_cells_exact, distinct_cells_approx, layer_percentiles, layer_percentiles_approx, value_histogram, moving_mean_field, range_frame_daily, rank_source_cells,
-    topk_per_month, residence_islands, transition_lag, event_transition_matrix, event_arrival_stats, union_round_outputs, conversation_traces, udaf_merge_trace, props_json, payload_strings,
+    topk_per_month, residence_islands, transition_lag, event_transition_matrix, event_arrival_stats, event_arrival_stream, union_round_outputs, conversation_traces, udaf_merge_trace, props_json, payload_strings,
     payload_traffic, token_counts_by_lang, label_rates, embedding_arrays, tumbling_day, sliding_day, session_user, dedup_latest, epoch_example, scaling_efficiency)}

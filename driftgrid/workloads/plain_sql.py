@@ -113,3 +113,4 @@ SELECT user_id, min(us) AS start_us, max(us) + 43200000000 AS end_us, count(*) A
 SELECT epoch, seed_id, from_worker, to_worker, tier, CASE tier WHEN 'local' THEN 0 WHEN 'intra' THEN 1 ELSE 3 END AS legs, epoch + CASE tier WHEN 'inter' THEN 2 ELSE 1 END AS usable FROM t""",
     "scaling_efficiency": "WITH r(processes, seconds) AS (VALUES (1024, CAST(1870 AS DOUBLE)), (65536, CAST(165 AS DOUBLE))) SELECT processes, seconds, round(lag(seconds * processes) OVER (ORDER BY processes) / (seconds * processes), 6) AS efficiency FROM r",
 }
+SQL["event_arrival_stream"] = SQL["event_arrival_stats"]

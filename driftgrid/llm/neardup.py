@@ -185,7 +185,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     spots = groups.select(F.col("rep").alias("id"), F.explode("bands").alias("band"))
     shared = spots.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1")
     entries = cut(spots.join(shared, "band"), "entries")
-    wanted = mine.join(entries.select("id").distinct(), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text"))
+    # texts move by id at every size: the ids wanted grow with the table, so they are not broadcast
+    wanted = mine.join(entries.select("id").distinct().hint("merge"), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text"))
     cells = cut(wanted.mapInArrow(_cells(words), "id long, cells binary"), "cells")
     labels = link_classes(entries, cells, least)
     drop_cut(entries), drop_cut(cells)
@@ -207,7 +208,7 @@ def keep_first(docs: DataFrame, **options) -> DataFrame:
     """The rows of docs, all columns, that stay: one of each class, and those with a null id."""
     found = cut(near_duplicates(docs, **options).filter("doc_id is not null"), "kept")
     stay = found.filter("kept").select(F.col("doc_id").alias("_kept_id"))
-    out = docs.join(stay, F.col("doc_id").cast("long") == F.col("_kept_id"), "left_semi")
+    out = docs.join(stay.hint("merge"), F.col("doc_id").cast("long") == F.col("_kept_id"), "left_semi")
     again = found.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1").select(F.col("doc_id").alias("_again_id"))
     if not again.isEmpty():
         same = F.col("doc_id").cast("long") == F.col("_again_id")

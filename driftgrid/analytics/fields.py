@@ -34,15 +34,16 @@ def anomalies(field: DataFrame, variable: str) -> DataFrame:
 
 
 def correlation_map(field: DataFrame, variable: str, anchor: tuple[int, int, int], min_sep: int, nx: int) -> DataFrame:
-    """r of every cell with an anchor cell (x, y, z) over time, for cells at least min_sep columns away, with n and t = r sqrt((n-2)/(1-r^2)).
+    """r of every cell with an anchor cell (x, y, z) over time, for cells at least min_sep columns away, with n and t = r sqrt((n-2)/(1-r^2));
+    null where a series does not vary.
 
     The anchor's series has one value per slice and is broadcast."""
     ax, ay, az = anchor
     one = field.filter((F.col("x") == ax) & (F.col("y") == ay) & (F.col("z") == az)).select("t", F.col(variable).alias("b"))
     d = F.abs(F.col("x") - ax)
     far = field.filter(F.least(d, nx - d) >= min_sep).select("t", "z", "y", "x", F.col(variable).alias("a"))
-    r = far.join(F.broadcast(one), "t").groupBy("z", "y", "x").agg(F.corr("a", "b").alias("r"), F.count("*").alias("n"))
-    return r.withColumn("t_value", F.col("r") * F.sqrt((F.col("n") - 2) / (F.lit(1.0) - F.col("r") * F.col("r"))))
+    r = far.join(F.broadcast(one), "t").groupBy("z", "y", "x").agg(F.try_divide(F.covar_pop("a", "b"), F.stddev_pop("a") * F.stddev_pop("b")).alias("r"), F.count("*").alias("n"))
+    return r.withColumn("t_value", F.col("r") * F.sqrt(F.try_divide((F.col("n") - 2).cast("double"), F.greatest(F.lit(0.0), F.lit(1.0) - F.col("r") * F.col("r")))))
 
 
 def correlation_pairs(field: DataFrame, variable: str, least: float, tile: int = 64, cells_per_axis: tuple[int, int] = (12, 8)) -> DataFrame:
@@ -53,7 +54,7 @@ def correlation_pairs(field: DataFrame, variable: str, least: float, tile: int =
 
     w = Window.partitionBy("z", "y", "x")
     a = F.col(variable) - F.avg(variable).over(w)
-    std = field.select("t", ((F.col("z") * cells_per_axis[1] + F.col("y")) * cells_per_axis[0] + F.col("x")).alias("cell"), (a / F.sqrt(F.var_pop(variable).over(w) * F.count("*").over(w))).alias("a"))
+    std = field.select("t", ((F.col("z") * cells_per_axis[1] + F.col("y")) * cells_per_axis[0] + F.col("x")).alias("cell"), F.try_divide(a, F.sqrt(F.var_pop(variable).over(w) * F.count("*").over(w))).alias("a"))
     series = std.groupBy("cell").agg(F.transform(F.array_sort(F.collect_list(F.struct("t", "a"))), lambda s: s["a"]).alias("s")).withColumn("tile", F.floor(F.col("cell") / tile))
     last = field.sparkSession.range(1).select(F.lit((series.agg(F.max("tile")).first()[0] or 0)).alias("m"))
     dealt = series.crossJoin(F.broadcast(last)).withColumn("o", F.explode(F.sequence(F.lit(0).cast("long"), F.col("m"))))

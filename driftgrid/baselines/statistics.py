@@ -30,7 +30,7 @@ def ensemble_ttest(field: DataFrame, group_a, group_b, variable: str = "c", kind
         se = F.sqrt(((na - 1) * sa + (nb - 1) * sb) / df * (F.lit(1.0) / na + F.lit(1.0) / nb))
     else:
         qa, qb = sa / na, sb / nb
-        se, df = F.sqrt(qa + qb), (qa + qb) * (qa + qb) / (qa * qa / (na - 1) + qb * qb / (nb - 1))
+        se, df = F.sqrt(qa + qb), F.try_divide((qa + qb) * (qa + qb), qa * qa / (na - 1) + qb * qb / (nb - 1))
     diff = F.col("ma") - F.col("mb")
     return s.select(*keys, diff.alias("mean_diff"), F.when(se > 0, diff / se).alias("t_value"), df.alias("df"))
 

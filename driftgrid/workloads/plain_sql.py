@@ -29,7 +29,7 @@ def _ttest(source: str, a: str, b: str, keys: str, kind: str) -> str:
     if kind == "pooled":
         q = "SELECT *, na + nb - 2 AS df, sqrt(((na - 1) * sa + (nb - 1) * sb) / (na + nb - 2) * (1 / na + 1 / nb)) AS se FROM s"
     else:
-        q = "SELECT *, (sa / na + sb / nb) * (sa / na + sb / nb) / (sa / na * sa / na / (na - 1) + sb / nb * sb / nb / (nb - 1)) AS df, sqrt(sa / na + sb / nb) AS se FROM s"
+        q = "SELECT *, (sa / na + sb / nb) * (sa / na + sb / nb) / nullif(sa / na * sa / na / (na - 1) + sb / nb * sb / nb / (nb - 1), 0) AS df, sqrt(sa / na + sb / nb) AS se FROM s"
     return f"{s} SELECT {keys}, round(ma - mb, 6) AS mean_diff, round(CASE WHEN se > 0 THEN (ma - mb) / se END, 6) AS t_value, round(df, 6) AS df FROM ({q})"
 
 
@@ -57,9 +57,9 @@ SELECT z, y, x, round(avg(dc), 6) AS mean_diff, round(CASE WHEN stddev_samp(dc)
     "eof_variance_share": BASE + "SELECT round(sum(a * a), 6) AS total_variance FROM (SELECT u - avg(u) OVER (PARTITION BY z, y, x) AS a FROM base)",
     "sampled_mean_error": BASE + "SELECT t, round(avg(c) FILTER (((z * 8 + y) * 12 + x) % 4 = 0), 6) AS sampled, round(avg(c), 6) AS whole, round(avg(c) FILTER (((z * 8 + y) * 12 + x) % 4 = 0) - avg(c), 6) AS error FROM base GROUP BY t",
     "correlation_map": BASE + """, p AS (SELECT f.z, f.y, f.x, f.c AS a, o.c AS b FROM base f JOIN base o ON o.t = f.t AND o.x = 0 AND o.y = 4 AND o.z = 0 WHERE least(abs(f.x - 0), 12 - abs(f.x - 0)) >= 3
-), r AS (SELECT z, y, x, corr(a, b) AS r, count(*) AS n FROM p GROUP BY ALL) SELECT z, y, x, round(r, 6) AS r, n, round(r * sqrt((n - 2) / (1 - r * r)), 6) AS t_value FROM r""",
-    "correlation_pairs": BASE + """, s AS (SELECT (z * 8 + y) * 12 + x AS cell, t, c FROM base), r AS (SELECT p.cell AS a, q.cell AS b, corr(p.c, q.c) AS r FROM s p JOIN s q ON p.t = q.t AND p.cell < q.cell GROUP BY ALL)
-SELECT CAST(a AS BIGINT) AS a, CAST(b AS BIGINT) AS b, round(r, 6) AS r FROM r WHERE abs(r) >= 0.7 AND NOT isnan(r)""",
+), r AS (SELECT z, y, x, covar_pop(a, b) / nullif(stddev_pop(a) * stddev_pop(b), 0) AS r, count(*) AS n FROM p GROUP BY ALL) SELECT z, y, x, round(r, 6) AS r, n, round(r * sqrt((n - 2) / nullif(greatest(CAST(0 AS DOUBLE), 1 - r * r), 0)), 6) AS t_value FROM r""",
+    "correlation_pairs": BASE + """, s AS (SELECT (z * 8 + y) * 12 + x AS cell, t, c FROM base), r AS (SELECT p.cell AS a, q.cell AS b, covar_pop(p.c, q.c) / nullif(stddev_pop(p.c) * stddev_pop(q.c), 0) AS r FROM s p JOIN s q ON p.t = q.t AND p.cell < q.cell GROUP BY ALL)
+SELECT CAST(a AS BIGINT) AS a, CAST(b AS BIGINT) AS b, round(r, 6) AS r FROM r WHERE abs(r) >= 0.7""",
     "block_assignment": f"SELECT CAST(z AS INTEGER) AS z, CAST(y AS INTEGER) AS y, CAST(x AS INTEGER) AS x, {_block('x', 'y', 'z')} AS block_id FROM range(7) a(z), range(8) b(y), range(12) c(x)",
     "ghosted_block_sizes": f"""WITH c AS (SELECT x, y, z FROM range(12) a(x), range(8) b(y), range(7) d(z)), g AS (
   SELECT DISTINCT {_block('x', 'y', 'z')} AS block_id, (x + i.i + 12) % 12 AS gx, y + j.i AS gy, z + k.i AS gz FROM c, range(-1, 2) i(i), range(-1, 2) j(i), range(-1, 2) k(i))

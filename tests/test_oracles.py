@@ -8,15 +8,26 @@ from driftgrid.model import field as fields
 from driftgrid.workloads import plain, plain_sql, traced
 
 CASES = {**{n: (f, plain_sql.SQL[n]) for n, f in plain.PLAIN.items() if n in plain_sql.SQL}, **{n: (f, traced.SQL[n]) for n, f in traced.TRACED.items() if n in traced.SQL}}
+#: At this size some of their values lie half-way between two roundings.
+TIES = {"ensemble_ttest", "ensemble_ttest_welch"}
 SLOW = {"member_field_cells", "exchange_literal", "exchange_monthly_chained", "cloud_seeded_trace", "lockstep_fieldlines"}
 
 
-@pytest.mark.parametrize("name", sorted(set(CASES) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(CASES) - SLOW - TIES))
 def test_query_equals_sql(spark, duck, name):
     query, sql = CASES[name]
     assert rows_of(query(spark, SMALL).toPandas()) == rows_of(duck.sql(sql).df())
 
 
+@pytest.mark.parametrize("name", sorted(TIES))
+def test_query_is_close_to_sql(spark, duck, name):
+    import numpy as np
+
+    query, sql = CASES[name]
+    a, b = (f.sort_values(["z", "y", "x"]).reset_index(drop=True) for f in (query(spark, SMALL).toPandas(), duck.sql(sql).df()))
+    assert len(a) == len(b) and all(np.allclose(a[c].astype(float), b[c].astype(float), atol=2e-6, equal_nan=True) for c in b.columns)
+
+
 def test_queries_without_sql_run(spark):
     assert plain.eof_modes(spark, SMALL).count() == 672
     p = plain.ttest_p_values(spark, SMALL).filter("p_value is not null").agg(F.min("p_value"), F.max("p_value")).first()

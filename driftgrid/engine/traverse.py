@@ -149,6 +149,18 @@ def start_frontier(seeds: DataFrame, program: Program, grid: Grid, layout: Layou
     )
 
 
+KEY = ("member", "slab", "block_id", "salt")
+
+
+def deal_blocks(blocks: DataFrame, salt: int = 1) -> DataFrame:
+    """Blocks, `salt` copies of each, dealt and persisted as the rounds' cogroup asks for, so that no round moves them again.
+
+    The key's columns must not be literals: a partitioning by a folded constant would not be recognised."""
+    parts = int(blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    copies = blocks.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
+    return copies.repartition(parts, *KEY).persist(StorageLevel.MEMORY_AND_DISK)
+
+
 def traverse(field_cells: DataFrame, seeds: DataFrame, program: Program, grid: Grid = Grid(), layout: Layout = Layout(), *, reach: int = 1, batch: int | None = None, workers: int = 8, salt: int = 1, max_rounds: int = 500, blocks: DataFrame | None = None, variables: tuple[str, ...] = ("u", "v", "w", "c")) -> TraversalResult:
     """Run a program from its seeds to the end.
 
@@ -160,11 +172,9 @@ def traverse(field_cells: DataFrame, seeds: DataFrame, program: Program, grid: G
     spark = field_cells.sparkSession
     if getattr(program, "metric", None) is not None:
         variables = tuple(dict.fromkeys((*variables, "dp")))
-    own = blocks if blocks is not None else build_blocks(field_cells, grid, layout, variables)
-    # one exchange moves only the frontier if both sides have the partitioning that the cogroup asks for
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    key = ["member", "slab", "block_id", "salt"]
-    own = own.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1)))).repartition(parts, *key).persist(StorageLevel.MEMORY_AND_DISK)
+    # blocks are a table, as they would be at scale: written once, read by every run
+    own = deal_blocks(blocks if blocks is not None else cut(build_blocks(field_cells, grid, layout, variables), "blocks"), salt)
+    key = list(KEY)
     schema = ", ".join(f"{n} {t}" for n, t in _schema(program))
     kernel = _kernel(program, grid, layout, reach, variables)
     columns = [n for n, _ in COMMON] + ["slab", "block_id", "salt"] + [n for n, _, _ in program.payload]

@@ -119,3 +119,42 @@ def test_routing_counts_every_hop_once(spark, pooled):
     load = traffic.coordinator_load(routed).first()
     assert load.busiest_communicator <= 2 * load.single_master
     assert traffic.hop_statistics(r.hops).first().handoffs == r.hops.count()
+
+
+def test_stores_and_fold_phases(spark, pooled, lines):
+    from driftgrid.engine.traverse import run_folds
+
+    class Marked(FieldlineProgram):
+        """Stores where each visit to a block began, and folds in two phases: points per trace, then traces per length."""
+
+        stored = (("seed_id", "long"), ("k", "int"))
+
+        def advance(self, p, block, out):
+            out.store(seed_id=p.seed_id, k=p.k)
+            FieldlineProgram.advance(self, p, block, out)
+
+        @property
+        def folds(self):
+            return [lambda g: g.groupBy("seed_id").agg(F.count("*").alias("n")), lambda g: g.groupBy("n").agg(F.count("*").alias("traces"))]
+
+    program = Marked(20)
+    r = traverse(pooled, starts.field_seeds(spark, GRID), program, ONE, Layout(4, 2, 2, 2, 24))
+    assert r.stored.count() == 96 + r.hops.count()
+    want = lines.groupby("seed_id").size().value_counts().to_dict()
+    assert {x.n: x.traces for x in run_folds(program, r).collect()} == want
+
+
+def test_blocks_stay_where_they_are(spark, pooled):
+    """A round's plan has one exchange of its own: the frontier's."""
+    import pyarrow as pa
+
+    from driftgrid.engine.traverse import KEY, deal_blocks
+
+    own = deal_blocks(cut(build_blocks(pooled, GRID, Layout(2, 2, 1, 3, 24), ("u",))), 2)
+    own.count()
+    front = cut(spark.range(50).select(F.lit(0).alias("member"), F.lit(0).alias("slab"), (F.col("id") % 4).cast("int").alias("block_id"), F.lit(0).alias("salt")))
+    out = front.groupBy(*KEY).cogroup(own.filter("slab = 0").groupBy(*KEY)).applyInArrow(lambda a, b: pa.table({"n": [a.num_rows]}), "n long")
+    assert out.agg(F.sum("n")).first()[0] == 50
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert plan.split("InMemoryRelation")[0].count("Exchange hashpartitioning") == 1, plan[:4000]
+    own.unpersist()

@@ -15,6 +15,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from driftgrid.llm.common import cut
+
 HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)"
 END = "9999-12-31"
 
@@ -49,7 +51,8 @@ def timelines(hosts: DataFrame, spans: DataFrame) -> DataFrame:
 def judge(captures: DataFrame, entries: DataFrame, url: str = "url", fetched: str = "fetched") -> DataFrame:
     """The captures' columns with host, verdict (the action in force, or `none`), pattern and listed_since."""
     asked = captures.withColumn("host", host_of(url))
-    lines = timelines(asked.select("host").dropna().distinct(), intervals(entries))
+    # a table of its own, so that Spark can split a crowded host's captures in the join
+    lines = cut(timelines(asked.select("host").dropna().distinct(), intervals(entries)), "timelines")
     lines = lines.select(F.col("host").alias("_h"), F.col("from_day").alias("_f"), F.col("to_day").alias("_t"), F.col("action").alias("_a"), "pattern", "listed_since")
     day = F.col(fetched).cast("date")
     out = asked.join(lines, (F.col("host") == F.col("_h")) & (F.col("_f") <= day) & (day < F.col("_t")), "left")

@@ -1,6 +1,8 @@
 """Document scores from a masked language model: pseudo-likelihood by a bidirectional window network.
 
-Tokens are words in small letters: the most frequent ones over the whole corpus, and hash buckets for all others.
+Tokens of the network are words in small letters: the most frequent ones over the whole corpus, and hash buckets for all others.
+A word of a bucket has the bucket's probability times the word's part of the bucket's occurrences, counted over all texts; the
+table of those parts holds every word and grows with the corpus, and words meet it in a join.
 The network adds an embedding of each neighbour by its place (two to the left, two to the right), takes tanh,
 and predicts the masked word in two steps, its class and its member within the class, so a word costs two short
 softmaxes.  A document's score is the sum of the conditional log-probabilities of all its words.
@@ -55,11 +57,18 @@ def count_words(docs: DataFrame, text: str = "text", flush: int = 500_000) -> Da
     return docs.select(F.col(text).alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def vocabulary(docs: DataFrame) -> dict[str, int]:
-    top = count_words(docs).orderBy(F.desc("n"), "word").limit(SIZE - BUCKETS).collect()
+def vocabulary(docs: DataFrame, counts: DataFrame | None = None) -> dict[str, int]:
+    top = (count_words(docs) if counts is None else counts).orderBy(F.desc("n"), "word").limit(SIZE - BUCKETS).collect()
     return {r.word: i for i, r in enumerate(top)}
 
 
+def word_shares(counts: DataFrame, known: dict[str, int]) -> DataFrame:
+    """(word, share) of every word outside the vocabulary: log of its part of the occurrences in its bucket."""
+    rare = counts.filter(~F.col("word").isin(list(known))).withColumn("bucket", F.crc32("word") % BUCKETS)
+    whole = rare.groupBy("bucket").agg(F.sum("n").alias("whole"))
+    return rare.join(F.broadcast(whole), "bucket").select("word", F.log(F.col("n") / F.col("whole")).alias("share"))
+
+
 class Lookup(dict):
     """Word -> token; a word outside the vocabulary gets its bucket, remembered up to a bounded number of words."""
 
@@ -70,14 +79,20 @@ class Lookup(dict):
         return token
 
 
+def split(texts: list[str]) -> tuple[np.ndarray, list[str]]:
+    """(text number, word) of every word."""
+    words, sizes = [], []
+    for t in texts:
+        own = TOKEN.findall(t.lower())
+        sizes.append(len(own))
+        words += own
+    return np.repeat(np.arange(len(texts)), sizes), words
+
+
 def encode(texts: list[str], known: Lookup) -> tuple[np.ndarray, np.ndarray]:
     """(text number, token) of every word."""
-    token, sizes = [], []
-    for t in texts:
-        words = TOKEN.findall(t.lower())
-        sizes.append(len(words))
-        token += map(known.__getitem__, words)
-    return np.repeat(np.arange(len(texts)), sizes), np.array(token, np.int64)
+    text, words = split(texts)
+    return text, np.array([known[w] for w in words], np.int64)
 
 
 def neighbours(text: np.ndarray, token: np.ndarray) -> np.ndarray:
@@ -226,34 +241,51 @@ def train(docs: DataFrame, known: dict[str, int], rounds: int = 2, share: int =
     return net
 
 
-def score_texts(texts: list[str], known: Lookup, net: Network) -> tuple[np.ndarray, np.ndarray]:
-    """(tokens, summed log-probability) of each text."""
-    text, token = encode(texts, known)
+def score_tokens(text: np.ndarray, token: np.ndarray, n: int, net: Network) -> tuple[np.ndarray, np.ndarray]:
+    """(tokens, summed log-probability of the tokens) of each of n texts."""
     logp = np.zeros(len(token))
     around = neighbours(text, token)
     for a in range(0, len(token), 1 << 13):
         logp[a : a + (1 << 13)] = net.log_probability(around[a : a + (1 << 13)], token[a : a + (1 << 13)])
-    return np.bincount(text, minlength=len(texts)), np.bincount(text, logp, len(texts))
+    return np.bincount(text, minlength=n), np.bincount(text, logp, n)
+
+
+def score_texts(texts: list[str], known: Lookup, net: Network) -> tuple[np.ndarray, np.ndarray]:
+    """(tokens, summed log-probability of the tokens) of each text."""
+    return score_tokens(*encode(texts, known), len(texts), net)
+
 
+def score(docs: DataFrame, known: dict[str, int], net: Network, id_col: str = "doc_id", text: str = "text", shares: DataFrame | None = None) -> DataFrame:
+    """id, n_tokens, log_prob (summed), mean_log_prob (null without tokens), perplexity.
 
-def score(docs: DataFrame, known: dict[str, int], net: Network, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """id, n_tokens, log_prob (summed), mean_log_prob (null without tokens), perplexity."""
+    With `shares` the log-probabilities are those of words; without, or of a word that it lacks, of the word's bucket."""
 
-    flat, width = net.flat, net.width
+    flat, width, whole = net.flat, net.width, shares is not None
 
     def run(batches):
         own, look = Network(width, flat), Lookup(known)
         for batch in batches:
-            got = [score_texts(texts, look, own) for _, texts in chunks(batch.column(1))]
-            n, s = (np.concatenate([g[c] for g in got]) if got else np.zeros(0) for c in (0, 1))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n.astype(np.int64)), pa.array(s.astype(np.float64))], ["id", "n_tokens", "log_prob"])
-
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text).alias("text"))
-    out = rows.mapInArrow(run, f"id {dict(rows.dtypes)['id']}, n_tokens long, log_prob double").withColumnRenamed("id", id_col)
+            for first, texts in chunks(batch.column(2)):
+                number, words = split(texts)
+                token = np.array([look[w] for w in words], np.int64)
+                n, s = score_tokens(number, token, len(texts), own)
+                rare = np.flatnonzero(token >= SIZE - BUCKETS) if whole else np.zeros(0, np.int64)
+                ends = np.searchsorted(number[rare], np.arange(len(texts) + 1))
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array([words[i] for i in rare], pa.string()))
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(first, len(texts)) for c in (0, 1)), pa.array(n.astype(np.int64)), pa.array(s.astype(np.float64)), lists], ["row", "id", "n_tokens", "log_prob", "rare"])
+
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text).alias("text"))
+    out = rows.mapInArrow(run, f"row long, id {dict(rows.dtypes)['id']}, n_tokens long, log_prob double, rare array<string>")
+    if shares is not None:
+        out = cut(out, "scored")  # one pass; rows keep their numbers
+        more = out.select("row", F.explode("rare").alias("word")).join(shares, "word").groupBy("row").agg(F.sum("share").alias("more"))
+        out = out.drop("rare").join(more, "row", "left").withColumn("log_prob", F.col("log_prob") + F.coalesce("more", F.lit(0.0)))
+    out = out.select(F.col("id").alias(id_col), "n_tokens", "log_prob")
     mean = F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens"))
     return out.withColumn("mean_log_prob", mean).withColumn("perplexity", F.exp(-mean))
 
 
 def pseudo_likelihood(docs: DataFrame) -> DataFrame:
-    known = vocabulary(docs)
-    return score(docs, known, train(docs, known))
+    counts = cut(count_words(docs), "words")
+    known = vocabulary(docs, counts)
+    return score(docs, known, train(docs, known), shares=word_shares(counts, known))

@@ -198,6 +198,33 @@ def test_masked_query(spark, odd, empty):
     assert masked.pseudo_likelihood(empty).count() == 0
 
 
+def test_masked_words_outside_the_vocabulary_have_their_own_probability(spark):
+    import zlib
+
+    texts = texts_of(spark)
+    counts = Counter(w for t in texts for w in masked.TOKEN.findall(t.lower()))
+    order = sorted(counts, key=lambda w: (-counts[w], w))
+    by_bucket = {}
+    for w in order[768:]:
+        by_bucket.setdefault(zlib.crc32(w.encode()) % 256, []).append(w)
+    often, seldom = next((ws[0], ws[-1]) for ws in by_bucket.values() if counts[ws[0]] > 2 * counts[ws[-1]])
+    texts += [f"{order[0]} {w} {order[1]}" for w in (often, seldom)] + [None, texts[0]]
+    docs = spark.createDataFrame([(i if i else None, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    table = masked.count_words(docs)
+    known, net = masked.vocabulary(docs), masked.Network(8)
+    counts = Counter({r.word: r.n for r in table.collect()})
+    whole = Counter()
+    for w in counts.keys() - known.keys():
+        whole[zlib.crc32(w.encode()) % 256] += counts[w]
+    share = {w: math.log(counts[w] / whole[zlib.crc32(w.encode()) % 256]) for w in counts.keys() - known.keys()}
+    _, plain = masked.score_texts([t or "" for t in texts], masked.Lookup(known), net)
+    want = sorted(p + sum(share.get(w, 0.0) for w in masked.TOKEN.findall((t or "").lower())) for p, t in zip(plain, texts))
+    got = masked.score(docs, known, net, shares=masked.word_shares(table, known)).toPandas()
+    assert np.allclose(np.sort(got.log_prob), want, atol=1e-6) and got.doc_id.isna().sum() == 1
+    out = masked.pseudo_likelihood(docs).toPandas().set_index("doc_id").log_prob
+    assert out[len(texts) - 4] > out[len(texts) - 3] + math.log(1.5)
+
+
 # --- 4 lattice
 
 

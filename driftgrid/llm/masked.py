@@ -7,8 +7,8 @@ The network adds an embedding of each neighbour by its place (two to the left, t
 and predicts the masked word in two steps, its class and its member within the class, so a word costs two short
 softmaxes.  A document's score is the sum of the conditional log-probabilities of all its words.
 
-Word counts come from every text (one aggregate in Spark).  Training visits a fixed share of the positions of every
-text: each task runs stochastic gradient steps over its own texts from the common weights, and weights are averaged by
+Word counts come from every text (one aggregate in Spark).  Training visits every position of every text once, in one of
+two rounds: each task runs stochastic gradient steps over its own texts from the common weights, and weights are averaged by
 the number of words behind them, in bounded groups; so what is learned from grows with the corpus while what
 the driver holds does not.
 
@@ -197,8 +197,8 @@ def _picked(z: np.ndarray, at: np.ndarray) -> np.ndarray:
     return chosen - np.log((z @ np.ones(z.shape[1], z.dtype)).astype(np.float64) + 1e-300)
 
 
-def train(docs: DataFrame, known: dict[str, int], rounds: int = 2, share: int = 8, width: int = 16, group: int = 64) -> Network:
-    """Average, `rounds` times, the networks that tasks train on one position in `share` of each of their texts."""
+def train(docs: DataFrame, known: dict[str, int], rounds: int = 2, width: int = 16, group: int = 64) -> Network:
+    """Average, `rounds` times, the networks that tasks train on their texts; each position is learned from in one of the rounds."""
     rows, net = docs.select(F.col("text").alias("text")), Network(width)
 
     def step(weights: np.ndarray, turn: int):
@@ -209,7 +209,7 @@ def train(docs: DataFrame, known: dict[str, int], rounds: int = 2, share: int =
                     text, token = encode(texts, look)
                     if len(token):
                         place = np.arange(len(token)) - np.searchsorted(text, text)
-                        pick = np.flatnonzero(mix64((token + place * 4099).astype(np.uint64)) % np.uint64(share) == turn % share)
+                        pick = np.flatnonzero(mix64((token + place * 4099).astype(np.uint64)) % np.uint64(rounds) == turn)
                         pick = pick[np.argsort(mix64(pick.astype(np.uint64)))]
                         own.train(neighbours(text, token)[pick], token[pick])
                         words += len(pick)

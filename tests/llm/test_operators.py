@@ -225,6 +225,13 @@ def test_masked_words_outside_the_vocabulary_have_their_own_probability(spark):
     assert out[len(texts) - 4] > out[len(texts) - 3] + math.log(1.5)
 
 
+def test_masked_training_visits_every_position(spark):
+    # one word at one place: whichever word it is, it must be a target of training
+    docs = spark.createDataFrame([(i, "word") for i in range(20)], "doc_id long, text string")
+    for token in range(12):
+        assert not np.array_equal(masked.train(docs, {"word": token}).flat, masked.Network().flat)
+
+
 # --- 4 lattice
 
 

@@ -317,11 +317,13 @@ def payload_strings(spark, sf):
 
 
 def payload_traffic(spark, sf):
-    """Bytes that documents and pages would add to seeds that carry them."""
-    s = starts.plan_seeds(spark, EXCHANGE_SEEDS, GRID).select("seed_id", F.row_number().over(Window.partitionBy("member").orderBy("seed_id")).alias("doc"), "member")
-    d = load(spark, sf, "documents").select(F.col("doc_id").alias("doc"), F.length("text").alias("chars"))
-    g = load(spark, sf, "pages").select(F.col("page_id").alias("doc"), F.length("html").alias("html_chars"))
-    return s.join(d, "doc").join(g, "doc", "left").groupBy("member").agg(F.count("*").alias("n"), F.sum("chars").alias("chars"), F.sum("html_chars").alias("html_chars"))
+    """Characters that documents and pages would add to the seeds that carry them: every row of both tables goes with one seed, dealt by its id."""
+    rank = F.row_number().over(Window.partitionBy("member").orderBy("seed_id")) - 1
+    s = starts.plan_seeds(spark, EXCHANGE_SEEDS, GRID).select("member", (rank * EXCHANGE_SEEDS.members + F.col("member")).cast("long").alias("place"))
+    seat = lambda key: F.pmod(F.coalesce(F.col(key), F.lit(0)).cast("long"), F.lit(s.count())).alias("place")
+    d = load(spark, sf, "documents").groupBy(seat("doc_id")).agg(F.count("*").alias("n"), F.sum(F.length("text")).alias("chars"))
+    g = load(spark, sf, "pages").groupBy(seat("page_id")).agg(F.sum(F.length("html")).alias("html_chars"))
+    return s.join(d, "place", "left").join(g, "place", "left").groupBy("member").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n", "chars", "html_chars")])
 
 
 def token_counts_by_lang(spark, sf):

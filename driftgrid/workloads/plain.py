@@ -188,14 +188,13 @@ def trade_grouping_sets(spark, sf):
 
 
 def hop_reachability(spark, sf):
-    """Part -> suppliers -> customers' nations, hop by hop, for parts of one size; the frontier is distinct after each hop."""
-    parts = load(spark, sf, "part").filter("p_size = 7").select(F.col("p_partkey").alias("part"))
+    """Part -> suppliers -> customers' nations for every part.  The second hop is taken once per supplier, so a part's frontier is at most its suppliers times the nations."""
     li = load(spark, sf, "lineitem").select("l_partkey", "l_suppkey", "l_orderkey")
-    hop1 = li.join(F.broadcast(parts), F.col("l_partkey") == F.col("part")).select("part", "l_suppkey").distinct()
-    hop2 = hop1.join(li.select("l_suppkey", "l_orderkey").distinct(), "l_suppkey").select("part", "l_orderkey").distinct()
     o = load(spark, sf, "orders").select("o_orderkey", "o_custkey").join(load(spark, sf, "customer").select("c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
-    hop3 = hop2.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select("part", "c_nationkey").distinct()
-    return hop3.groupBy("part").agg(F.count("*").alias("nations"))
+    reached = li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select("l_suppkey", "c_nationkey").distinct()
+    parts = load(spark, sf, "part").select(F.col("p_partkey").alias("part"))
+    hop1 = li.join(parts, F.col("l_partkey") == F.col("part")).select("part", "l_suppkey").distinct()
+    return hop1.join(reached, "l_suppkey").select("part", "c_nationkey").distinct().groupBy("part").agg(F.count("*").alias("nations"))
 
 
 def member_pivot(spark, sf):

@@ -13,3 +13,13 @@ def test_payload_carries_every_row(spark):
     assert got.n.sum() == len(docs) and got.chars.sum() == docs.text.str.len().sum() and got.html_chars.sum() == pages.html.str.len().sum()
     want = docs.assign(member=docs.doc_id % EXCHANGE_SEEDS.members).groupby("member").size()
     assert got.set_index("member").n.to_dict() == want.to_dict()
+
+
+def test_every_part_is_followed(spark):
+    li, o, c, part = (pd.read_parquet(f"{SMALL}/{t}.parquet") for t in ("lineitem", "orders", "customer", "part"))
+    sold = li.merge(o, left_on="l_orderkey", right_on="o_orderkey").merge(c, left_on="o_custkey", right_on="c_custkey")
+    nations = sold.groupby("l_suppkey").c_nationkey.agg(set)
+    suppliers = li[li.l_partkey.isin(part.p_partkey)].groupby("l_partkey").l_suppkey.agg(set)
+    want = {p: len(set().union(*(nations.get(x, set()) for x in s))) for p, s in suppliers.items()}
+    got = {r.part: r.nations for r in plain.hop_reachability(spark, SMALL).collect()}
+    assert got == {p: n for p, n in want.items() if n}

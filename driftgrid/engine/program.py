@@ -160,25 +160,30 @@ class TeleconnectionProgram(Program):
 
 
 class RayProgram(Program):
-    """Straight rays through the volume that add up the tracer along their way: a traversal that is not advection."""
+    """Straight rays through the volume that add up the tracer along their way: a traversal that is not advection.
+
+    A ray ends where it leaves the volume (status `left`).  Only a direction along x alone, which is periodic, never
+    leaves: such rays end after `max_len` steps, with status `limit`."""
 
     steady = True
 
     def __init__(self, direction: tuple[float, float, float] = (1.0, 0.5, 0.25), max_len: int = 64, inner_steps: int | None = None):
         self.direction, self.max_len, self.inner_steps = direction, max_len, inner_steps
         self.payload = (("total", "double", 0.0),)
-        self.gathered = (("seed_id", "long"), ("steps", "int"), ("total", "double"))
+        self.gathered = (("seed_id", "long"), ("steps", "int"), ("total", "double"), ("status", "string"))
 
     def advance(self, p: Points, block: Block, out: Out) -> None:
         grid, made = block.grid, 0
         dx, dy, dz = (a * grid.h for a in self.direction)
+        periodic = dy == 0 and dz == 0
         while len(p):
             c = block.sample(("c",), p.x, p.y, p.z, p.n0, grid.steps)[0]
             p.payload["total"] = p.payload["total"] + c * grid.h
             p.x, p.y, p.z, p.k = p.x + dx, p.y + dy, p.z + dz, p.k + 1
-            gone = (p.y < 0) | (p.y > grid.ny - 1) | (p.z < 0) | (p.z > grid.nz - 1) | (p.k >= self.max_len)
+            left = (p.y < 0) | (p.y > grid.ny - 1) | (p.z < 0) | (p.z > grid.nz - 1)
+            gone = left | (p.k >= self.max_len) if periodic else left
             d = p.take(gone)
-            out.gather(seed_id=d.seed_id, steps=d.k, total=d.payload["total"])
+            out.gather(seed_id=d.seed_id, steps=d.k, total=d.payload["total"], status=np.where(left[gone], "left", "limit").astype(object))
             p, made = p.take(~gone), made + 1
             stay = _local(self, p, block, made)
             out.handoff(p.take(~stay))

@@ -89,6 +89,16 @@ def test_rays_have_a_closed_form(spark, pooled):
     assert (abs(r.total - 2.0 * r.steps / 6) < 1e-9).all() and len(r) == 96
 
 
+def test_rays_end_where_they_leave(spark, pooled):
+    flat, seeds = pooled.withColumn("c", F.lit(2.0)), starts.field_seeds(spark, GRID)
+    r = traverse(flat, seeds, RayProgram(), ONE, Layout(2, 2, 1, 3, 24)).gathered.join(seeds.select("seed_id", "y0", "z0"), "seed_id").toPandas()
+    # steps of 1/12 in y and 1/24 in z; the last one passes the border
+    y, z = (7 - r.y0) * 12 + 1, (6 - r.z0) * 24 + 1
+    assert len(r) == 96 and (abs(r.steps - y.where(y < z, z)) <= 1).all() and (r.status == "left").all() and r.steps.max() > 64
+    along = traverse(flat, seeds, RayProgram((1.0, 0.0, 0.0), max_len=9), ONE, Layout(2, 2, 1, 3, 24)).gathered.toPandas()
+    assert (along.status == "limit").all() and (along.steps == 9).all()
+
+
 def test_bounds_are_checked(spark, pooled):
     with pytest.raises(ValueError):
         traverse(pooled, starts.field_seeds(spark, GRID), FieldlineProgram(5), ONE, Layout(2, 2, 1, 1, 24))

@@ -2,7 +2,7 @@
 
 1. Every text gets a fingerprint of its weighted shingles, a signature and its band hashes, in one pass.
 2. Texts with the same weighted shingles are one node (a partial aggregate by fingerprint; a group of copies may be
-   of any size).  The smallest id stands for them.
+   of any size).  The smallest id stands for them, or a number where an id repeats with other texts.
 3. Nodes that share a band hash are candidates.  A band's nodes are never paired all with all.  First a band is
    dealt by hash into hands of about eight, and of a hand neighbours in hash order are verified (all pairs of a small band).
    Over all its bands a node so meets many others, and links merge most of a group into one class.  Then the members
@@ -27,23 +27,28 @@ from driftgrid.llm import darts
 from driftgrid.llm.common import chunks, connected_components, cut, drop_cut, mix64
 
 
+def _prints(text: np.ndarray, cell: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """(cells, two 64-bit fingerprints of them) of each of n texts; equal for equal weighted shingles."""
+    size, print_ = np.bincount(text, minlength=n), np.zeros((2, n), np.uint64)
+    if len(text):
+        full = np.flatnonzero(size)
+        at = (np.cumsum(size) - size)[full]
+        print_[0, full] = np.add.reduceat(mix64(cell), at)
+        print_[1, full] = np.bitwise_xor.reduceat(mix64(cell ^ darts.SIDE), at)
+    return size, print_.view(np.int64)
+
+
 def _sign(k: int, rows: int, words: int):
     def run(batches):
         for batch in batches:
             for first, texts in chunks(batch.column(1)):
                 text, cell, part = darts.cells(*darts.weighted(*darts.shingles(texts, words)))
                 n = len(texts)
-                size = np.bincount(text, minlength=n)
-                print_ = np.zeros((2, n), np.uint64)
-                if len(text):
-                    full = np.flatnonzero(size)
-                    at = (np.cumsum(size) - size)[full]
-                    print_[0, full] = np.add.reduceat(mix64(cell), at)
-                    print_[1, full] = np.bitwise_xor.reduceat(mix64(cell ^ darts.SIDE), at)
+                size, print_ = _prints(text, cell, n)
                 band = darts.bands(darts.signatures(text, cell, part, n, k), rows)
                 flat = pa.array(band.view(np.int64).ravel())
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * band.shape[1], pa.int32()), flat)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, n), pa.array(size), pa.array(print_[0].view(np.int64)), pa.array(print_[1].view(np.int64)), lists], ["id", "size", "p0", "p1", "bands"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, n), pa.array(size), pa.array(print_[0]), pa.array(print_[1]), lists], ["id", "size", "p0", "p1", "bands"])
 
     return run
 
@@ -55,7 +60,8 @@ def _cells(words: int):
                 text, cell, _ = darts.cells(*darts.weighted(*darts.shingles(texts, words)))
                 at = np.searchsorted(text, np.arange(len(texts) + 1))
                 own = [np.sort(cell[a:b]).tobytes() for a, b in zip(at[:-1], at[1:])]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(texts)), pa.array(own, pa.binary())], ["id", "cells"])
+                size, print_ = _prints(text, cell, len(texts))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(texts)), pa.array(size), pa.array(print_[0]), pa.array(print_[1]), pa.array(own, pa.binary())], ["id", "size", "p0", "p1", "cells"])
 
     return run
 
@@ -181,22 +187,36 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     mine = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text).alias("text"))
     signed = cut(mine.mapInArrow(_sign(k, rows, words), "id long, size long, p0 long, p1 long, bands array<long>"), "signed")
     full = signed.filter("size > 0 and id is not null")
-    groups = cut(full.groupBy("size", "p0", "p1").agg(F.min_by("bands", "id").alias("bands"), F.min("id").alias("rep")), "groups")
-    spots = groups.select(F.col("rep").alias("id"), F.explode("bands").alias("band"))
+    # an id whose rows differ in text stands for several nodes, so nodes then get numbers of their own
+    text_of = F.struct("size", "p0", "p1")
+    mixed = not signed.filter("id is not null").groupBy("id").agg(F.min(text_of).alias("low"), F.max(text_of).alias("high")).filter("low <> high").isEmpty()
+    groups = full.groupBy("size", "p0", "p1").agg(F.min_by("bands", "id").alias("bands"), F.min("id").alias("rep"))
+    groups = cut(groups.withColumn("node", F.monotonically_increasing_id() if mixed else F.col("rep")), "groups")
+    spots = groups.select(F.col("node").alias("id"), F.explode("bands").alias("band"))
     shared = spots.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1")
     entries = cut(spots.join(shared, "band"), "entries")
     # texts move by id at every size: the ids wanted grow with the table, so they are not broadcast
-    wanted = mine.join(entries.select("id").distinct().hint("merge"), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text"))
-    cells = cut(wanted.mapInArrow(_cells(words), "id long, cells binary"), "cells")
+    nodes = entries.select(F.col("id").alias("node")).distinct()
+    if mixed:
+        nodes = groups.join(nodes, "node", "left_semi").select(F.col("rep").alias("id"), "size", "p0", "p1", "node")
+        wanted = mine.join(nodes.select("id").distinct().hint("merge"), "id", "left_semi")
+    else:
+        wanted = mine.join(nodes.select(F.col("node").alias("id")).hint("merge"), "id", "left_semi").groupBy("id").agg(F.min("text").alias("text"))
+    cells = wanted.mapInArrow(_cells(words), "id long, size long, p0 long, p1 long, cells binary")
+    if mixed:
+        cells = cells.join(nodes, ["id", "size", "p0", "p1"]).groupBy("node").agg(F.first("cells").alias("cells")).withColumnRenamed("node", "id")
+    cells = cut(cells.select("id", "cells"), "cells")
     labels = link_classes(entries, cells, least)
     drop_cut(entries), drop_cut(cells)
     # an id whose rows differ in text belongs to several groups: those groups are one class
-    reps = full.select("id", "size", "p0", "p1").join(groups.select("size", "p0", "p1", "rep"), ["size", "p0", "p1"]).select("id", "rep")
-    placed = cut(reps.join(labels.select(F.col("id").alias("rep"), "class"), "rep", "left").select("id", F.coalesce("class", "rep").alias("class")).distinct(), "placed")
+    reps = full.select("id", "size", "p0", "p1").join(groups.select("size", "p0", "p1", "node"), ["size", "p0", "p1"]).select("id", "node")
+    placed = cut(reps.join(labels.select(F.col("id").alias("node"), "class"), "node", "left").select("id", F.coalesce("class", "node").alias("class")).distinct(), "placed")
     several = placed.groupBy("id").agg(F.min("class").alias("u"), F.max("class").alias("v")).filter("u <> v")
     if not several.isEmpty():
         merged = connected_components(placed.join(several.select("id"), "id", "left_semi").join(several.select("id", "u"), "id").select("u", F.col("class").alias("v")))
         placed = placed.join(merged.select(F.col("node").alias("class"), "component"), "class", "left").select("id", F.coalesce("component", "class").alias("class")).distinct()
+    if mixed:  # classes of numbered nodes get the smallest of their ids
+        placed = placed.join(placed.groupBy("class").agg(F.min("id").alias("smallest")), "class").select("id", F.col("smallest").alias("class")).distinct()
     out = signed.select("id", "size", "p0", "p1").join(placed, "id", "left")
     turn = F.row_number().over(Window.partitionBy("id").orderBy("size", "p0", "p1"))
     out = out.withColumn("class_id", F.coalesce("class", "id")).withColumn("turn", turn)

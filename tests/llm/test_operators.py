@@ -330,6 +330,17 @@ def test_near_duplicate_edges(spark, odd, empty):
     assert neardup.near_duplicates(empty).count() == 0 and neardup.keep_first(empty).count() == 0
 
 
+def test_near_copies_of_every_text_of_a_repeated_id(spark):
+    rng = random.Random(5)
+    a, b, c, d = (" ".join(f"w{rng.randrange(10**6)}" for _ in range(120)) for _ in range(4))
+    rows = [(1, a), (1, b), (1, b), (2, a + " more"), (3, b + " more"), (4, ""), (4, c), (5, c + " more"), (6, d), (7, d), (None, a), (8, "alone among them all here")]
+    out = neardup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).toPandas()
+    assert len(out) == len(rows) and out[out.doc_id.isna()].kept.all()
+    own = out.dropna(subset="doc_id")
+    assert dict(zip(own.doc_id, own.class_id)) == {1: 1, 2: 1, 3: 1, 4: 4, 5: 4, 6: 6, 7: 6, 8: 8}
+    assert own.groupby("doc_id").kept.sum().to_dict() == {1: 1, 2: 0, 3: 0, 4: 1, 5: 0, 6: 1, 7: 0, 8: 1}
+
+
 # --- 6 and 7 and SQL-checked queries
 
 

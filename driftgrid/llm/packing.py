@@ -1,7 +1,8 @@
 """Length-bucketed packing: optimal bucket boundaries, then token-budget batches inside each bucket.
 
 `plan_buckets` minimises padded tokens exactly by dynamic programming over the histogram of lengths of the
-whole table.  `pack` gives every document its bucket, batch and slot.  A batch holds as many documents as
+whole table; lengths above 8,191 are points rounded up by at most 1/4,096, so the plan is optimal to within that there,
+and each boundary is then the longest real length of its bucket.  `pack` gives every document its bucket, batch and slot.  A batch holds as many documents as
 fit its budget when each is padded to the bucket's boundary (one at least, so a document longer than the
 budget is a batch of its own and is never cut).
 
@@ -73,8 +74,11 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text: str = "text", buckets: i
     most of the rows is sorted by many tasks; the shards' sizes give each its first number."""
     sized = cut(docs.select(F.col(id_col).alias("doc_id"), token_length(text).alias("n_tokens")), "lengths")
     sized = sized.withColumn("point", boundary_of("n_tokens"))
-    hist = sized.groupBy("point").agg(F.count("*").alias("n")).collect()  # bounded: 4,096 points an octave
+    hist = sized.groupBy("point").agg(F.count("*").alias("n"), F.max("n_tokens").alias("longest")).collect()  # bounded: 4,096 points an octave
     bounds = plan_buckets(np.array([h.point for h in hist], np.int64), np.array([h.n for h in hist], np.int64), buckets)
+    # the longest real length within each boundary's points takes the place of the rounded number
+    longest = {h.point: h.longest for h in hist}
+    bounds = [longest[b] for b in bounds]
     shards = max(1, min(max_shards, -(-sum(h.n for h in hist) // shard_rows)))
     bucket = F.coalesce(*[F.when(F.col("n_tokens") <= b, F.lit(i)) for i, b in enumerate(bounds)]) if bounds else F.lit(0)
     length = F.element_at(F.array(*[F.lit(b).cast("long") for b in bounds or [1]]), F.col("bucket") + 1)

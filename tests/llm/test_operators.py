@@ -152,6 +152,15 @@ def test_packing_invariants(spark, odd, empty):
     assert {r.n_tokens for r in packing.pack(odd).filter("doc_id in (1, 2, 3)").collect()} == {1}
 
 
+def test_boundaries_are_real_lengths(spark):
+    sizes = [3, 8191, 8193, 9001, 20001, 40003]
+    docs = spark.createDataFrame([(i, "w " * (n - 1)) for i, n in enumerate(sizes)], "doc_id long, text string")
+    out = packing.pack(docs).toPandas()
+    assert sorted(out.n_tokens) == sizes and (out.bucket_len == out.n_tokens).all() and (out.padding == 0).all()
+    two = packing.pack(docs, buckets=2).toPandas()
+    assert set(two.groupby("bucket").n_tokens.max()) == set(two.bucket_len) and (two.padding >= 0).all()
+
+
 # --- 3 masked language model
 
 

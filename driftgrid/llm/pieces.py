@@ -11,10 +11,12 @@ border would have come first; that is read off the pieces' own merge trees (`Voc
 merge encoding itself, which the tests hold against the sentencepiece library.  Characters that no piece has become byte pieces.
 
 Edge cases: null texts have null ids and a null text; an empty text has no ids; the character U+2581 reads as a space,
-as in the library; lone surrogates cannot be encoded as UTF-8 and become U+FFFD; repeated rows are each answered."""
+as in the library; lone surrogates cannot be encoded as UTF-8 and become U+FFFD; repeated rows are each answered; an id that the
+vocabulary lacks, or a null one, decodes to U+FFFD.  Stretches have no limit: a text without spaces is one."""
 
 from __future__ import annotations
 
+import heapq
 import re
 
 import numpy as np
@@ -52,16 +54,35 @@ class Vocabulary:
         return cls([sp.id_to_piece(i) for i in every], [sp.get_score(i) for i in every], plain, [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)])
 
     def merged(self, text: str) -> tuple[list[str], list[tuple[str, str]]]:
-        """The merge encoding of a short text one merge at a time, and the merges made."""
+        """The merge encoding of a text one merge at a time, the best pair first and of equal ones the leftmost, and the merges
+        made.  Pairs wait in a heap, so n characters take n log n."""
         parts, made = list(text), []
-        while len(parts) > 1:
-            options = [(self.rank[self.ids[a + b]], i) for i, (a, b) in enumerate(zip(parts, parts[1:])) if a + b in self.ids]
-            if not options:
-                break
-            i = min(options)[1]
-            made.append((parts[i], parts[i + 1]))
-            parts[i : i + 2] = [parts[i] + parts[i + 1]]
-        return parts, made
+        n = len(parts)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        rank, ids = self.rank, self.ids
+
+        def pair(i: int, j: int):
+            both = parts[i] + parts[j]
+            if both in ids:
+                heapq.heappush(heap, (int(rank[ids[both]]), i, both))
+
+        heap: list[tuple[int, int, str]] = []
+        for i in range(n - 1):
+            pair(i, i + 1)
+        while heap:
+            _, i, both = heapq.heappop(heap)
+            j = after[i]
+            if not parts[i] or j >= n or parts[i] + parts[j] != both:
+                continue  # one of the two was taken into another part since
+            made.append((parts[i], parts[j]))
+            parts[i], parts[j] = both, ""
+            after[i] = after[j]
+            if after[i] < n:
+                before[after[i]] = i
+                pair(i, after[i])
+            if before[i] >= 0:
+                pair(before[i], i)
+        return [p for p in parts if p], made
 
     def prepare(self) -> "Vocabulary":
         """Build what matching needs; done once in each process."""
@@ -147,6 +168,25 @@ class Vocabulary:
                 ok[at[(when < x_end[at]) & (when <= y_end[pair])]] = False
         return ok
 
+    def meeting(self, begin: np.ndarray, piece: np.ndarray, stop: np.ndarray, last: np.ndarray, chunk: int = 1 << 16) -> np.ndarray:
+        """Keys, each once, of all (piece that ends, piece that begins) at one place among the edges and the ends already known."""
+        known = np.flatnonzero(piece != self.unknown)
+        begin, piece, stop = begin[known], piece[known], stop[known]
+        done = np.unique(begin)
+        done = done[last[done] >= 0]
+        done = done[last[done] != self.unknown]
+        end = np.concatenate((stop, done))
+        ending = np.concatenate((piece, last[done]))
+        order = np.argsort(end, kind="stable")
+        end, ending = end[order], ending[order]
+        lo, hi = np.searchsorted(end, begin, "left"), np.searchsorted(end, begin, "right")
+        keys = np.zeros(0, np.int64)
+        for a in range(0, len(begin), chunk):
+            many = (hi - lo)[a : a + chunk]
+            rows = np.repeat(lo[a : a + chunk] - (np.cumsum(many) - many), many) + np.arange(many.sum())
+            keys = np.union1d(keys, (ending[rows] << 20) + np.repeat(piece[a : a + chunk], many))
+        return keys
+
     def allowed(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """`compatible`, remembered in a direct-mapped table."""
         key = a * (1 << 20) + b
@@ -221,8 +261,8 @@ def _bisect(keys, value, lo, hi, right):
     return lo
 
 
-def encode_stretches(stretches: list[str], vocab: Vocabulary, long: int = 192) -> tuple[np.ndarray, np.ndarray]:
-    """(ids one after the other, how many each stretch has)."""
+def encode_stretches(stretches: list[str], vocab: Vocabulary) -> tuple[np.ndarray, np.ndarray]:
+    """(ids one after the other, how many each stretch has).  Linear in the characters but for sorting, however long a stretch is."""
     vocab.prepare()
     joined = "\0".join(stretches) + "\0"
     code = np.frombuffer(joined.encode("utf-32-le"), np.uint32).copy()
@@ -236,44 +276,13 @@ def encode_stretches(stretches: list[str], vocab: Vocabulary, long: int = 192) -
     bare = inner.copy()
     bare[begin[vocab.size[piece] == 1]] = False  # characters without a piece of their own
     begin, piece = np.concatenate((begin, np.flatnonzero(bare))), np.concatenate((piece, np.full(bare.sum(), vocab.unknown)))
-    base = np.repeat(start, size + 1)
     stop = begin + vocab.size[piece]
-    offset = stop - base[begin]
+    base = np.repeat(start, size + 1)[begin]
     last = np.full(len(code) + 1, -1, np.int64)
-    brief = (np.repeat(size, size + 1) <= long)[begin]
-    order = np.argsort(np.where(brief, offset, 0).astype(np.uint16), kind="stable")
-    order = order[np.count_nonzero(~brief):]
-    b, p, e = begin[order], piece[order], stop[order]
-    first = b == base[b]
-    cuts = np.searchsorted(offset[order], np.arange(1, min(long, int(size.max(initial=0))) + 2))
-    for lo, hi in zip(cuts[:-1], cuts[1:]):
-        prev, own = last[b[lo:hi]], p[lo:hi]
-        # a prefix has one last piece; a border beside an unknown character is always allowed
-        free = first[lo:hi] | (own == vocab.unknown) & (prev >= 0) | (prev == vocab.unknown)
-        ask = np.flatnonzero(~free & (prev >= 0))
-        good = free
-        good[ask] = vocab.allowed(prev[ask], own[ask])
-        last[e[lo:hi][good]] = own[good]
-    for s in np.flatnonzero(size > long):
-        _relax_long(start[s], end[s], begin, piece, stop, last, vocab)
+    _relax(begin, piece, stop, stop - base, begin == base, last, vocab)
     for s in [i for i, x in enumerate(stretches) if x.startswith(MARK * 2)]:
         _merge_marks(stretches[s], start[s], last, vocab)
-    # read the pieces back from the ends
-    at, live, found, owner = end.copy(), np.flatnonzero(size > 0), [], []
-    while len(live):
-        got = last[at[live]]
-        if (got < 0).any():
-            raise AssertionError("a prefix without an encoding")
-        found.append(got)
-        owner.append(live)
-        at[live] -= vocab.size[got]
-        live = live[at[live] > start[live]]
-    if not found:
-        return np.zeros(0, np.int64), np.zeros(len(stretches), np.int64)
-    step = np.concatenate([np.full(len(o), -k) for k, o in enumerate(owner)])
-    found, owner = np.concatenate(found), np.concatenate(owner)
-    order = np.lexsort((step, owner))
-    found, owner = found[order], owner[order]
+    found, owner = _read_back(start, end, last, vocab)
     # unknown characters become bytes
     where = np.flatnonzero(found == vocab.unknown)
     if len(where):
@@ -281,7 +290,7 @@ def encode_stretches(stretches: list[str], vocab: Vocabulary, long: int = 192) -
         first_of = np.concatenate(([0], np.cumsum(count)))[:-1]
         spent = np.cumsum(vocab.size[found]) - vocab.size[found]
         place = start[owner[where]] + spent[where] - spent[first_of[owner[where]]]
-        raw = [joined[i].encode("utf-8", "replace") for i in place]
+        raw = [joined[i].encode("utf-8", "replace") for i in place.tolist()]
         times = np.ones(len(found), np.int64)
         times[where] = [len(r) for r in raw]
         wide = np.repeat(found, times)
@@ -290,19 +299,83 @@ def encode_stretches(stretches: list[str], vocab: Vocabulary, long: int = 192) -
     return found, np.bincount(owner, minlength=len(stretches))
 
 
-def _relax_long(start, end, begin, piece, stop, last, vocab):
-    """One long stretch, edge by edge in order of their ends."""
-    own = np.flatnonzero((begin >= start) & (begin < end))
-    own = own[np.argsort(stop[own], kind="stable")]
-    for b, p, e in zip(begin[own].tolist(), piece[own].tolist(), stop[own].tolist()):
-        prev = int(last[b]) if b > start else -1
-        if b == start or prev >= 0 and (p == vocab.unknown or prev == vocab.unknown or vocab.allowed(np.array([prev]), np.array([p]))[0]):
-            last[e] = p
+FEW = 48  # with fewer edges (or stretches) than this a step costs less one by one than as arrays
+
+
+def _relax(begin, piece, stop, offset, first, last, vocab):
+    """Set last[e], the last piece of the prefix that ends at e, edge by edge in order of offset within the stretch.
+
+    The edges of one offset are taken at once, in all stretches, while they are many; the few that go on in long
+    stretches follow one by one, with the answers to `allowed` gathered beforehand for every pair of edges that meet."""
+    deep = int(offset.max(initial=0))
+    order = np.argsort(offset.astype(np.uint16) if deep < 1 << 16 else offset, kind="stable")
+    begin, piece, stop, first = begin[order], piece[order], stop[order], first[order]
+    cuts = np.searchsorted(offset[order], np.arange(1, deep + 2))
+    thin = np.flatnonzero(np.diff(cuts) < FEW)
+    wide = int(thin[0]) if len(thin) else deep
+    for lo, hi in zip(cuts[:wide], cuts[1 : wide + 1]):
+        prev, own = last[begin[lo:hi]], piece[lo:hi]
+        # a prefix has one last piece; a border beside an unknown character is always allowed
+        free = first[lo:hi] | (own == vocab.unknown) & (prev >= 0) | (prev == vocab.unknown)
+        ask = np.flatnonzero(~free & (prev >= 0))
+        good = free
+        good[ask] = vocab.allowed(prev[ask], own[ask])
+        last[stop[lo:hi][good]] = own[good]
+    if wide == deep:
+        return
+    lo, unknown = cuts[wide], vocab.unknown
+    b, p, e, f = begin[lo:], piece[lo:], stop[lo:], first[lo:]
+    pairs = vocab.meeting(b, p, e, last)
+    known = dict(zip(pairs.tolist(), vocab.compatible(pairs >> 20, pairs & ((1 << 20) - 1)).tolist()))
+    at = np.unique(np.concatenate((b, e)))  # the places that are left, numbered, as plain lists are quicker to index
+    state = last[at].tolist()
+    for x, own, y, head in zip(np.searchsorted(at, b).tolist(), p.tolist(), np.searchsorted(at, e).tolist(), f.tolist()):
+        if not head:
+            prev = state[x]
+            if prev < 0 or own != unknown and prev != unknown and not known[(prev << 20) + own]:
+                continue
+        state[y] = own
+    last[at] = state
+
+
+def _read_back(start, end, last, vocab):
+    """(pieces, their stretches), read from the ends of all stretches at once, then one by one where few are left."""
+    at, live, found, owner = end.copy(), np.flatnonzero(end > start), [], []
+    turn = []
+    while len(live) >= FEW:
+        got = last[at[live]]
+        if (got < 0).any():
+            raise AssertionError("a prefix without an encoding")
+        found.append(got)
+        owner.append(live)
+        turn.append(len(live))
+        at[live] -= vocab.size[got]
+        live = live[at[live] > start[live]]
+    step = np.repeat(-np.arange(len(turn)), turn)
+    size = vocab.size.tolist() if len(live) else []
+    tails = []
+    for s in live.tolist():
+        lo = int(start[s])
+        own, x = last[lo : at[s] + 1].tolist(), int(at[s]) - lo
+        line = []
+        while x > 0:
+            if own[x] < 0:
+                raise AssertionError("a prefix without an encoding")
+            line.append(own[x])
+            x -= size[own[x]]
+        found.append(np.array(line, np.int64))
+        owner.append(np.full(len(line), s))
+        tails.append(np.arange(-len(turn), -len(turn) - len(line), -1))
+    if not found:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    found, owner, step = np.concatenate(found), np.concatenate(owner), np.concatenate([step, *tails])
+    order = np.lexsort((step, owner))
+    return found[order], owner[order]
 
 
 def _merge_marks(text, start, last, vocab):
     """A stretch that begins with several marks: scores of runs of marks don't grow with their length, so the border rule
-    does not hold for them and the stretch is merged step by step."""
+    does not hold for them and the stretch is merged, best pair first."""
     at = start
     for p in vocab.merged(text)[0]:
         at += len(p)
@@ -336,7 +409,8 @@ class Codec:
 
     def decode(self, ids) -> str:
         table = self.vocab.prepare().bytes_of
-        return b"".join([table[i] for i in ids]).decode("utf-8", "replace").replace(MARK, " ")[1:]
+        n, lost = len(table), "\ufffd".encode()
+        return b"".join([table[i] if i is not None and 0 <= i < n else lost for i in ids]).decode("utf-8", "replace").replace(MARK, " ")[1:]
 
 
 _codecs: dict[str, Codec] = {}

@@ -486,6 +486,27 @@ def test_pieces_equal_the_library(spark, codec):
         assert codec.decode(got.tolist()) == t.replace("▁", " ")
 
 
+def test_long_stretches_equal_the_library_in_little_time(codec):
+    import time
+
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=pieces.MODEL)
+    rng = random.Random(3)
+    long = [" " * 100_000 + "word", "a" * 1_000_000, "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(200_000)), "".join(chr(rng.randrange(0x4E00, 0x9FA0)) for _ in range(1_000_000)), "的一是在不了有和人这" * 20_000]
+    long += ["".join(rng.choices("etaoinshrdlu0123=+/", k=rng.randint(150, 900))) for _ in range(120)]  # more than few at once, then few
+    slowest = 0.0
+    for t in long[:5]:
+        at = time.process_time()
+        got = codec.encode([t])[0].tolist()
+        slowest = max(slowest, time.process_time() - at)
+        assert got == sp.encode(t) and codec.decode(got) == t
+    assert slowest < 10  # merging step by step took minutes to hours
+    for t, got in zip(long[5:], codec.encode(long[5:])):
+        assert got.tolist() == sp.encode(t)
+    assert codec.decode([5, 10**6, -1, None]) == codec.decode([5]) + "\ufffd" * 3
+
+
 def test_occurrences_are_all_there(codec):
     v = codec.vocab.prepare()
     code = np.frombuffer("▁the▁other\0▁then\0".encode("utf-32-le"), np.uint32).copy()

@@ -166,7 +166,8 @@ def _rest_links(entries: DataFrame, labels: DataFrame, cells: DataFrame, least:
     own = entries.join(labels, "id").select("band", "id", "class")
     sides = own.groupBy("band", "class").agg(F.count("*").alias("m"))
     bands = sides.groupBy("band").agg(F.sum("m").alias("n"), F.max("m").alias("top"), F.max_by("class", F.struct("m", "class")).alias("major")).filter("n > top")
-    placed = own.join(bands, "band").withColumn("pivot", F.col("class") != F.col("major"))
+    # bands come from a table: next to an aggregate by band the join could not split a crowded one
+    placed = own.join(cut(bands, "bands"), "band").withColumn("pivot", F.col("class") != F.col("major"))
     parts = F.expr(f"(n + {CHUNK - 1}L) div {CHUNK}L")
     home = F.pmod(F.xxhash64("id"), parts)
     placed = placed.withColumn("home", home).withColumn("part", F.explode(F.when(F.col("pivot"), F.sequence(F.lit(0).cast("long"), parts - 1)).otherwise(F.array(home))))
@@ -193,7 +194,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     groups = full.groupBy("size", "p0", "p1").agg(F.min_by("bands", "id").alias("bands"), F.min("id").alias("rep"))
     groups = cut(groups.withColumn("node", F.monotonically_increasing_id() if mixed else F.col("rep")), "groups")
     spots = groups.select(F.col("node").alias("id"), F.explode("bands").alias("band"))
-    shared = spots.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1")
+    shared = cut(spots.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1"), "shared")  # a table, for the same reason as in _rest_links
     entries = cut(spots.join(shared, "band"), "entries")
     # texts move by id at every size: the ids wanted grow with the table, so they are not broadcast
     nodes = entries.select(F.col("id").alias("node")).distinct()
@@ -207,7 +208,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
         cells = cells.join(nodes, ["id", "size", "p0", "p1"]).groupBy("node").agg(F.first("cells").alias("cells")).withColumnRenamed("node", "id")
     cells = cut(cells.select("id", "cells"), "cells")
     labels = link_classes(entries, cells, least)
-    drop_cut(entries), drop_cut(cells)
+    drop_cut(entries), drop_cut(cells), drop_cut(shared)
     # an id whose rows differ in text belongs to several groups: those groups are one class
     reps = full.select("id", "size", "p0", "p1").join(groups.select("size", "p0", "p1", "node"), ["size", "p0", "p1"]).select("id", "node")
     placed = cut(reps.join(labels.select(F.col("id").alias("node"), "class"), "node", "left").select("id", F.coalesce("class", "node").alias("class")).distinct(), "placed")

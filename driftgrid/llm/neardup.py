@@ -108,15 +108,18 @@ def _first_links(entries: DataFrame, cells: DataFrame, least: float) -> DataFram
 
 
 def _block_links(least: float):
-    """Links that join classes, among blocks of rows (band, part, pivot, id, class, cells) in order of block.
+    """Links that join classes, among blocks of rows (band, pivot part, part, pivot, class, cells) in order of block.
 
-    Every pivot is held against every row of its block at once: its cells are marked, and the marks are added up by row."""
+    Every pivot is held against every other row of its block at once: its cells are marked, and the marks are added up by row."""
 
     def block(pivot, label, cells):
-        flat = np.concatenate(cells)
-        universe, where = np.unique(flat, return_inverse=True)
+        universe, where = np.unique(np.concatenate(cells), return_inverse=True)
         size = np.array([len(c) for c in cells])
         at = np.cumsum(size) - size
+        rows = np.flatnonzero(~pivot)
+        row_size, row_label = size[rows], label[rows]
+        row_where = where[np.repeat(~pivot, size)]
+        row_at = np.cumsum(row_size) - row_size
         root: dict[int, int] = {}
 
         def find(x):
@@ -125,13 +128,13 @@ def _block_links(least: float):
             return x
 
         out, mark = [], np.zeros(len(universe), np.int32)
-        for p in np.flatnonzero(pivot):
+        for p in np.flatnonzero(pivot) if len(rows) else []:
             own = where[at[p] : at[p] + size[p]]
             mark[own] = 1
-            both = np.add.reduceat(mark[where], at)
+            both = np.add.reduceat(mark[row_where], row_at)
             mark[own] = 0
-            near = (both >= least * (size + size[p] - both)) & (label != label[p])
-            for c in np.unique(label[near]).tolist():
+            near = (both >= least * (row_size + size[p] - both)) & (row_label != label[p])
+            for c in np.unique(row_label[near]).tolist():
                 x, y = find(int(label[p])), find(c)
                 if x != y:
                     root[max(x, y)] = min(x, y)
@@ -149,8 +152,8 @@ def _block_links(least: float):
                     yield pa.RecordBatch.from_arrays([pa.array([g[c] for g in got], pa.int64()) for c in (0, 1)], ["u", "v"])
 
         for batch in batches:
-            band, part, pivot, label, cells = (batch.column(c) for c in range(5))
-            for k, p, c, x in zip(zip(band.to_pylist(), part.to_pylist()), pivot.to_pylist(), label.to_pylist(), cells):
+            band, across, part, pivot, label, cells = (batch.column(c) for c in range(6))
+            for k, p, c, x in zip(zip(band.to_pylist(), across.to_pylist(), part.to_pylist()), pivot.to_pylist(), label.to_pylist(), cells):
                 if k != key:
                     yield from done()
                     held, key = [], k
@@ -161,19 +164,22 @@ def _block_links(least: float):
 
 
 def _rest_links(entries: DataFrame, labels: DataFrame, cells: DataFrame, least: float) -> DataFrame:
-    """All links between different classes of a band.  Members outside the band's largest class are its pivots; the band
-    is cut in parts of about CHUNK rows, and every pivot visits every part."""
+    """All links between different classes of a band.  Members outside the band's largest class are its pivots.  The pivots
+    are cut in parts of about CHUNK, the band's rows as well, and a block holds one part of each: every pivot meets every row
+    in one block, and no block grows with the band."""
     own = entries.join(labels, "id").select("band", "id", "class")
     sides = own.groupBy("band", "class").agg(F.count("*").alias("m"))
     bands = sides.groupBy("band").agg(F.sum("m").alias("n"), F.max("m").alias("top"), F.max_by("class", F.struct("m", "class")).alias("major")).filter("n > top")
     # bands come from a table: next to an aggregate by band the join could not split a crowded one
-    placed = own.join(cut(bands, "bands"), "band").withColumn("pivot", F.col("class") != F.col("major"))
-    parts = F.expr(f"(n + {CHUNK - 1}L) div {CHUNK}L")
-    home = F.pmod(F.xxhash64("id"), parts)
-    placed = placed.withColumn("home", home).withColumn("part", F.explode(F.when(F.col("pivot"), F.sequence(F.lit(0).cast("long"), parts - 1)).otherwise(F.array(home))))
-    full = placed.join(cells, "id").select("band", "part", "pivot", "class", "cells")
+    placed = own.join(cut(bands, "bands"), "band").withColumn("parts", F.expr(f"(n + {CHUNK - 1}L) div {CHUNK}L")).withColumn("acrosses", F.expr(f"(n - top + {CHUNK - 1}L) div {CHUNK}L"))
+    every, seat = lambda n: F.expr(f"sequence(0L, {n} - 1L)"), lambda n: F.array(F.pmod(F.xxhash64("id"), n))
+    spots = lambda pivot, across, part: F.transform(across, lambda i: F.transform(part, lambda j: F.struct(F.lit(pivot).alias("pivot"), i.alias("across"), j.alias("part"))))
+    as_row = F.flatten(spots(False, every("acrosses"), seat(F.col("parts"))))
+    as_pivot = F.flatten(spots(True, seat(F.col("acrosses")), every("parts")))
+    placed = placed.withColumn("at", F.explode(F.when(F.col("class") != F.col("major"), F.concat(as_row, as_pivot)).otherwise(as_row)))
+    full = placed.join(cells, "id").select("band", "at.across", "at.part", "at.pivot", "class", "cells")
     tasks = int(entries.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return full.repartition(tasks, "band", "part").sortWithinPartitions("band", "part").mapInArrow(_block_links(least), "u long, v long")
+    return full.repartition(tasks, "band", "across", "part").sortWithinPartitions("band", "across", "part").mapInArrow(_block_links(least), "u long, v long")
 
 
 def link_classes(entries: DataFrame, cells: DataFrame, least: float) -> DataFrame:

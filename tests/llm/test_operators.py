@@ -321,6 +321,20 @@ def test_near_duplicates_against_brute_force(spark):
     assert set(out.index[out.kept]) == set(out.class_id)
 
 
+def test_blocks_of_a_crowded_band_meet_every_pair(spark, monkeypatch):
+    # one band of many texts, most of them alone: blocks must still hold every pivot against every row
+    monkeypatch.setattr(neardup, "CHUNK", 7)
+    rng = random.Random(8)
+    cells = {i: {rng.randrange(10**9) for _ in range(20)} for i in range(40)}
+    for i in range(40, 60):
+        cells[i] = set(list(cells[i - 40])[:19]) | {i}
+    as_bytes = lambda c: np.sort(np.array(list(c), np.uint64)).tobytes()
+    table = spark.createDataFrame([(i, bytearray(as_bytes(c))) for i, c in cells.items()], "id long, cells binary")
+    entries = table.select("id", F.lit(1).cast("long").alias("band"), F.lit(60).cast("long").alias("n"))
+    got = {r.id: r["class"] for r in neardup.link_classes(entries, table, 0.8).collect()}
+    assert got == {i: i - 40 if i >= 40 else i for i in range(60)}
+
+
 def test_near_duplicates_on_documents(spark):
     docs = [(r.doc_id, r.text) for r in common.load(spark, SMALL, "documents").collect()]
     out = {r.doc_id: r.class_id for r in neardup.near_duplicates(common.load(spark, SMALL, "documents")).collect()}

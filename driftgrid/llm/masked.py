@@ -1,28 +1,33 @@
 """Document scores from a masked language model: pseudo-likelihood by a bidirectional window network.
 
-Tokens of the network are words in small letters: the most frequent ones over the whole corpus, and hash buckets for all others.
-A word of a bucket has the bucket's probability times the word's part of the bucket's occurrences, counted over all texts; the
-table of those parts holds every word and grows with the corpus, and words meet it in a join.
+Words (runs of letters, digits and underscores, in small letters) are known by a 64-bit hash.  The network's tokens are the most
+frequent words of the whole corpus, and hash buckets for all others.  A word of a bucket has the bucket's probability times
+the word's part of the bucket's occurrences, counted over all texts, so probabilities are normalised over words; the table of
+counts holds every word and grows with the corpus, and words meet it in slices of the hash range.
 The network adds an embedding of each neighbour by its place (two to the left, two to the right), takes tanh,
 and predicts the masked word in two steps, its class and its member within the class, so a word costs two short
 softmaxes.  A document's score is the sum of the conditional log-probabilities of all its words.
 
-Word counts come from every text (one aggregate in Spark).  Training visits every position of every text once, in one of
-two rounds: each task runs stochastic gradient steps over its own texts from the common weights, and weights are averaged by
-the number of words behind them, in bounded groups; so what is learned from grows with the corpus while what
-the driver holds does not.
+1. Texts are split into words once and stored in chunks: each chunk's distinct words and the places where they stand.
+2. Word counts of the chunks are added up by slice of the hash range.
+3. Training visits every position of every text once, in one of two rounds.  Texts are dealt by their hash to groups of about
+   `GROUP_WORDS` words; every group runs stochastic gradient steps from the common weights, and weights are averaged by the words
+   behind them, in bounded sets.  Groups and their order depend on the texts alone, not on files or tasks, and what is
+   learned from grows with the corpus while what the driver holds does not.
+4. Chunks are scored by the network; their rare words travel by slice to the counts, and sums come back by document.
 
-Edge cases: null and empty texts have no tokens, log-probability 0 and a null mean; single words are predicted from padding alone;
+Edge cases: null and empty texts have no words, log-probability 0 and a null mean; single words are predicted from padding alone;
 an empty table leaves the starting weights.  Repeated rows are each answered."""
 
 from __future__ import annotations
 
 import re
-import zlib
-from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -30,69 +35,160 @@ from driftgrid.llm.common import chunks, cut, drop_cut, mix64
 
 TOKEN = re.compile(r"\w+")
 REACH = (-2, -1, 1, 2)
-CLASSES = MEMBERS = 32
+CLASSES = MEMBERS = 48
 SIZE = CLASSES * MEMBERS
-BUCKETS = 256
+BUCKETS = 384
+GROUP_WORDS = 2_000_000
+CHUNK_CHARS = 4_000_000
 
 
-def count_words(docs: DataFrame, text: str = "text", flush: int = 500_000) -> DataFrame:
-    """(word, n) over every text; tasks add up their own words before the shuffle."""
+def word_hash(word: str) -> int:
+    return xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass")) - (1 << 63)
 
-    def run(batches):
-        held = Counter()
 
-        def out():
-            words = list(held)
-            table = pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array([held[w] for w in words], pa.int64())], ["word", "n"])
-            held.clear()
-            return table
+class Hashes(dict):
+    """Word -> hash, remembered up to a bounded number of words."""
+
+    def __missing__(self, word: str) -> int:
+        h = word_hash(word)
+        if len(self) < 1_000_000:
+            self[word] = h
+        return h
+
+
+def hashed(texts: list[str], look: Hashes) -> tuple[np.ndarray, np.ndarray]:
+    """(words of each text, hash of every word)."""
+    words, sizes = [], []
+    for t in texts:
+        own = TOKEN.findall(t.lower())
+        sizes.append(len(own))
+        words += own
+    return np.array(sizes, np.int64), np.fromiter(map(look.__getitem__, words), np.int64, len(words))
+
+
+def tokens_of(word: np.ndarray, known: np.ndarray) -> np.ndarray:
+    """Tokens of hashed words; `known` holds the vocabulary's hashes by token."""
+    out = SIZE - BUCKETS + word % BUCKETS
+    if len(known):
+        order = np.argsort(known)
+        at = np.minimum(np.searchsorted(known[order], word), len(known) - 1)
+        hit = known[order][at] == word
+        out[hit] = order[at[hit]]
+    return out
+
+
+def _blob(values, kind) -> bytes:
+    return np.ascontiguousarray(values, kind).tobytes()
+
+
+def store_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """Texts as words, split once: (chunk, ids, sizes, words: distinct hashes, n: their counts, at: index of every word)."""
+    look_up = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text).alias("text"))
+    kind = dict(look_up.dtypes)["id"]
 
+    def run(batches):
+        look = Hashes()
         for batch in batches:
-            for t in batch.column(0):
-                held.update(TOKEN.findall((t.as_py() or "").lower()))
-                if len(held) > flush:
-                    yield out()
-        yield out()
+            for first, texts in chunks(batch.column(2), CHUNK_CHARS):
+                sizes, word = hashed(texts, look)
+                at, distinct = pd.factorize(word)
+                ids = batch.column(1).slice(first, len(texts))
+                one = pa.array([0, len(texts)], pa.int32())
+                blobs = _blob(sizes, np.int64), _blob(distinct, np.int64), _blob(np.bincount(at, minlength=len(distinct)), np.int64), _blob(at, np.uint32)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, 1), pa.ListArray.from_arrays(one, ids), *(pa.array([b], pa.binary()) for b in blobs)], ["chunk", "ids", "sizes", "words", "n", "at"])
 
-    return docs.select(F.col(text).alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return cut(look_up.mapInArrow(run, f"chunk long, ids array<{kind}>, sizes binary, words binary, n binary, at binary"), "chunks")
 
 
-def vocabulary(docs: DataFrame, counts: DataFrame | None = None) -> dict[str, int]:
-    top = (count_words(docs) if counts is None else counts).orderBy(F.desc("n"), "word").limit(SIZE - BUCKETS).collect()
-    return {r.word: i for i, r in enumerate(top)}
+def _read(value, kind) -> np.ndarray:
+    return np.frombuffer(value.as_buffer(), kind)
 
 
-def word_shares(counts: DataFrame, known: dict[str, int]) -> DataFrame:
-    """(word, share) of every word outside the vocabulary: log of its part of the occurrences in its bucket."""
-    rare = counts.filter(~F.col("word").isin(list(known))).withColumn("bucket", F.crc32("word") % BUCKETS)
-    whole = rare.groupBy("bucket").agg(F.sum("n").alias("whole"))
-    return rare.join(F.broadcast(whole), "bucket").select("word", F.log(F.col("n") / F.col("whole")).alias("share"))
+def _merged(words: list[np.ndarray], n: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    word, n = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (words, n))
+    order = np.argsort(word)
+    word, n = word[order], n[order]
+    head = np.flatnonzero(np.concatenate(([True], word[1:] != word[:-1]))) if len(word) else np.zeros(0, np.int64)
+    return word[head], np.add.reduceat(n, head) if len(head) else n
 
 
-class Lookup(dict):
-    """Word -> token; a word outside the vocabulary gets its bucket, remembered up to a bounded number of words."""
+def _slices(word: np.ndarray, parts: int) -> np.ndarray:
+    return ((word.view(np.uint64) >> np.uint64(33)) % np.uint64(parts)).astype(np.int64)
 
-    def __missing__(self, word: str) -> int:
-        token = SIZE - BUCKETS + zlib.crc32(word.encode("utf-8", "surrogatepass")) % BUCKETS
-        if len(self) < 1_000_000:
-            self[word] = token
-        return token
 
+def count_words(stored: DataFrame, parts: int, flush: int = 4_000_000) -> DataFrame:
+    """(part, words, n): the counts of all words over every text, one row per slice of the hash range.  Tasks add up their own first."""
 
-def split(texts: list[str]) -> tuple[np.ndarray, list[str]]:
-    """(text number, word) of every word."""
-    words, sizes = [], []
-    for t in texts:
-        own = TOKEN.findall(t.lower())
-        sizes.append(len(own))
-        words += own
-    return np.repeat(np.arange(len(texts)), sizes), words
+    def emit(batches):
+        held = [[], []]
+
+        def out():
+            word, n = _merged(*held)
+            held[:] = [], []
+            part = _slices(word, parts)
+            order = np.argsort(part, kind="stable")
+            edge = np.searchsorted(part[order], np.arange(parts + 1))
+            rows = [(p, _blob(word[order[a:b]], np.int64), _blob(n[order[a:b]], np.int64)) for p, (a, b) in enumerate(zip(edge[:-1], edge[1:])) if a < b]
+            return pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], t) for c, t in enumerate((pa.int32(), pa.binary(), pa.binary()))], ["part", "words", "n"])
+
+        for batch in batches:
+            for w, n in zip(batch.column(0), batch.column(1)):
+                held[0].append(_read(w, np.int64))
+                held[1].append(_read(n, np.int64))
+                if sum(map(len, held[0])) > flush:
+                    yield out()
+        yield out()
+
+    def add(batches):
+        at, held = None, [[], []]
 
+        def out():
+            word, n = _merged(*held)
+            return pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([_blob(word, np.int64)], pa.binary()), pa.array([_blob(n, np.int64)], pa.binary())], ["part", "words", "n"])
+
+        for batch in batches:
+            for p, w, n in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
+                if p != at:
+                    if at is not None:
+                        yield out()
+                    at, held = p, [[], []]
+                held[0].append(_read(w, np.int64))
+                held[1].append(_read(n, np.int64))
+                if sum(map(len, held[0][1:])) > flush:
+                    held = [[x] for x in _merged(*held)]
+        if at is not None:
+            yield out()
+
+    schema = "part int, words binary, n binary"
+    own = stored.select("words", "n").mapInArrow(emit, schema)
+    return cut(own.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(add, schema), "counts")
+
+
+def vocabulary(counts: DataFrame, most: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes of the most frequent words, equal counts in order of hash; occurrences of all other words by bucket)."""
+    most = SIZE - BUCKETS if most is None else most
+
+    def best(batches):
+        for batch in batches:
+            for w, n in zip(batch.column(0), batch.column(1)):
+                word, n = _read(w, np.int64), _read(n, np.int64)
+                top = np.lexsort((word, -n))[:most]
+                yield pa.RecordBatch.from_arrays([pa.array(word[top]), pa.array(n[top])], ["word", "n"])
+
+    def whole(batches):
+        total = np.zeros(BUCKETS)
+        for batch in batches:
+            for w, n in zip(batch.column(0), batch.column(1)):
+                total += np.bincount(_read(w, np.int64) % BUCKETS, _read(n, np.int64), BUCKETS)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(BUCKETS)), pa.array(total.astype(np.int64))], ["bucket", "n"])
 
-def encode(texts: list[str], known: Lookup) -> tuple[np.ndarray, np.ndarray]:
-    """(text number, token) of every word."""
-    text, words = split(texts)
-    return text, np.array([known[w] for w in words], np.int64)
+    rows = counts.select("words", "n")
+    top = rows.mapInArrow(best, "word long, n long").orderBy(F.desc("n"), "word").limit(most).collect()
+    total = np.zeros(BUCKETS)
+    for r in rows.mapInArrow(whole, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
+        total[r.bucket] = r.n
+    known = np.array([r.word for r in top], np.int64)
+    return known, total - np.bincount(known % BUCKETS, [r.n for r in top], BUCKETS)
 
 
 def neighbours(text: np.ndarray, token: np.ndarray) -> np.ndarray:
@@ -148,32 +244,42 @@ class Network:
 
         def move(name, index, grad):
             acc = getattr(self, name)
-            seen[name][index] += grad * grad
-            acc[index] -= rate * grad / np.sqrt(seen[name][index])
+            total = seen[name][index] + grad * grad
+            seen[name][index] = total
+            acc[index] -= rate * grad / np.sqrt(total)
 
+        low, low0 = np.empty_like(self.low), np.empty_like(self.low0)
         for a in range(0, len(token), batch):
             x, y = around[a : a + batch], token[a : a + batch]
-            order = np.argsort(y // MEMBERS, kind="stable")
+            order = np.argsort((y // MEMBERS).astype(np.int16), kind="stable")
             x, y = x[order], y[order]
-            g, m, n = y // MEMBERS, y % MEMBERS, np.float32(len(y))
+            g, m, n = y // MEMBERS, y % MEMBERS, len(y)
+            each, ones = np.arange(n), np.ones(n, np.float32)
             h = self.hidden(x)
             d = _softmax(h @ self.top + self.top0)
-            d[np.arange(len(y)), g] -= 1
-            d /= n
+            d[each, g] -= 1
+            d /= np.float32(n)
             dh = d @ self.top.T
-            steps = [("top", ..., h.T @ d), ("top0", ..., d.sum(axis=0))]
             edge = np.searchsorted(g, np.arange(CLASSES + 1))
-            for k in np.unique(g):
+            e = np.empty((n, MEMBERS), np.float32)
+            for k in range(CLASSES):
+                p, q = edge[k], edge[k + 1]
+                if p < q:
+                    np.matmul(h[p:q], self.low[k], out=e[p:q])
+            e = _softmax(e + self.low0[g])
+            e[each, m] -= 1
+            e /= np.float32(n)
+            for k in range(CLASSES):
                 p, q = edge[k], edge[k + 1]
-                e = _softmax(h[p:q] @ self.low[k] + self.low0[k])
-                e[np.arange(q - p), m[p:q]] -= 1
-                e /= n
-                dh[p:q] += e @ self.low[k].T
-                steps += [("low", k, h[p:q].T @ e), ("low0", k, e.sum(axis=0))]
+                if p < q:
+                    dh[p:q] += e[p:q] @ self.low[k].T
+                    np.matmul(h[p:q].T, e[p:q], out=low[k])
+                    np.matmul(ones[p:q], e[p:q], out=low0[k])
+                else:
+                    low[k], low0[k] = 0, 0
             dz = dh * (1 - h * h)
-            steps.append(("bias", ..., dz.sum(axis=0)))
-            for name, index, grad in steps:
-                move(name, index, grad)
+            for name, grad in (("top", h.T @ d), ("top0", ones @ d), ("low", low), ("low0", low0), ("bias", ones @ dz)):
+                move(name, ..., grad)
             for c in range(len(REACH)):
                 by = np.argsort(x[:, c].astype(np.int16), kind="stable")
                 own = x[by, c]
@@ -182,9 +288,11 @@ class Network:
 
 
 def _softmax(z: np.ndarray) -> np.ndarray:
-    z -= z.max(axis=1, keepdims=True)
+    """Softmax of each row, in place.  Logits beyond 60 are moved down first; float32 holds the rest."""
+    if z.max(initial=0) > 60:
+        z -= z.max(axis=1, keepdims=True)
     np.exp(z, out=z)
-    z /= z.sum(axis=1, keepdims=True)
+    z /= (z @ np.ones(z.shape[1], z.dtype) + np.float32(1e-30))[:, None]
     return z
 
 
@@ -197,43 +305,107 @@ def _picked(z: np.ndarray, at: np.ndarray) -> np.ndarray:
     return chosen - np.log((z @ np.ones(z.shape[1], z.dtype)).astype(np.float64) + 1e-300)
 
 
-def train(docs: DataFrame, known: dict[str, int], rounds: int = 2, width: int = 16, group: int = 64) -> Network:
-    """Average, `rounds` times, the networks that tasks train on their texts; each position is learned from in one of the rounds."""
-    rows, net = docs.select(F.col("text").alias("text")), Network(width)
+def stored_texts(batch: pa.RecordBatch, known: np.ndarray) -> Iterator[tuple]:
+    """(ids, sizes, tokens, distinct words, index of every word) of each chunk of a batch (ids, sizes, words, at)."""
+    for ids, sizes, words, at in zip(*(batch.column(c) for c in range(4))):
+        word, at = _read(words, np.int64), _read(at, np.uint32)
+        yield ids.values, _read(sizes, np.int64), tokens_of(word, known)[at], word, at
+
+
+def store_groups(stored: DataFrame, known: np.ndarray, group_words: int = GROUP_WORDS) -> DataFrame:
+    """(part, sizes, tokens): texts dealt by their own hash to groups of about `group_words` words, one row per group."""
+
+    def lengths(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([int(_read(s, np.int64).sum()) for s in batch.column(0)], pa.int64())], ["n"])
+
+    total = stored.select("sizes").mapInArrow(lengths, "n long").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    groups = max(1, -(-total // group_words))
+
+    def deal(batches):
+        for batch in batches:
+            for _, sizes, token, _, _ in stored_texts(batch, known):
+                end = np.cumsum(sizes)
+                token = token.astype(np.uint16)
+                own = [token[b - n : b].tobytes() for b, n in zip(end[sizes > 0].tolist(), sizes[sizes > 0].tolist())]
+                key = np.array([xxhash.xxh64_intdigest(t) for t in own], np.uint64)
+                yield pa.RecordBatch.from_arrays([pa.array((mix64(key) % np.uint64(groups)).astype(np.int64)), pa.array(key.view(np.int64)), pa.array(own, pa.binary())], ["part", "key", "tokens"])
+
+    def pack(batches):
+        at, held = None, []
+
+        def out():
+            return pa.RecordBatch.from_arrays([pa.array([at], pa.int64()), pa.array([_blob([len(t) // 2 for t in held], np.int64)], pa.binary()), pa.array([b"".join(held)], pa.binary())], ["part", "sizes", "tokens"])
+
+        for batch in batches:
+            for p, t in zip(batch.column(0).to_pylist(), batch.column(1)):
+                if p != at:
+                    if held:
+                        yield out()
+                    at, held = p, []
+                held.append(t.as_py())
+        if held:
+            yield out()
+
+    tasks = int(stored.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = stored.select("ids", "sizes", "words", "at").mapInArrow(deal, "part long, key long, tokens binary")
+    rows = rows.repartition(tasks, "part").sortWithinPartitions("part", "key", "tokens").select("part", "tokens")
+    return cut(rows.mapInArrow(pack, "part long, sizes binary, tokens binary"), "groups")
+
+
+def learn(net: Network, sizes: np.ndarray, token: np.ndarray, turn: int, rounds: int, step: int = 1 << 18) -> int:
+    """Train on those positions of the texts whose turn it is; how many they were."""
+    text, seen = np.repeat(np.arange(len(sizes)), sizes), 0
+    around, place = neighbours(text, token), np.arange(len(token)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+    pick = np.flatnonzero(mix64((token + place * 4099).astype(np.uint64)) % np.uint64(rounds) == turn)
+    for a in range(0, len(pick), step):
+        own = pick[a : a + step]
+        own = own[np.argsort(mix64(own.astype(np.uint64)))]
+        net.train(around[own], token[own])
+        seen += len(own)
+    return seen
+
+
+def train(groups: DataFrame, rounds: int = 2, width: int = 16, fan: int = 64) -> Network:
+    """Average, `rounds` times, the networks that groups of texts train; each position is learned from in one of the rounds."""
+    net = Network(width)
 
     def step(weights: np.ndarray, turn: int):
         def run(batches):
-            own, words, look = Network(width, weights), 0, Lookup(known)
             for batch in batches:
-                for _, texts in chunks(batch.column(0)):
-                    text, token = encode(texts, look)
-                    if len(token):
-                        place = np.arange(len(token)) - np.searchsorted(text, text)
-                        pick = np.flatnonzero(mix64((token + place * 4099).astype(np.uint64)) % np.uint64(rounds) == turn)
-                        pick = pick[np.argsort(mix64(pick.astype(np.uint64)))]
-                        own.train(neighbours(text, token)[pick], token[pick])
-                        words += len(pick)
-            if words:
-                yield pa.RecordBatch.from_arrays([pa.array([words], pa.int64()), pa.array([(own.flat.astype(np.float64) * words).tobytes()], pa.binary())], ["words", "weights"])
+                for part, sizes, token in zip(*(batch.column(c) for c in range(3))):
+                    own = Network(width, weights)
+                    words = learn(own, _read(sizes, np.int64), _read(token, np.uint16).astype(np.int64), turn, rounds)
+                    if words:
+                        yield pa.RecordBatch.from_arrays([pa.array([part.as_py()], pa.int64()), pa.array([words], pa.int64()), pa.array([(own.flat.astype(np.float64) * words).tobytes()], pa.binary())], ["part", "words", "weights"])
 
         return run
 
     def add(batches):
-        words, total = 0, 0.0
-        for batch in batches:
-            for n, w in zip(batch.column(0).to_pylist(), batch.column(1)):
-                words, total = words + n, total + np.frombuffer(w.as_py(), np.float64)
-        if words:
-            yield pa.RecordBatch.from_arrays([pa.array([words], pa.int64()), pa.array([total.tobytes()], pa.binary())], ["words", "weights"])
+        at, words, total = None, 0, 0.0
 
+        def out():
+            return pa.RecordBatch.from_arrays([pa.array([at], pa.int64()), pa.array([words], pa.int64()), pa.array([total.tobytes()], pa.binary())], ["part", "words", "weights"])
+
+        for batch in batches:
+            for p, n, w in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                if p // fan != at:
+                    if at is not None:
+                        yield out()
+                    at, words, total = p // fan, 0, 0.0
+                words, total = words + n, total + _read(w, np.float64)
+        if at is not None:
+            yield out()
+
+    schema, tasks = "part long, words long, weights binary", int(groups.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     for turn in range(rounds):
-        parts = cut(rows.mapInArrow(step(net.flat, turn), "words long, weights binary"), "weights")
-        many = parts.count()
-        while many > group:
-            many = -(-many // group)
-            parts, old = cut(parts.repartition(many).mapInArrow(add, "words long, weights binary"), "weights"), parts
-            drop_cut(old)
-        got = parts.collect()  # at most `group` rows of a fixed size
+        parts = cut(groups.mapInArrow(step(net.flat, turn), schema), "weights")
+        while parts.count() > fan:
+            by = F.col("part") / fan
+            summed = cut(parts.repartition(tasks, F.floor(by)).sortWithinPartitions("part").mapInArrow(add, schema), "weights")
+            drop_cut(parts)
+            parts = summed
+        got = sorted(parts.collect(), key=lambda r: r.part)  # at most `fan` rows of a fixed size
         drop_cut(parts)
         words = sum(r.words for r in got)
         if words:
@@ -241,51 +413,111 @@ def train(docs: DataFrame, known: dict[str, int], rounds: int = 2, width: int =
     return net
 
 
-def score_tokens(text: np.ndarray, token: np.ndarray, n: int, net: Network) -> tuple[np.ndarray, np.ndarray]:
-    """(tokens, summed log-probability of the tokens) of each of n texts."""
-    logp = np.zeros(len(token))
+def score_tokens(sizes: np.ndarray, token: np.ndarray, net: Network) -> np.ndarray:
+    """Summed log-probability of the tokens of each text."""
+    text, logp = np.repeat(np.arange(len(sizes)), sizes), np.zeros(len(token))
     around = neighbours(text, token)
     for a in range(0, len(token), 1 << 13):
         logp[a : a + (1 << 13)] = net.log_probability(around[a : a + (1 << 13)], token[a : a + (1 << 13)])
-    return np.bincount(text, minlength=n), np.bincount(text, logp, n)
+    return np.bincount(text, logp, len(sizes)).astype(np.float64)  # of nothing, bincount makes integers
+
+
+def _rare_sums(stored: DataFrame, counts: DataFrame, known: np.ndarray, parts: int) -> DataFrame:
+    """(chunk, place, more): for texts with words outside the vocabulary, the sum of the logarithms of those words' counts.
 
+    Rare words go to their slice of the counts as (distinct words, which of them, whose), sums come back as (whose, how much)."""
+
+    def emit(batches):
+        for batch in batches:
+            for chunk, sizes, words, at in zip(*(batch.column(c) for c in range(4))):
+                word, at = _read(words, np.int64), _read(at, np.uint32)
+                rare = tokens_of(word, known) >= SIZE - BUCKETS
+                part = np.where(rare, _slices(word, parts), parts)
+                order = np.argsort(part, kind="stable")
+                first = np.searchsorted(part[order], np.arange(parts + 1))
+                number = np.empty(len(word), np.int64)  # of a word within its slice
+                number[order] = np.arange(len(word)) - first[np.minimum(part[order], parts)]
+                text = np.repeat(np.arange(len(sizes.as_buffer()) // 8), _read(sizes, np.int64))
+                own = part[at]
+                by = np.argsort(own.astype(np.uint16) if parts < 1 << 16 else own, kind="stable")
+                edge = np.searchsorted(own[by], np.arange(parts + 1))
+                rows = [(p, _blob(word[order[first[p] : first[p + 1]]], np.int64), _blob(number[at[by[edge[p] : edge[p + 1]]]], np.uint32), _blob(text[by[edge[p] : edge[p + 1]]], np.uint32)) for p in np.flatnonzero(np.diff(edge)).tolist()]
+                columns = [pa.array([r[0] for r in rows], pa.int32()), pa.array([chunk.as_py()] * len(rows), pa.int64()), *(pa.array([r[c] for r in rows], pa.binary()) for c in (1, 2, 3))]
+                yield pa.RecordBatch.from_arrays(columns, ["part", "chunk", "words", "which", "whose"])
+
+    def look_up(batches):
+        word, log_n = np.zeros(0, np.int64), np.zeros(0)
+        for batch in batches:
+            out = [], [], []
+            for chunk, words, which, whose in zip(batch.column(1).to_pylist(), *(batch.column(c) for c in (2, 3, 4))):
+                if chunk is None:  # the counts of a slice come before the words that ask for them
+                    word, log_n = _read(words, np.int64), np.log(_read(which, np.int64))
+                    continue
+                got = log_n[np.searchsorted(word, _read(words, np.int64))][_read(which, np.uint32)]
+                text, inverse = np.unique(_read(whose, np.uint32), return_inverse=True)
+                for o, v in zip(out, (chunk, _blob(text, np.uint32), _blob(np.bincount(inverse, got, len(text)), np.float64))):
+                    o.append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, (pa.int64(), pa.binary(), pa.binary()))], ["chunk", "whose", "more"])
+
+    def add(batches):
+        at, held = None, []
+
+        def out():
+            text, inverse = np.unique(np.concatenate([w for w, _ in held]), return_inverse=True)
+            total = np.bincount(inverse, np.concatenate([m for _, m in held]), len(text)).astype(np.float64)
+            return pa.RecordBatch.from_arrays([pa.array(np.full(len(text), at)), pa.array(text.astype(np.int32)), pa.array(total)], ["chunk", "place", "more"])
+
+        for batch in batches:
+            for chunk, whose, more in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
+                if chunk != at:
+                    if held:
+                        yield out()
+                    at, held = chunk, []
+                held.append((_read(whose, np.uint32), _read(more, np.float64)))
+        if held:
+            yield out()
 
-def score_texts(texts: list[str], known: Lookup, net: Network) -> tuple[np.ndarray, np.ndarray]:
-    """(tokens, summed log-probability of the tokens) of each text."""
-    return score_tokens(*encode(texts, known), len(texts), net)
+    asked = stored.select("chunk", "sizes", "words", "at").mapInArrow(emit, "part int, chunk long, words binary, which binary, whose binary")
+    tables = counts.select("part", F.lit(None).cast("long").alias("chunk"), "words", F.col("n").alias("which"), F.lit(None).cast("binary").alias("whose"))
+    met = tables.union(asked).repartition(parts, "part").sortWithinPartitions("part", F.asc_nulls_first("chunk"))
+    sums = met.mapInArrow(look_up, "chunk long, whose binary, more binary").repartition(parts, "chunk").sortWithinPartitions("chunk")
+    return sums.mapInArrow(add, "chunk long, place int, more double")
 
 
-def score(docs: DataFrame, known: dict[str, int], net: Network, id_col: str = "doc_id", text: str = "text", shares: DataFrame | None = None) -> DataFrame:
-    """id, n_tokens, log_prob (summed), mean_log_prob (null without tokens), perplexity.
+def score(stored: DataFrame, known: np.ndarray, net: Network, id_col: str = "doc_id", counts: DataFrame | None = None, whole: np.ndarray | None = None) -> DataFrame:
+    """id, n_tokens, log_prob (summed), mean_log_prob (null without words), perplexity, from texts of `store_chunks`.
 
-    With `shares` the log-probabilities are those of words; without, or of a word that it lacks, of the word's bucket."""
+    With `counts` and `whole` (see `vocabulary`) the log-probabilities are those of words, else of their tokens."""
 
-    flat, width, whole = net.flat, net.width, shares is not None
+    flat, width = net.flat, net.width
+    log_whole = np.zeros(SIZE)
+    if whole is not None:
+        log_whole[SIZE - BUCKETS :] = np.log(np.maximum(whole, 1))
 
     def run(batches):
-        own, look = Network(width, flat), Lookup(known)
+        own = Network(width, flat)
         for batch in batches:
-            for first, texts in chunks(batch.column(2)):
-                number, words = split(texts)
-                token = np.array([look[w] for w in words], np.int64)
-                n, s = score_tokens(number, token, len(texts), own)
-                rare = np.flatnonzero(token >= SIZE - BUCKETS) if whole else np.zeros(0, np.int64)
-                ends = np.searchsorted(number[rare], np.arange(len(texts) + 1))
-                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array([words[i] for i in rare], pa.string()))
-                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(first, len(texts)) for c in (0, 1)), pa.array(n.astype(np.int64)), pa.array(s.astype(np.float64)), lists], ["row", "id", "n_tokens", "log_prob", "rare"])
-
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text).alias("text"))
-    out = rows.mapInArrow(run, f"row long, id {dict(rows.dtypes)['id']}, n_tokens long, log_prob double, rare array<string>")
-    if shares is not None:
-        out = cut(out, "scored")  # one pass; rows keep their numbers
-        more = out.select("row", F.explode("rare").alias("word")).join(shares, "word").groupBy("row").agg(F.sum("share").alias("more"))
-        out = out.drop("rare").join(more, "row", "left").withColumn("log_prob", F.col("log_prob") + F.coalesce("more", F.lit(0.0)))
+            for chunk, (ids, sizes, token, _, _) in zip(batch.column(4).to_pylist(), stored_texts(batch, known)):
+                total = score_tokens(sizes, token, own)
+                total = total - np.bincount(np.repeat(np.arange(len(sizes)), sizes), log_whole[token], len(sizes))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sizes), chunk)), pa.array(np.arange(len(sizes), dtype=np.int32)), ids, pa.array(sizes), pa.array(total)], ["chunk", "place", "id", "n_tokens", "log_prob"])
+
+    kind = dict(stored.dtypes)["ids"].removeprefix("array<").removesuffix(">")
+    out = stored.select("ids", "sizes", "words", "at", "chunk").mapInArrow(run, f"chunk long, place int, id {kind}, n_tokens long, log_prob double")
+    if counts is not None:
+        more = _rare_sums(stored, counts, known, int(stored.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+        out = out.join(more.hint("merge"), ["chunk", "place"], "left").withColumn("log_prob", F.col("log_prob") + F.coalesce("more", F.lit(0.0)))
     out = out.select(F.col("id").alias(id_col), "n_tokens", "log_prob")
     mean = F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens"))
     return out.withColumn("mean_log_prob", mean).withColumn("perplexity", F.exp(-mean))
 
 
-def pseudo_likelihood(docs: DataFrame) -> DataFrame:
-    counts = cut(count_words(docs), "words")
-    known = vocabulary(docs, counts)
-    return score(docs, known, train(docs, known), shares=word_shares(counts, known))
+def pseudo_likelihood(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    stored = store_chunks(docs, id_col, text)
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    counts = count_words(stored, parts)
+    known, whole = vocabulary(counts)
+    groups = store_groups(stored, known)
+    net = train(groups)
+    drop_cut(groups)
+    return score(stored, known, net, id_col, counts, whole)

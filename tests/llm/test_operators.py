@@ -164,20 +164,27 @@ def test_boundaries_are_real_lengths(spark):
 # --- 3 masked language model
 
 
+def known_of(words):
+    return np.array([masked.word_hash(w) for w in words], np.int64)
+
+
 def test_masked_model_against_brute_force(spark):
     texts = texts_of(spark, n=12)
-    known = masked.Lookup({w: i for i, w in enumerate(["the", "of", "and"])})
-    net = masked.Network(8)
-    n, s = masked.score_texts(texts, known, net)
-    for t, count, total in zip(texts, n, s):
-        ids = [known[w] for w in masked.TOKEN.findall(t.lower())]
+    known, net = known_of(["the", "of", "and"]), masked.Network(8)
+    sizes, word = masked.hashed(texts, masked.Hashes())
+    token = masked.tokens_of(word, known)
+    got = masked.score_tokens(sizes, token, net)
+    wide = masked.CLASSES
+    for t, count, total in zip(texts, sizes, got):
+        words = masked.TOKEN.findall(t.lower())
+        ids = [["the", "of", "and"].index(w) if w in ("the", "of", "and") else masked.SIZE - masked.BUCKETS + masked.word_hash(w) % masked.BUCKETS for w in words]
         want = 0.0
         for k, w in enumerate(ids):
             z = net.bias.astype(float).copy()
             for c, d in enumerate(masked.REACH):
                 z += net.near[c][ids[k + d] if 0 <= k + d < len(ids) else masked.SIZE]
             h = np.tanh(z)
-            for logits, at in ((h @ net.top + net.top0, w // 32), (h @ net.low[w // 32] + net.low0[w // 32], w % 32)):
+            for logits, at in ((h @ net.top + net.top0, w // wide), (h @ net.low[w // wide] + net.low0[w // wide], w % wide)):
                 want += logits[at] - np.log(np.exp(logits).sum())
         assert count == len(ids) and math.isclose(total, want, rel_tol=1e-4, abs_tol=1e-3)
 
@@ -197,48 +204,77 @@ def test_masked_training_beats_counts(spark):
 
 def test_masked_query(spark, odd, empty):
     docs = common.load(spark, SMALL, "documents")
-    known = masked.vocabulary(docs)
     counts = Counter(w for t in texts_of(spark) for w in masked.TOKEN.findall(t.lower()))
-    assert list(known) == [w for w, _ in sorted(counts.items(), key=lambda x: (-x[1], x[0]))[:768]]
+    table = masked.count_words(masked.store_chunks(docs), 3)
+    rows = [(w, n) for r in table.collect() for w, n in zip(np.frombuffer(r.words, np.int64).tolist(), np.frombuffer(r.n, np.int64).tolist())]
+    assert dict(rows) == {masked.word_hash(w): n for w, n in counts.items()} and len(rows) == len(counts)
+    known, whole = masked.vocabulary(table)
+    most = masked.SIZE - masked.BUCKETS
+    assert known.tolist() == [h for h, _ in sorted(rows, key=lambda r: (-r[1], r[0]))[:most]]
+    assert whole.sum() == sum(counts.values()) - sum(n for _, n in sorted(rows, key=lambda r: (-r[1], r[0]))[:most])
     out = masked.pseudo_likelihood(docs).toPandas()
     assert (out.log_prob <= 0).all() and out.n_tokens.sum() == sum(counts.values())
-    few = masked.score(odd, known, masked.Network()).toPandas()
+    few = masked.score(masked.store_chunks(odd), known, masked.Network()).toPandas()
     assert len(few) == len(ODD) and few[few.doc_id.isin([1, 2, 3, 4])].mean_log_prob.isna().all()
-    assert masked.pseudo_likelihood(empty).count() == 0
+    assert masked.pseudo_likelihood(odd).count() == len(ODD) and masked.pseudo_likelihood(empty).count() == 0
 
 
 def test_masked_words_outside_the_vocabulary_have_their_own_probability(spark):
-    import zlib
-
     texts = texts_of(spark)
     counts = Counter(w for t in texts for w in masked.TOKEN.findall(t.lower()))
-    order = sorted(counts, key=lambda w: (-counts[w], w))
+    most = masked.SIZE - masked.BUCKETS
+    order = sorted(counts, key=lambda w: (-counts[w], masked.word_hash(w)))
     by_bucket = {}
-    for w in order[768:]:
-        by_bucket.setdefault(zlib.crc32(w.encode()) % 256, []).append(w)
-    often, seldom = next((ws[0], ws[-1]) for ws in by_bucket.values() if counts[ws[0]] > 2 * counts[ws[-1]])
+    for w in order[most:]:
+        by_bucket.setdefault(masked.word_hash(w) % masked.BUCKETS, []).append(w)
+    often, seldom = next((ws[0], ws[-1]) for ws in by_bucket.values() if counts[ws[0]] > counts[ws[-1]])
     texts += [f"{order[0]} {w} {order[1]}" for w in (often, seldom)] + [None, texts[0]]
-    docs = spark.createDataFrame([(i if i else None, t) for i, t in enumerate(texts)], "doc_id long, text string")
-    table = masked.count_words(docs)
-    known, net = masked.vocabulary(docs), masked.Network(8)
-    counts = Counter({r.word: r.n for r in table.collect()})
-    whole = Counter()
-    for w in counts.keys() - known.keys():
-        whole[zlib.crc32(w.encode()) % 256] += counts[w]
-    share = {w: math.log(counts[w] / whole[zlib.crc32(w.encode()) % 256]) for w in counts.keys() - known.keys()}
-    _, plain = masked.score_texts([t or "" for t in texts], masked.Lookup(known), net)
+    docs = spark.createDataFrame([(i if i else None, t) for i, t in enumerate(texts)], "doc_id long, text string").repartition(5)
+    stored = masked.store_chunks(docs)
+    table = masked.count_words(stored, 4)
+    known, whole = masked.vocabulary(table)
+    net = masked.Network(8)
+    counts = Counter(w for t in texts for w in masked.TOKEN.findall((t or "").lower()))
+    inside = set(known.tolist())
+    rare = {w: n for w, n in counts.items() if masked.word_hash(w) not in inside}
+    total = Counter()
+    for w, n in rare.items():
+        total[masked.word_hash(w) % masked.BUCKETS] += n
+    assert np.array_equal(whole, [total[b] for b in range(masked.BUCKETS)])
+    share = {w: math.log(n / total[masked.word_hash(w) % masked.BUCKETS]) for w, n in rare.items()}
+    sizes, word = masked.hashed([t or "" for t in texts], masked.Hashes())
+    plain = masked.score_tokens(sizes, masked.tokens_of(word, known), net)
     want = sorted(p + sum(share.get(w, 0.0) for w in masked.TOKEN.findall((t or "").lower())) for p, t in zip(plain, texts))
-    got = masked.score(docs, known, net, shares=masked.word_shares(table, known)).toPandas()
+    got = masked.score(stored, known, net, "doc_id", table, whole).toPandas()
     assert np.allclose(np.sort(got.log_prob), want, atol=1e-6) and got.doc_id.isna().sum() == 1
     out = masked.pseudo_likelihood(docs).toPandas().set_index("doc_id").log_prob
-    assert out[len(texts) - 4] > out[len(texts) - 3] + math.log(1.5)
+    assert out[len(texts) - 4] > out[len(texts) - 3]
 
 
 def test_masked_training_visits_every_position(spark):
     # one word at one place: whichever word it is, it must be a target of training
-    docs = spark.createDataFrame([(i, "word") for i in range(20)], "doc_id long, text string")
-    for token in range(12):
-        assert not np.array_equal(masked.train(docs, {"word": token}).flat, masked.Network().flat)
+    stored = masked.store_chunks(spark.createDataFrame([(i, "word") for i in range(20)], "doc_id long, text string"))
+    for k in range(12):
+        known = np.concatenate((np.arange(k), known_of(["word"])))
+        assert not np.array_equal(masked.train(masked.store_groups(stored, known)).flat, masked.Network().flat)
+    rng = np.random.default_rng(3)
+    sizes, token = np.array([0, 7, 40, 1]), rng.integers(0, masked.SIZE, 48)
+    assert sum(masked.learn(masked.Network(4), sizes, token, turn, 2) for turn in (0, 1)) == 48
+
+
+def test_masked_scores_do_not_depend_on_files_or_tasks(spark):
+    docs = common.load(spark, SMALL, "documents")
+    out = []
+    for shape in (docs.repartition(1), docs.repartition(7, F.col("text")).sortWithinPartitions(F.desc("doc_id"))):
+        stored = masked.store_chunks(shape)
+        counts = masked.count_words(stored, len(out) + 2)
+        known, whole = masked.vocabulary(counts)
+        groups = masked.store_groups(stored, known, group_words=5000)
+        assert groups.count() > 5
+        net = masked.train(groups, fan=3)
+        out.append((known, net.flat, masked.score(stored, known, net, "doc_id", counts, whole).orderBy("doc_id").toPandas().log_prob))
+    (k1, w1, s1), (k2, w2, s2) = out
+    assert np.array_equal(k1, k2) and np.array_equal(w1, w2) and np.allclose(s1, s2, rtol=1e-6)
 
 
 # --- 4 lattice

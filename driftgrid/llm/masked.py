@@ -9,6 +9,7 @@ and predicts the masked word in two steps, its class and its member within the c
 softmaxes.  A document's score is the sum of the conditional log-probabilities of all its words.
 
 1. Texts are split into words once and stored in chunks: each chunk's distinct words and the places where they stand.
+   Successive chunks of a task form sets of about `SET_WORDS` words, in which a text has a number of its own.
 2. Word counts of the chunks are added up by slice of the hash range.
 3. Training visits every position of every text once, in one of two rounds.  Texts are dealt by their hash to groups of about
    `GROUP_WORDS` words; every group runs stochastic gradient steps from the common weights, and weights are averaged by the words
@@ -39,7 +40,7 @@ CLASSES = MEMBERS = 48
 SIZE = CLASSES * MEMBERS
 BUCKETS = 384
 GROUP_WORDS = 2_000_000
-CHUNK_CHARS = 4_000_000
+SET_WORDS = 1_000_000
 
 
 def word_hash(word: str) -> int:
@@ -51,7 +52,7 @@ class Hashes(dict):
 
     def __missing__(self, word: str) -> int:
         h = word_hash(word)
-        if len(self) < 1_000_000:
+        if len(self) < 300_000:
             self[word] = h
         return h
 
@@ -81,23 +82,37 @@ def _blob(values, kind) -> bytes:
     return np.ascontiguousarray(values, kind).tobytes()
 
 
-def store_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """Texts as words, split once: (chunk, ids, sizes, words: distinct hashes, n: their counts, at: index of every word)."""
-    look_up = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text).alias("text"))
-    kind = dict(look_up.dtypes)["id"]
+def _small(values: np.ndarray, most: int) -> bytes:
+    """Whole numbers below `most` in two or four bytes each."""
+    return _blob(values, np.uint16 if most <= 1 << 16 else np.uint32)
+
+
+def _wide(value, many: int) -> np.ndarray:
+    """So many numbers of `_small`."""
+    buffer = value.as_buffer()
+    return np.frombuffer(buffer, np.uint16 if buffer.size < 4 * many else np.uint32)
+
+
+def store_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", set_words: int | None = None) -> DataFrame:
+    """Texts as words, split once: (number of the set, base: texts of the set before, ids, sizes, words: distinct hashes, n: their
+    counts, at: index of every word)."""
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text).alias("text"))
+    kind, most = dict(rows.dtypes)["id"], SET_WORDS if set_words is None else set_words
 
     def run(batches):
-        look = Hashes()
+        look, number, base, held = Hashes(), None, 0, 0
         for batch in batches:
-            for first, texts in chunks(batch.column(2), CHUNK_CHARS):
+            for first, texts in chunks(batch.column(2)):
                 sizes, word = hashed(texts, look)
                 at, distinct = pd.factorize(word)
-                ids = batch.column(1).slice(first, len(texts))
-                one = pa.array([0, len(texts)], pa.int32())
-                blobs = _blob(sizes, np.int64), _blob(distinct, np.int64), _blob(np.bincount(at, minlength=len(distinct)), np.int64), _blob(at, np.uint32)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, 1), pa.ListArray.from_arrays(one, ids), *(pa.array([b], pa.binary()) for b in blobs)], ["chunk", "ids", "sizes", "words", "n", "at"])
+                if number is None or held >= most:
+                    number, base, held = batch.column(0)[first], 0, 0
+                ids = pa.ListArray.from_arrays(pa.array([0, len(texts)], pa.int32()), batch.column(1).slice(first, len(texts)))
+                blobs = _blob(sizes, np.int64), _blob(distinct, np.int64), _blob(np.bincount(at, minlength=len(distinct)), np.int64), _small(at, len(distinct))
+                yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([base], pa.int32()), ids, *(pa.array([b], pa.binary()) for b in blobs)], ["number", "base", "ids", "sizes", "words", "n", "at"])
+                base, held = base + len(texts), held + len(word)
 
-    return cut(look_up.mapInArrow(run, f"chunk long, ids array<{kind}>, sizes binary, words binary, n binary, at binary"), "chunks")
+    return cut(rows.mapInArrow(run, f"number long, base int, ids array<{kind}>, sizes binary, words binary, n binary, at binary"), "chunks")
 
 
 def _read(value, kind) -> np.ndarray:
@@ -117,7 +132,8 @@ def _slices(word: np.ndarray, parts: int) -> np.ndarray:
 
 
 def count_words(stored: DataFrame, parts: int, flush: int = 4_000_000) -> DataFrame:
-    """(part, words, n): the counts of all words over every text, one row per slice of the hash range.  Tasks add up their own first."""
+    """(part, parts, words, n): the counts of all words over every text, one row per slice of the hash range, of which there are
+    `parts`.  Tasks add up their own first."""
 
     def emit(batches):
         held = [[], []]
@@ -144,7 +160,7 @@ def count_words(stored: DataFrame, parts: int, flush: int = 4_000_000) -> DataFr
 
         def out():
             word, n = _merged(*held)
-            return pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([_blob(word, np.int64)], pa.binary()), pa.array([_blob(n, np.int64)], pa.binary())], ["part", "words", "n"])
+            return pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([parts], pa.int32()), pa.array([_blob(word, np.int64)], pa.binary()), pa.array([_blob(n, np.int64)], pa.binary())], ["part", "parts", "words", "n"])
 
         for batch in batches:
             for p, w, n in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
@@ -159,9 +175,8 @@ def count_words(stored: DataFrame, parts: int, flush: int = 4_000_000) -> DataFr
         if at is not None:
             yield out()
 
-    schema = "part int, words binary, n binary"
-    own = stored.select("words", "n").mapInArrow(emit, schema)
-    return cut(own.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(add, schema), "counts")
+    own = stored.select("words", "n").mapInArrow(emit, "part int, words binary, n binary")
+    return cut(own.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(add, "part int, parts int, words binary, n binary"), "counts")
 
 
 def vocabulary(counts: DataFrame, most: int | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -169,11 +184,13 @@ def vocabulary(counts: DataFrame, most: int | None = None) -> tuple[np.ndarray,
     most = SIZE - BUCKETS if most is None else most
 
     def best(batches):
+        word, n = np.zeros(0, np.int64), np.zeros(0, np.int64)
         for batch in batches:
-            for w, n in zip(batch.column(0), batch.column(1)):
-                word, n = _read(w, np.int64), _read(n, np.int64)
+            for w, m in zip(batch.column(0), batch.column(1)):
+                word, n = np.concatenate((word, _read(w, np.int64))), np.concatenate((n, _read(m, np.int64)))
                 top = np.lexsort((word, -n))[:most]
-                yield pa.RecordBatch.from_arrays([pa.array(word[top]), pa.array(n[top])], ["word", "n"])
+                word, n = word[top], n[top]
+        yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(n)], ["word", "n"])
 
     def whole(batches):
         total = np.zeros(BUCKETS)
@@ -308,8 +325,9 @@ def _picked(z: np.ndarray, at: np.ndarray) -> np.ndarray:
 def stored_texts(batch: pa.RecordBatch, known: np.ndarray) -> Iterator[tuple]:
     """(ids, sizes, tokens, distinct words, index of every word) of each chunk of a batch (ids, sizes, words, at)."""
     for ids, sizes, words, at in zip(*(batch.column(c) for c in range(4))):
-        word, at = _read(words, np.int64), _read(at, np.uint32)
-        yield ids.values, _read(sizes, np.int64), tokens_of(word, known)[at], word, at
+        word, sizes = _read(words, np.int64), _read(sizes, np.int64)
+        at = _wide(at, sizes.sum())
+        yield ids.values, sizes, tokens_of(word, known)[at], word, at
 
 
 def store_groups(stored: DataFrame, known: np.ndarray, group_words: int = GROUP_WORDS) -> DataFrame:
@@ -355,11 +373,11 @@ def store_groups(stored: DataFrame, known: np.ndarray, group_words: int = GROUP_
 
 def learn(net: Network, sizes: np.ndarray, token: np.ndarray, turn: int, rounds: int, step: int = 1 << 18) -> int:
     """Train on those positions of the texts whose turn it is; how many they were."""
-    text, seen = np.repeat(np.arange(len(sizes)), sizes), 0
-    around, place = neighbours(text, token), np.arange(len(token)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-    pick = np.flatnonzero(mix64((token + place * 4099).astype(np.uint64)) % np.uint64(rounds) == turn)
-    for a in range(0, len(pick), step):
-        own = pick[a : a + step]
+    text, seen = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes), 0
+    around, start = neighbours(text, token), np.cumsum(sizes) - sizes
+    for a in range(0, len(token), step):
+        own = np.arange(a, min(a + step, len(token)))
+        own = own[mix64((token[own] + (own - start[text[own]]) * 4099).astype(np.uint64)) % np.uint64(rounds) == turn]
         own = own[np.argsort(mix64(own.astype(np.uint64)))]
         net.train(around[own], token[own])
         seen += len(own)
@@ -423,65 +441,85 @@ def score_tokens(sizes: np.ndarray, token: np.ndarray, net: Network) -> np.ndarr
 
 
 def _rare_sums(stored: DataFrame, counts: DataFrame, known: np.ndarray, parts: int) -> DataFrame:
-    """(chunk, place, more): for texts with words outside the vocabulary, the sum of the logarithms of those words' counts.
+    """(number, place, more): for texts with words outside the vocabulary, the sum of the logarithms of those words' counts.
 
-    Rare words go to their slice of the counts as (distinct words, which of them, whose), sums come back as (whose, how much)."""
+    A set's rare words go to their slice of the counts as (distinct words, which of them, whose, how many of a text), sums
+    come back as (whose, how much)."""
 
     def emit(batches):
+        held: list[tuple] = []
+
+        def out():
+            number = held[0][0]
+            word, index = np.unique(np.concatenate([h[1] for h in held]), return_inverse=True)
+            index = np.split(index, np.cumsum([len(h[1]) for h in held])[:-1])
+            at = np.concatenate([i[h[2]] for i, h in zip(index, held)])
+            text = np.concatenate([np.repeat(np.arange(len(h[3]), dtype=np.uint32) + np.uint32(h[4]), h[3]) for h in held])
+            held.clear()
+            part = np.where(tokens_of(word, known) >= SIZE - BUCKETS, _slices(word, parts), parts)
+            order = np.argsort(part, kind="stable")
+            first = np.searchsorted(part[order], np.arange(parts + 2))
+            local = np.empty(len(word), np.int64)  # number of a word within its slice
+            local[order] = np.arange(len(word)) - first[part[order]]
+            own = part[at]
+            by = np.argsort(own.astype(np.uint16) if parts < 1 << 16 else own, kind="stable")
+            edge = np.searchsorted(own[by], np.arange(parts + 1))
+            rows = []
+            for p in np.flatnonzero(np.diff(edge)).tolist():
+                mine = by[edge[p] : edge[p + 1]]
+                whose, times = np.unique(text[mine], return_counts=True)  # texts stand in order
+                size = first[p + 1] - first[p]
+                rows.append((p, _blob(word[order[first[p] : first[p + 1]]], np.int64), _small(local[at[mine]], size), _blob(whose, np.uint32), _blob(times, np.uint32)))
+            columns = [pa.array([r[0] for r in rows], pa.int32()), pa.array([number] * len(rows), pa.int64()), *(pa.array([r[c] for r in rows], pa.binary()) for c in (1, 2, 3, 4))]
+            return pa.RecordBatch.from_arrays(columns, ["part", "number", "words", "which", "whose", "times"])
+
         for batch in batches:
-            for chunk, sizes, words, at in zip(*(batch.column(c) for c in range(4))):
-                word, at = _read(words, np.int64), _read(at, np.uint32)
-                rare = tokens_of(word, known) >= SIZE - BUCKETS
-                part = np.where(rare, _slices(word, parts), parts)
-                order = np.argsort(part, kind="stable")
-                first = np.searchsorted(part[order], np.arange(parts + 1))
-                number = np.empty(len(word), np.int64)  # of a word within its slice
-                number[order] = np.arange(len(word)) - first[np.minimum(part[order], parts)]
-                text = np.repeat(np.arange(len(sizes.as_buffer()) // 8), _read(sizes, np.int64))
-                own = part[at]
-                by = np.argsort(own.astype(np.uint16) if parts < 1 << 16 else own, kind="stable")
-                edge = np.searchsorted(own[by], np.arange(parts + 1))
-                rows = [(p, _blob(word[order[first[p] : first[p + 1]]], np.int64), _blob(number[at[by[edge[p] : edge[p + 1]]]], np.uint32), _blob(text[by[edge[p] : edge[p + 1]]], np.uint32)) for p in np.flatnonzero(np.diff(edge)).tolist()]
-                columns = [pa.array([r[0] for r in rows], pa.int32()), pa.array([chunk.as_py()] * len(rows), pa.int64()), *(pa.array([r[c] for r in rows], pa.binary()) for c in (1, 2, 3))]
-                yield pa.RecordBatch.from_arrays(columns, ["part", "chunk", "words", "which", "whose"])
+            for number, base, (_, sizes, _, word, at) in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), stored_texts(batch, known)):
+                if held and held[0][0] != number:
+                    yield out()
+                held.append((number, word, at, sizes, base))
+        if held:
+            yield out()
 
     def look_up(batches):
         word, log_n = np.zeros(0, np.int64), np.zeros(0)
         for batch in batches:
             out = [], [], []
-            for chunk, words, which, whose in zip(batch.column(1).to_pylist(), *(batch.column(c) for c in (2, 3, 4))):
-                if chunk is None:  # the counts of a slice come before the words that ask for them
+            for number, words, which, whose, times in zip(batch.column(1).to_pylist(), *(batch.column(c) for c in (2, 3, 4, 5))):
+                if number is None:  # the counts of a slice come before the words that ask for them
                     word, log_n = _read(words, np.int64), np.log(_read(which, np.int64))
                     continue
-                got = log_n[np.searchsorted(word, _read(words, np.int64))][_read(which, np.uint32)]
-                text, inverse = np.unique(_read(whose, np.uint32), return_inverse=True)
-                for o, v in zip(out, (chunk, _blob(text, np.uint32), _blob(np.bincount(inverse, got, len(text)), np.float64))):
+                times = _read(times, np.uint32).astype(np.int64)
+                got = log_n[np.searchsorted(word, _read(words, np.int64))][_wide(which, times.sum())]
+                sums = np.add.reduceat(got, np.cumsum(times) - times)
+                for o, v in zip(out, (number, whose.as_py(), _blob(sums, np.float64))):
                     o.append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, (pa.int64(), pa.binary(), pa.binary()))], ["chunk", "whose", "more"])
+            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, (pa.int64(), pa.binary(), pa.binary()))], ["number", "whose", "more"])
 
     def add(batches):
-        at, held = None, []
+        now, held = None, []
 
         def out():
             text, inverse = np.unique(np.concatenate([w for w, _ in held]), return_inverse=True)
             total = np.bincount(inverse, np.concatenate([m for _, m in held]), len(text)).astype(np.float64)
-            return pa.RecordBatch.from_arrays([pa.array(np.full(len(text), at)), pa.array(text.astype(np.int32)), pa.array(total)], ["chunk", "place", "more"])
+            return pa.RecordBatch.from_arrays([pa.array(np.full(len(text), now)), pa.array(text.astype(np.int32)), pa.array(total)], ["number", "place", "more"])
 
         for batch in batches:
-            for chunk, whose, more in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
-                if chunk != at:
+            for number, whose, more in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
+                if number != now:
                     if held:
                         yield out()
-                    at, held = chunk, []
+                    now, held = number, []
                 held.append((_read(whose, np.uint32), _read(more, np.float64)))
         if held:
             yield out()
 
-    asked = stored.select("chunk", "sizes", "words", "at").mapInArrow(emit, "part int, chunk long, words binary, which binary, whose binary")
-    tables = counts.select("part", F.lit(None).cast("long").alias("chunk"), "words", F.col("n").alias("which"), F.lit(None).cast("binary").alias("whose"))
-    met = tables.union(asked).repartition(parts, "part").sortWithinPartitions("part", F.asc_nulls_first("chunk"))
-    sums = met.mapInArrow(look_up, "chunk long, whose binary, more binary").repartition(parts, "chunk").sortWithinPartitions("chunk")
-    return sums.mapInArrow(add, "chunk long, place int, more double")
+    asked = stored.select("ids", "sizes", "words", "at", "number", "base").mapInArrow(emit, "part int, number long, words binary, which binary, whose binary, times binary")
+    none = F.lit(None).cast("binary")
+    tables = counts.select("part", F.lit(None).cast("long").alias("number"), "words", F.col("n").alias("which"), none.alias("whose"), none.alias("times"))
+    met = tables.union(asked).repartition(parts, "part").sortWithinPartitions("part", F.asc_nulls_first("number"))
+    sums = met.mapInArrow(look_up, "number long, whose binary, more binary").repartition(parts, "number").sortWithinPartitions("number")
+    return sums.mapInArrow(add, "number long, place int, more double")
 
 
 def score(stored: DataFrame, known: np.ndarray, net: Network, id_col: str = "doc_id", counts: DataFrame | None = None, whole: np.ndarray | None = None) -> DataFrame:
@@ -497,16 +535,16 @@ def score(stored: DataFrame, known: np.ndarray, net: Network, id_col: str = "doc
     def run(batches):
         own = Network(width, flat)
         for batch in batches:
-            for chunk, (ids, sizes, token, _, _) in zip(batch.column(4).to_pylist(), stored_texts(batch, known)):
+            for number, base, (ids, sizes, token, _, _) in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), stored_texts(batch, known)):
                 total = score_tokens(sizes, token, own)
                 total = total - np.bincount(np.repeat(np.arange(len(sizes)), sizes), log_whole[token], len(sizes))
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sizes), chunk)), pa.array(np.arange(len(sizes), dtype=np.int32)), ids, pa.array(sizes), pa.array(total)], ["chunk", "place", "id", "n_tokens", "log_prob"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sizes), number)), pa.array(np.arange(base, base + len(sizes), dtype=np.int32)), ids, pa.array(sizes), pa.array(total)], ["number", "place", "id", "n_tokens", "log_prob"])
 
     kind = dict(stored.dtypes)["ids"].removeprefix("array<").removesuffix(">")
-    out = stored.select("ids", "sizes", "words", "at", "chunk").mapInArrow(run, f"chunk long, place int, id {kind}, n_tokens long, log_prob double")
-    if counts is not None:
-        more = _rare_sums(stored, counts, known, int(stored.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-        out = out.join(more.hint("merge"), ["chunk", "place"], "left").withColumn("log_prob", F.col("log_prob") + F.coalesce("more", F.lit(0.0)))
+    out = stored.select("ids", "sizes", "words", "at", "number", "base").mapInArrow(run, f"number long, place int, id {kind}, n_tokens long, log_prob double")
+    any_ = counts.select("parts").first() if counts is not None else None
+    if any_ is not None:
+        out = out.join(_rare_sums(stored, counts, known, any_[0]).hint("merge"), ["number", "place"], "left").withColumn("log_prob", F.col("log_prob") + F.coalesce("more", F.lit(0.0)))
     out = out.select(F.col("id").alias(id_col), "n_tokens", "log_prob")
     mean = F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens"))
     return out.withColumn("mean_log_prob", mean).withColumn("perplexity", F.exp(-mean))

@@ -266,7 +266,7 @@ def test_masked_scores_do_not_depend_on_files_or_tasks(spark):
     docs = common.load(spark, SMALL, "documents")
     out = []
     for shape in (docs.repartition(1), docs.repartition(7, F.col("text")).sortWithinPartitions(F.desc("doc_id"))):
-        stored = masked.store_chunks(shape)
+        stored = masked.store_chunks(shape, set_words=3000)
         counts = masked.count_words(stored, len(out) + 2)
         known, whole = masked.vocabulary(counts)
         groups = masked.store_groups(stored, known, group_words=5000)

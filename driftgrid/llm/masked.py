@@ -13,7 +13,7 @@ softmaxes.  A document's score is the sum of the conditional log-probabilities o
 2. Word counts of the chunks are added up by slice of the hash range.
 3. Training visits every position of every text once, in one of two rounds.  Texts are dealt by their hash to groups of about
    `GROUP_WORDS` words; every group runs stochastic gradient steps from the common weights, and weights are averaged by the words
-   behind them, in bounded sets.  Groups and their order depend on the texts alone, not on files or tasks, and what is
+   behind them.  Groups and their order depend on the texts alone, not on files or tasks, and what is
    learned from grows with the corpus while what the driver holds does not.
 4. Chunks are scored by the network; their rare words travel by slice to the counts, and sums come back by document.
 
@@ -384,50 +384,55 @@ def learn(net: Network, sizes: np.ndarray, token: np.ndarray, turn: int, rounds:
     return seen
 
 
+LIMB = 26
+
+
 def train(groups: DataFrame, rounds: int = 2, width: int = 16, fan: int = 64) -> Network:
-    """Average, `rounds` times, the networks that groups of texts train; each position is learned from in one of the rounds."""
-    net = Network(width)
+    """Average, `rounds` times, the networks that groups of texts train; each position is learned from in one of the rounds.
+
+    Weights are added up as whole numbers (of 2**-20, times the words behind them) in two limbs, so sums don't depend on which task
+    held which groups; every task adds up its own first."""
+    net, schema = Network(width), "words long, high binary, low binary"
+
+    def one(words, high, low):
+        return pa.RecordBatch.from_arrays([pa.array([words], pa.int64()), pa.array([high.tobytes()], pa.binary()), pa.array([low.tobytes()], pa.binary())], ["words", "high", "low"])
 
     def step(weights: np.ndarray, turn: int):
         def run(batches):
+            words, high, low = 0, np.zeros(len(weights), np.int64), np.zeros(len(weights), np.int64)
             for batch in batches:
-                for part, sizes, token in zip(*(batch.column(c) for c in range(3))):
+                for sizes, token in zip(batch.column(0), batch.column(1)):
                     own = Network(width, weights)
-                    words = learn(own, _read(sizes, np.int64), _read(token, np.uint16).astype(np.int64), turn, rounds)
-                    if words:
-                        yield pa.RecordBatch.from_arrays([pa.array([part.as_py()], pa.int64()), pa.array([words], pa.int64()), pa.array([(own.flat.astype(np.float64) * words).tobytes()], pa.binary())], ["part", "words", "weights"])
+                    n = learn(own, _read(sizes, np.int64), _read(token, np.uint16).astype(np.int64), turn, rounds)
+                    whole = np.rint(own.flat.astype(np.float64) * (1 << 20)).astype(np.int64) * n
+                    words, high, low = words + n, high + (whole >> LIMB), low + (whole & ((1 << LIMB) - 1))
+            if words:
+                yield one(words, high, low)
 
         return run
 
     def add(batches):
-        at, words, total = None, 0, 0.0
-
-        def out():
-            return pa.RecordBatch.from_arrays([pa.array([at], pa.int64()), pa.array([words], pa.int64()), pa.array([total.tobytes()], pa.binary())], ["part", "words", "weights"])
-
+        words, high, low = 0, 0, 0
         for batch in batches:
-            for p, n, w in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
-                if p // fan != at:
-                    if at is not None:
-                        yield out()
-                    at, words, total = p // fan, 0, 0.0
-                words, total = words + n, total + _read(w, np.float64)
-        if at is not None:
-            yield out()
+            for n, h, l in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
+                words, high, low = words + n, high + _read(h, np.int64), low + _read(l, np.int64)
+        if words:
+            yield one(words, high, low)
 
-    schema, tasks = "part long, words long, weights binary", int(groups.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     for turn in range(rounds):
-        parts = cut(groups.mapInArrow(step(net.flat, turn), schema), "weights")
-        while parts.count() > fan:
-            by = F.col("part") / fan
-            summed = cut(parts.repartition(tasks, F.floor(by)).sortWithinPartitions("part").mapInArrow(add, schema), "weights")
+        parts = cut(groups.select("sizes", "tokens").mapInArrow(step(net.flat, turn), schema), "weights")
+        many = parts.count()
+        while many > fan:
+            many = -(-many // fan)
+            summed = cut(parts.repartition(many).mapInArrow(add, schema), "weights")
             drop_cut(parts)
             parts = summed
-        got = sorted(parts.collect(), key=lambda r: r.part)  # at most `fan` rows of a fixed size
+        got = parts.collect()  # at most `fan` rows of a fixed size
         drop_cut(parts)
         words = sum(r.words for r in got)
         if words:
-            net = Network(width, sum(np.frombuffer(r.weights, np.float64) for r in got) / words)
+            high, low = (sum(np.frombuffer(r[c], np.int64) for r in got) for c in ("high", "low"))
+            net = Network(width, (high * float(1 << LIMB) + low) / words / (1 << 20))
     return net
 
 

@@ -38,12 +38,16 @@ def fold_of(doc_id: str = "doc_id"):
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a folder of this machine only where none is set (tests)."""
+    """The folder that driver and executors share: `spark.checkpoint.dir`, else the context's checkpoint folder.  Only a local master,
+    as in tests, may do with a folder of this machine."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
-        where = getattr(spark, "_driftgrid_scratch", None)
-        if not where:
-            where = spark._driftgrid_scratch = tempfile.mkdtemp(prefix="driftgrid-")
+        set_ = spark.sparkContext._jsc.sc().getCheckpointDir()
+        where = set_.get() if set_.isDefined() else getattr(spark, "_driftgrid_scratch", None)
+    if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = spark._driftgrid_scratch = tempfile.mkdtemp(prefix="driftgrid-")
     return where.rstrip("/")
 
 

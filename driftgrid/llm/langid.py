@@ -3,8 +3,9 @@
 Each letter has a random vector of +1 and -1.  A trigram is its three letters' vectors, rotated by their
 place and multiplied; a text is the sum of its trigrams; a language is the sum of its training texts.
 A text goes to the language whose sum has the largest cosine with its own.  Anything but a letter counts
-as a gap, and trigrams are centred on letters.  Training sums are exact trigram counts of every training
-text, added up by Spark; what reaches the driver is bounded by the alphabet (128 symbols) and the languages.
+as a gap, and trigrams are centred on letters; letters beyond a to z share 101 symbols by hash.  Tasks turn the trigram
+counts of their training texts into sums of vectors, which are whole numbers and added up by Spark; the driver gets `dim`
+numbers a language.
 
 Edge cases: null texts and texts without a letter are `und` with score 0, and so is everything where no
 language was learned; equal cosines go to the first language in sorted order; repeated rows are each
@@ -70,40 +71,44 @@ def bound(gram: np.ndarray, dim: int) -> np.ndarray:
     return v[0][gram >> (2 * BITS)] * v[1][(gram >> BITS) & MASK] * v[2][gram & MASK]
 
 
-def _count(batches):
-    """Trigram counts by language, merged as they grow."""
-    names: dict[str, int] = {}
-    keys, times = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+def _bundles(dim: int):
+    def run(batches):
+        """The sum of the trigram vectors of each language's texts; trigrams are counted first, and their counts merged as they grow."""
+        names: dict[str, int] = {}
+        keys, times = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
 
-    def merge():
-        key, inv = np.unique(np.concatenate(keys), return_inverse=True)
-        keys[:], times[:] = [key], [np.bincount(inv, np.concatenate(times), len(key)).astype(np.int64)]
+        def merge():
+            key, inv = np.unique(np.concatenate(keys), return_inverse=True)
+            keys[:], times[:] = [key], [np.bincount(inv, np.concatenate(times), len(key)).astype(np.int64)]
 
-    for batch in batches:
-        langs = [names.setdefault(x, len(names)) for x in batch.column(1).to_pylist()]
-        for first, texts in chunks(batch.column(0)):
-            text, gram, n = trigrams(texts)
-            lang = np.array(langs[first : first + len(texts)], np.int64)[text]
-            keys.append((lang << (3 * BITS)) | gram)
-            times.append(n)
-            if sum(map(len, keys)) > 2_000_000:
-                merge()
-    merge()
-    label = np.array(list(names) or [""], object)[keys[0] >> (3 * BITS)]
-    yield pa.RecordBatch.from_arrays([pa.array(label, pa.string()), pa.array((keys[0] & ((1 << 3 * BITS) - 1)).astype(np.int32)), pa.array(times[0])], ["lang", "gram", "n"])
+        for batch in batches:
+            langs = [names.setdefault(x, len(names)) for x in batch.column(1).to_pylist()]
+            for first, texts in chunks(batch.column(0)):
+                text, gram, n = trigrams(texts)
+                lang = np.array(langs[first : first + len(texts)], np.int64)[text]
+                keys.append((lang << (3 * BITS)) | gram)
+                times.append(n)
+                if sum(map(len, keys)) > 2_000_000:
+                    merge()
+        merge()
+        lang, gram, n = keys[0] >> (3 * BITS), keys[0] & ((1 << 3 * BITS) - 1), times[0].astype(np.float64)
+        for i, name in enumerate(names):
+            own = np.flatnonzero(lang == i)
+            v = sum((n[own[a : a + 8192]] @ bound(gram[own[a : a + 8192]], dim).astype(np.float64) for a in range(0, len(own), 8192)), np.zeros(dim))
+            yield pa.RecordBatch.from_arrays([pa.array([name] * dim, pa.string()), pa.array(np.arange(dim, dtype=np.int32)), pa.array(v.astype(np.int64))], ["lang", "place", "n"])
+
+    return run
 
 
 def learn(docs: DataFrame, dim: int = 512, text: str = "text", lang: str = "lang") -> tuple[list[str], np.ndarray]:
     """(languages in sorted order, their unit vectors), from every row with a text and a language."""
     rows = docs.select(F.col(text).alias("text"), F.col(lang).cast("string").alias("lang")).filter("text is not null and lang is not null")
-    counts = rows.mapInArrow(_count, "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).toPandas()
-    names, rows = sorted(counts.lang.unique()), []
-    for name in names:
-        own = counts[counts.lang == name].sort_values("gram")
-        gram, n = own.gram.to_numpy(np.int64), own.n.to_numpy(np.float64)
-        v = sum((n[a : a + 8192] @ bound(gram[a : a + 8192], dim).astype(np.float64) for a in range(0, len(gram), 8192)), np.zeros(dim))
-        rows.append(v / max(np.linalg.norm(v), 1e-300))
-    return names, np.array(rows).reshape(len(names), dim)
+    sums = rows.mapInArrow(_bundles(dim), "lang string, place int, n long").groupBy("lang", "place").agg(F.sum("n").alias("n")).collect()  # dim numbers a language
+    names = sorted({r.lang for r in sums})
+    out = np.zeros((len(names), dim))
+    for r in sums:
+        out[names.index(r.lang), r.place] = r.n
+    return names, out / np.maximum(np.linalg.norm(out, axis=1, keepdims=True), 1e-300)
 
 
 def similarities(texts: list[str], profiles: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

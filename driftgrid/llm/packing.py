@@ -7,7 +7,9 @@ fit its budget when each is padded to the bucket's boundary (one at least, so a
 budget is a batch of its own and is never cut).
 
 Edge cases: null and empty texts have length 1 (the end mark alone); repeated rows get slots of their own;
-a null id is placed like any other; an empty table gives an empty result; other columns are ignored."""
+ids may be of any type that can be sorted; a null id is placed like any other; an empty table gives an empty result; other
+columns are ignored.  The histogram has at most 4,096 points an octave, and a bucket at most `max_shards` shards, which then
+grow beyond `shard_rows` rows (above 268 million documents with the defaults) but lose none."""
 
 from __future__ import annotations
 
@@ -72,7 +74,8 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text: str = "text", buckets: i
 
     Rows of a bucket are numbered by shards (id modulo a count that grows with the table), so a bucket with
     most of the rows is sorted by many tasks; the shards' sizes give each its first number."""
-    sized = cut(docs.select(F.col(id_col).alias("doc_id"), token_length(text).alias("n_tokens")), "lengths")
+    turn = F.when(F.col(id_col).isNull(), F.crc32(F.coalesce(F.col(text), F.lit("")).cast("binary"))).alias("turn")
+    sized = cut(docs.select(F.col(id_col).alias("doc_id"), token_length(text).alias("n_tokens"), turn), "lengths")
     sized = sized.withColumn("point", boundary_of("n_tokens"))
     hist = sized.groupBy("point").agg(F.count("*").alias("n"), F.max("n_tokens").alias("longest")).collect()  # bounded: 4,096 points an octave
     bounds = plan_buckets(np.array([h.point for h in hist], np.int64), np.array([h.n for h in hist], np.int64), buckets)
@@ -82,7 +85,10 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text: str = "text", buckets: i
     shards = max(1, min(max_shards, -(-sum(h.n for h in hist) // shard_rows)))
     bucket = F.coalesce(*[F.when(F.col("n_tokens") <= b, F.lit(i)) for i, b in enumerate(bounds)]) if bounds else F.lit(0)
     length = F.element_at(F.array(*[F.lit(b).cast("long") for b in bounds or [1]]), F.col("bucket") + 1)
-    rows = sized.select("doc_id", "n_tokens", bucket.alias("bucket"), F.coalesce(F.expr(f"pmod(doc_id, {shards}L)"), F.lit(0)).alias("shard"))
+    whole = dict(sized.dtypes)["doc_id"] in ("tinyint", "smallint", "int", "bigint")
+    seat = F.expr(f"pmod(doc_id, {shards}L)") if whole else F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(shards))
+    spare = F.pmod(F.xxhash64("n_tokens", "turn"), F.lit(shards))  # many null ids must not share a shard
+    rows = sized.select("doc_id", "n_tokens", bucket.alias("bucket"), F.coalesce(seat, spare).alias("shard"))
     sizes = rows.groupBy("bucket", "shard").agg(F.count("*").alias("rows"))
     ahead = Window.partitionBy("bucket").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     firsts = sizes.select("bucket", "shard", F.coalesce(F.sum("rows").over(ahead), F.lit(0)).alias("first"))
@@ -104,9 +110,9 @@ WITH RECURSIVE sized AS (
 ), stepped AS (
   SELECT *, CAST(1 AS BIGINT) << greatest(0, length(bin(n_tokens)) - {FINE_BITS}) AS st FROM sized
 ), hist AS (
-  SELECT CAST(ceil(n_tokens / st) AS BIGINT) * st AS p, count(*) AS c FROM stepped GROUP BY 1
+  SELECT CAST(ceil(n_tokens / st) AS BIGINT) * st AS p, count(*) AS c, max(n_tokens) AS longest FROM stepped GROUP BY 1
 ), pts AS (
-  SELECT row_number() OVER (ORDER BY p) AS j, p, CAST(sum(c) OVER (ORDER BY p) AS BIGINT) AS n FROM hist
+  SELECT row_number() OVER (ORDER BY p) AS j, p, longest, CAST(sum(c) OVER (ORDER BY p) AS BIGINT) AS n FROM hist
 ), m AS (SELECT count(*) AS m FROM pts
 ), dp AS (
   SELECT CAST(1 AS BIGINT) AS k, j, p * n AS cost, CAST(0 AS BIGINT) AS prev FROM pts
@@ -120,13 +126,13 @@ WITH RECURSIVE sized AS (
   UNION ALL
   SELECT d.k, d.j, d.prev FROM walk w JOIN dp d ON d.k = w.k - 1 AND d.j = w.prev
 ), bounds AS (
-  SELECT CAST(row_number() OVER (ORDER BY j) - 1 AS INTEGER) AS bucket, p AS bucket_len,
+  SELECT CAST(row_number() OVER (ORDER BY j) - 1 AS INTEGER) AS bucket, p, longest AS bucket_len,
          coalesce(lag(p) OVER (ORDER BY j), 0) AS below FROM (SELECT DISTINCT j FROM walk) JOIN pts USING (j)
 ), shards AS (SELECT greatest(1, least({max_shards}, (count(*) + {shard_rows} - 1) // {shard_rows})) AS s FROM documents
 ), numbered AS (
   SELECT doc_id, n_tokens, bucket, bucket_len, greatest(1, {budget} // bucket_len) AS room,
     row_number() OVER (PARTITION BY bucket ORDER BY coalesce(((doc_id % s) + s) % s, 0), n_tokens, doc_id) - 1 AS number
-  FROM sized JOIN bounds ON n_tokens <= bucket_len AND n_tokens > below, shards
+  FROM sized JOIN bounds ON n_tokens <= p AND n_tokens > below, shards
 )
 SELECT doc_id, n_tokens, bucket, bucket_len, CAST(number // room AS BIGINT) AS batch, CAST(number % room AS BIGINT) AS slot,
        bucket_len - n_tokens AS padding FROM numbered"""

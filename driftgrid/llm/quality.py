@@ -7,7 +7,8 @@ after each fit the lines of bad documents that the model takes for good are rela
 A document's mean P(good), weighted by line length, is calibrated by logistic regression on the training documents,
 shifted so that the most accurate threshold becomes 0.7.
 
-The fit uses a bounded sample of labelled documents (`most`); scoring takes every line of every text.
+The fit uses a bounded sample of labelled documents: at most `most` of them, in the order of a hash of their ids, and of
+those, in the same order, whole documents while they have at most `most_lines` lines together.  Scoring takes every line of every text.
 
 Edge cases: null, empty and blank texts score 0; labels other than 0 and 1 are ignored; with no labels, or labels of
 one kind only, the score is the mean P(good) of an unfitted chain (0.5); repeated rows are each answered."""
@@ -21,8 +22,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from driftgrid.llm.common import chunks, fold_of, mix64, sampled, utf32
+from driftgrid.llm.common import chunks, cut, drop_cut, fold_of, mix64, sampled, utf32
 
 OWN = 16
 WIDE = 3 * OWN
@@ -197,8 +199,9 @@ def calibrate(mean: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return float(a), float(np.log(CUT / (1 - CUT)) - a * at)
 
 
-def fit(docs: DataFrame, labels: DataFrame, most: int = 6000, window: int = 64, rounds: int = 3, steps: int = 60) -> Chain:
-    """Fit on at most `most` labelled documents; long ones are cut into runs of `window` lines, all of which are used."""
+def fit(docs: DataFrame, labels: DataFrame, most: int = 6000, most_lines: int = 2_000_000, window: int = 64, rounds: int = 3, steps: int = 60) -> Chain:
+    """Fit on at most `most` labelled documents and `most_lines` lines (68 bytes each in the driver); long documents are cut into runs of
+    `window` lines, all of which are used."""
     chosen = sampled(labels, "quality", most)
 
     def run(batches):
@@ -208,11 +211,15 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = 6000, window: int = 64,
                 at = np.searchsorted(text, np.arange(len(texts) + 1))
                 rows = [(size[a:b].astype(np.int32).tobytes(), own[a:b].astype(np.float32).tobytes()) for a, b in zip(at[:-1], at[1:])]
                 part = batch.slice(first, len(texts))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *(pa.array([r[j] for r in rows], pa.binary()) for j in (0, 1))], ["doc_id", "quality", "size", "own"])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(at)), *(pa.array([r[j] for r in rows], pa.binary()) for j in (0, 1))], ["doc_id", "quality", "lines", "size", "own"])
 
     wanted = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "quality", "text")
-    got = sorted(wanted.mapInArrow(run, "doc_id long, quality int, size binary, own binary").collect(), key=lambda r: (r.doc_id, r.quality, r.size, r.own))
-    got = [r for r in got if r.size]
+    found = wanted.mapInArrow(run, "doc_id long, quality int, lines long, size binary, own binary").filter("lines > 0")
+    found = cut(found.withColumn("row", F.monotonically_increasing_id()), "lines")
+    order = Window.orderBy(F.xxhash64("doc_id"), "doc_id", "quality", "lines", "digest")  # one small row a document of the sample
+    within = found.select("row", "doc_id", "quality", "lines", F.xxhash64("size", "own").alias("digest")).withColumn("upto", F.sum("lines").over(order)).filter(F.col("upto") <= most_lines)
+    got = sorted(found.join(F.broadcast(within.select("row")), "row", "left_semi").collect(), key=lambda r: (r.doc_id, r.quality, r.size, r.own))
+    drop_cut(found)
     weights, pairs = np.zeros(WIDE), np.zeros((2, 2))
     if len({r.quality for r in got}) < 2:
         return Chain(weights, pairs)

@@ -5,10 +5,14 @@ the histograms are summed, and the bin that holds the k-th score becomes the ran
 that range is one value wide.  A last pass keeps what lies above each k-th score, and of its ties the smallest
 ids.  A task reports no bin below its own k-th score, and no more ties than are still wanted: neither
 can hold the global k-th.  Queries are taken in blocks of bounded size; a block is all that is broadcast.
+The quantised candidates are stored once; each block makes about log(range) / log(bins) passes over them, so work grows with
+candidates times queries.
 
 Edge cases: a vector that is null, empty, or has null or non-finite components takes no part on either
 side; vectors of another length than the query's are no candidates; rows with the query's own id are none;
-equal scores go to the smaller id (a repeated id counts each time); a query with fewer than k candidates returns them all.  Scores are exact while they stay below 2**53."""
+equal scores go to the smaller id (a repeated id counts each time); a query with fewer than k candidates returns them all.  Scores are
+exact whole numbers up to FAR = 2**62 - 1 in size, and larger ones count as FAR: products that a double does not hold are added up
+as whole numbers, without limit, which is slow and meant for few vectors."""
 
 from __future__ import annotations
 
@@ -23,6 +27,8 @@ from pyspark.sql.window import Window
 from driftgrid.llm.common import cut
 
 LOW = np.iinfo(np.int64).min
+FAR = (1 << 62) - 1
+HUGE = 1e300  # a component's size, scaled, is cut here; its products are far beyond FAR
 
 
 def sound(vector: str):
@@ -32,9 +38,19 @@ def sound(vector: str):
 
 
 def quantised(df: DataFrame, id_col: str, vector: str, scale: int) -> DataFrame:
-    """(id, q): whole-number components floor(scale * x), of sound vectors only."""
+    """(id, q, top): whole-number components floor(scale * x) as doubles, of sound vectors only, and the largest in size."""
     v = df.select(F.col(id_col).cast("long").alias("id"), F.transform(F.col(vector), lambda x: x.cast("double")).alias("v"))
-    return v.filter(sound("v") & F.col("id").isNotNull()).select("id", F.transform("v", lambda x: F.floor(x * scale).cast("long")).alias("q"))
+
+    def run(batches):
+        for batch in batches:
+            lists = batch.column(1)
+            with np.errstate(over="ignore"):
+                flat = np.clip(np.floor(lists.flatten().to_numpy(zero_copy_only=False) * float(scale)), -HUGE, HUGE)
+            off = lists.offsets.to_numpy() - lists.offsets[0].as_py()
+            top = np.maximum.reduceat(np.abs(flat), off[:-1]) if len(off) > 1 else np.zeros(0)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(off, pa.int32()), pa.array(flat)), pa.array(top)], ["id", "q", "top"])
+
+    return v.filter(sound("v") & F.col("id").isNotNull()).mapInArrow(run, "id long, q array<double>, top double")
 
 
 def _by_length(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -47,15 +63,32 @@ def _by_length(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]
         yield ids[rows], flat[off[rows][:, None] + np.arange(n)].astype(np.float64)
 
 
+def inner_products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Whole-number inner products of all rows of q with all rows of x, none above FAR in size."""
+    bound = np.abs(q).sum(axis=1)[:, None] * np.abs(x).max(axis=1)[None, :]
+    if bound.max(initial=0) < 2.0**53:
+        return (q @ x.T).astype(np.int64)
+    out = np.zeros((len(q), len(x)), np.int64)
+    fits = bound < 2.0**53
+    if fits.any():
+        with np.errstate(over="ignore", invalid="ignore"):
+            out[fits] = (q @ x.T)[fits].astype(np.int64)
+    whole: dict[tuple[int, int], list[int]] = {}
+    for i, j in zip(*np.nonzero(~fits)):
+        a, b = (whole.get((s, k)) or whole.setdefault((s, k), [int(v) for v in m[k]]) for s, k, m in ((0, i, q), (1, j, x)))
+        out[i, j] = max(-FAR, min(FAR, sum(v * w for v, w in zip(a, b))))
+    return out
+
+
 def _scores(batches: Iterator[pa.RecordBatch], qid: np.ndarray, groups: list, step: int = 4096):
-    """(query rows, candidate ids, scores) with scores exact: products stay far below 2**53."""
+    """(query rows, candidate ids, scores)."""
     for batch in batches:
         for ids, x in _by_length(batch):
             for rows, q in groups:
                 if q.shape[1] == x.shape[1]:
                     for a in range(0, len(ids), step):
                         own = ids[a : a + step]
-                        yield rows, own, (q @ x[a : a + step].T).astype(np.int64), qid[rows][:, None] != own[None, :]
+                        yield rows, own, inner_products(q, x[a : a + step]), qid[rows][:, None] != own[None, :]
 
 
 def _histogram(qid, groups, lo, width, bins, k):
@@ -100,20 +133,21 @@ def _winners(qid, groups, kth, k):
 def exact_topk(candidates: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec_id", vector: str = "embedding", scale: int = 1024, block: int = 1024, bins: int = 1024) -> DataFrame:
     """query_id, rank (from 1), vec_id, score of the k largest integer inner products of every query."""
     spark = candidates.sparkSession
-    pool = quantised(candidates, id_col, vector, scale)
-    asked = quantised(queries, id_col, vector, scale)
-    top, n = pool.agg(F.max(F.array_max(F.transform("q", F.abs)))).first()[0], asked.count()
+    pool = cut(quantised(candidates, id_col, vector, scale), "pool")  # every pass reads it
+    asked = cut(quantised(queries, id_col, vector, scale), "asked")
+    top, n = pool.agg(F.max("top")).first()[0], asked.count()
+    pool = pool.select("id", "q")
     blocks = -(-n // block)
     schema = "query_id long, vec_id long, score long"
     found = spark.createDataFrame([], schema)
     for b in range(blocks if top is not None else 0):
-        own = asked.filter(F.expr(f"pmod(xxhash64(id), {blocks}L) = {b}L")).collect()  # one block of bounded size
+        own = asked.filter(F.expr(f"pmod(xxhash64(id), {blocks}L) = {b}L")).select("id", "q").collect()  # one block of bounded size
         qid = np.array([r.id for r in own], np.int64)
         groups = []
         for size in sorted({len(r.q) for r in own}):
             rows = np.array([i for i, r in enumerate(own) if len(r.q) == size], np.int64)
             groups.append((rows, np.array([own[i].q for i in rows], np.float64)))
-        reach = np.array([top * sum(map(abs, r.q)) for r in own], np.int64)
+        reach = np.array([min(FAR, int(top) * sum(abs(int(v)) for v in r.q)) for r in own], np.int64)
         lo, high, done = -reach, reach + 1, np.zeros(len(own), bool)
         while len(own) and not done.all():
             width = np.maximum(1, -(-(high - lo) // bins))

@@ -7,7 +7,9 @@ The expected severity is the sum of P(grade >= g) over the grades.
 Labels that say only toxic or not are graded first: a model with one threshold finds the words that mark toxic
 documents, and toxic training documents are split into grades of equal size by how often those words occur.
 
-The fit uses a bounded sample of labelled documents (`most`); scoring takes whole texts.
+The fit uses a bounded sample of labelled documents: at most `most`, and of those that share their smallest five-word shingle
+(copies and near copies mostly do; so do texts with a common short passage, and texts without a word) the one with the smallest
+id.  Scoring takes whole texts.
 
 Edge cases: null and empty texts have no words and get the severity of the empty text; without labels, or with labels
 of one kind, nothing is toxic (severity 0); repeated rows are each answered; other columns are ignored."""

@@ -7,7 +7,8 @@ to timelines finds one row at most and needs no aggregate.  DataFrame functions
 
 Edge cases: a null or unparsable url has a null host and no verdict; a null fetch time matches nothing; of entries of one
 pattern on one day the last action in alphabetical order holds; entries with a null pattern, day or action are ignored;
-repeated captures are each answered; an empty list gives every capture the verdict `none`."""
+repeated captures are each answered; an empty list gives every capture the verdict `none`; columns of the captures that are
+named like an answer (host, verdict, pattern, listed_since) give way to it, whatever their names' case."""
 
 from __future__ import annotations
 
@@ -19,6 +20,7 @@ from driftgrid.llm.common import cut
 
 HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)"
 END = "9999-12-31"
+ANSWERS = ("host", "verdict", "pattern", "listed_since")
 
 
 def host_of(url: str):
@@ -49,8 +51,9 @@ def timelines(hosts: DataFrame, spans: DataFrame) -> DataFrame:
 
 
 def judge(captures: DataFrame, entries: DataFrame, url: str = "url", fetched: str = "fetched") -> DataFrame:
-    """The captures' columns with host, verdict (the action in force, or `none`), pattern and listed_since."""
-    asked = captures.withColumn("host", host_of(url))
+    """The captures' other columns with host, verdict (the action in force, or `none`), pattern and listed_since."""
+    given = [c for c in captures.columns if c.lower() not in ANSWERS]
+    asked = captures.select(*[F.col(f"`{c}`") for c in given], host_of(url).alias("host"))
     # a table of its own, so that Spark can split a crowded host's captures in the join
     lines = cut(timelines(asked.select("host").dropna().distinct(), intervals(entries)), "timelines")
     lines = lines.select(F.col("host").alias("_h"), F.col("from_day").alias("_f"), F.col("to_day").alias("_t"), F.col("action").alias("_a"), "pattern", "listed_since")
@@ -72,10 +75,12 @@ def dated_list(pages: DataFrame) -> DataFrame:
     parent = F.expr("substring(host, instr(host, '.') + 1)")
     h = h.withColumn("pattern", F.when(F.expr("d % 4 = 0"), parent).otherwise(F.col("host")))
     at = lambda days: F.expr(f"date_add(DATE'2024-01-01', CAST({days} AS INT))")
-    first = h.filter("d % 5 <> 0").select("pattern", at("d % 200").alias("day"), F.when(F.expr("d % 7 = 0"), "allow").otherwise("block").alias("action"))
-    gone = h.filter("d % 3 <> 1").select("pattern", at("d % 200 + 20 + d % 90").alias("day"), F.lit("remove").alias("action"))
-    again = h.filter("d % 3 = 2").select("pattern", at("d % 50 + 310").alias("day"), F.lit("block").alias("action"))
-    return first.union(gone).union(again)
+    entry = lambda when, days, action: F.when(F.expr(when), F.struct(at(days).alias("day"), action.alias("action")))
+    entries = F.array(  # one scan of the pages
+        entry("d % 5 <> 0", "d % 200", F.when(F.expr("d % 7 = 0"), "allow").otherwise("block")),
+        entry("d % 3 <> 1", "d % 200 + 20 + d % 90", F.lit("remove")),
+        entry("d % 3 = 2", "d % 50 + 310", F.lit("block")))
+    return h.select("pattern", F.explode(entries).alias("e")).filter("e is not null").select("pattern", "e.day", "e.action")
 
 
 def judge_sql() -> str:

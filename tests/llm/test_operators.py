@@ -19,6 +19,7 @@ DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 ODD = [(1, None, "en", "s", 0), (2, "", None, "s", 0), (3, "   \n\n", "fr", None, 3), (4, "!!! ???", "de", "s", 7), (None, "some words without an id here", "en", "s", 5),
        (5, "word " * 30000, "en", "s", 9), (6, "the same text twice over and over", "en", "s", 1), (6, "the same text twice over and over", "en", "s", 1), (7, "the same text twice over and over", "en", "s", 1), (8, "ein 😀 Wort", "de", "s", 1)]
 LABELS = "doc_id long, quality int, toxic int"
+LARGE = "/root/testdata/sf0.1"
 
 
 @pytest.fixture(scope="module")
@@ -107,14 +108,36 @@ def test_ordinal_thresholds_are_in_order_and_learned():
 
 
 def test_toxicity_on_held_out_rows(spark):
-    docs, labels = common.load(spark, MIDDLE, "documents"), common.load(spark, MIDDLE, "labels")
+    docs, labels = common.load(spark, LARGE, "documents"), common.load(spark, LARGE, "labels")
     model = toxicity.fit(docs, labels.filter("doc_id % 4 <> 2"))
     out = toxicity.score(docs, model).join(labels.select("doc_id", F.col("toxic").alias("is_toxic")), "doc_id").filter("doc_id % 4 = 2").toPandas()
-    assert out[out.is_toxic == 0].toxic.mean() <= 0.02  # clean documents are left alone
-    assert out[out.is_toxic == 1].toxic.mean() >= 0.25
+    assert out[out.is_toxic == 0].toxic.mean() <= 0.01  # clean documents are left alone
+    assert out[out.is_toxic == 1].toxic.mean() >= 0.8
     assert ((out.severity >= 0) & (out.severity <= 3)).all()
 
 
+def test_toxicity_query_against_brute_force(spark):
+    """Every row of the query, from the fitted weights alone, one word at a time."""
+    docs, labels = common.load(spark, MIDDLE, "documents"), common.load(spark, MIDDLE, "labels")
+    model = toxicity.fit(docs, labels)
+    assert (np.diff(model.thetas) > 0).all() and len(model.thetas) == 3
+    out = corpus.op1_toxicity(spark, MIDDLE).toPandas().set_index("doc_id")
+    table = docs.select("doc_id", "text").toPandas()
+    assert len(out) == len(table)
+    for doc_id, text in table.itertuples(index=False):
+        z = 0.0
+        for word, n in Counter(toxicity.TOKEN.findall(text.lower())).items():
+            z += model.weights.get(word, 0.0) * math.log(1 + n)
+        p = [1 / (1 + math.exp(t - z)) for t in model.thetas]
+        r = out.loc[doc_id]
+        assert math.isclose(r.severity, sum(p), abs_tol=1e-9) and math.isclose(r.p_toxic, p[0], abs_tol=1e-9)
+        assert r.toxic == (p[0] >= 0.5) and r.grade == sum(x > 0.5 for x in p)
+    marked = out.join(labels.toPandas().set_index("doc_id"), rsuffix="_label", how="inner")
+    assert marked[marked.toxic_label == 0].toxic.mean() <= 0.01 and marked[marked.toxic_label == 1].toxic.mean() >= 0.6  # 34 toxic documents are little to learn from
+    # of the toxic, those with more of the marking words get higher grades
+    assert marked[marked.toxic_label == 1].severity.std() > 0.3
+
+
 def test_toxicity_edges(spark, odd, empty):
     labels = spark.createDataFrame([(1, 1, 1), (6, 1, None), (7, 1, 3)], LABELS)
     model = toxicity.fit(odd, labels)
@@ -152,6 +175,14 @@ def test_packing_invariants(spark, odd, empty):
     assert {r.n_tokens for r in packing.pack(odd).filter("doc_id in (1, 2, 3)").collect()} == {1}
 
 
+def test_packing_takes_any_id(spark):
+    docs = spark.createDataFrame([(None if i % 3 == 0 else f"doc-{i}", "w " * (i % 40)) for i in range(600)], "doc_id string, text string")
+    out = packing.pack(docs, shard_rows=20, budget=200).toPandas()
+    assert len(out) == 600 and not out.duplicated(["bucket", "batch", "slot"]).any() and out.doc_id.isna().sum() == 200
+    per = out.groupby(["bucket", "batch"]).agg(n=("slot", "size"), length=("bucket_len", "first"))
+    assert (per.n * per.length <= 200).all()
+
+
 def test_boundaries_are_real_lengths(spark):
     sizes = [3, 8191, 8193, 9001, 20001, 40003]
     docs = spark.createDataFrame([(i, "w " * (n - 1)) for i, n in enumerate(sizes)], "doc_id long, text string")
@@ -421,6 +452,15 @@ def test_url_edges_and_precedence(spark):
     assert not any(w in plan for w in ("Python", "Arrow", "Pandas", "CartesianProduct"))
 
 
+def test_url_answers_replace_columns_of_their_names(spark):
+    entries = spark.createDataFrame([("example.com", "2024-01-10", "block")], "pattern string, day string, action string")
+    df = spark.createDataFrame([(1, "http://a.example.com/", "2024-02-01", "p", "v", 3, "l")], "page_id long, url string, fetched string, pattern string, Verdict string, host int, listed_since string")
+    out = urlfilter.judge(df, entries)
+    assert sorted(out.columns) == ["fetched", "host", "listed_since", "page_id", "pattern", "url", "verdict"]
+    r = out.first()
+    assert (r.host, r.verdict, r.pattern, str(r.listed_since)) == ("a.example.com", "block", "example.com", "2024-01-10")
+
+
 def test_topk_ties_and_blocks(spark):
     rng = np.random.default_rng(2)
     rows = [(i, rng.integers(-2, 3, 4).astype(float).tolist()) for i in range(300)]
@@ -437,9 +477,39 @@ def test_topk_ties_and_blocks(spark):
     assert few.count() == 3 and topk.exact_topk(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_topk_of_large_components(spark):
+    rng = np.random.default_rng(5)
+    x = rng.integers(-9, 10, (250, 16)).astype(float)
+    x[0, 3], x[1, 2], x[2, 5], x[3, 1] = 1e7, 1e12, -1e15, 1e300
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    out = topk.exact_topk(df, df.filter("vec_id < 6"), k=5).toPandas()
+    whole = [[int(v * 1024) for v in r] for r in x.tolist()]
+    whole[3][1] = int(topk.HUGE)
+    for q in range(6):
+        s = [max(-topk.FAR, min(topk.FAR, sum(a * b for a, b in zip(whole[q], w)))) for w in whole]
+        want = sorted((i for i in range(250) if i != q), key=lambda i: (-s[i], i))[:5]
+        part = out[out.query_id == q].sort_values("rank")
+        assert part.vec_id.tolist() == want and part.score.tolist() == [s[i] for i in want]
+
+
 # --- 8 languages
 
 
+def test_language_profiles_are_sums_over_all_training_texts(spark):
+    rows = [(i, t, lang) for i, (t, lang) in enumerate([("the cat sat", "en"), ("le chat noir", "fr"), ("the dog ran", "en"), (None, "en"), ("", "fr"), ("x", None)] * 3)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(5)
+    names, profiles = langid.learn(df, dim=64)
+    v = langid.letters(64)
+    for name, profile in zip(names, profiles):
+        total = np.zeros(64)
+        for _, t, lang in rows:
+            if lang == name and t:
+                s = [0] + langid.symbols_of(np.array([ord(c) for c in t], np.uint32)).tolist() + [0]
+                total += sum((v[0][s[k - 1]] * v[1][s[k]] * v[2][s[k + 1]] for k in range(1, len(s) - 1) if s[k]), np.zeros(64))
+        assert np.allclose(profile, total / np.linalg.norm(total), atol=1e-12)
+    assert names == ["en", "fr"]
+
+
 def test_language_vectors_against_brute_force():
     texts, dim = ["Abc ab!", "", "xyz", "été 12 à"], 64
     profiles = np.random.default_rng(0).normal(size=(3, dim))
@@ -507,6 +577,19 @@ def test_quality_held_out(spark, odd, empty):
     assert quality.classify(empty, labels).count() == 0
 
 
+def test_quality_sample_is_bounded_by_lines(spark, monkeypatch):
+    docs = spark.createDataFrame([(i, ("good line of words here.\n" if i % 2 else "@@ ## 11\n") * (1 + 50 * (i % 3))) for i in range(60)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(60)], LABELS)
+    seen = []
+    plain = quality.fit_chain
+    monkeypatch.setattr(quality, "fit_chain", lambda x, *a, **k: seen.append(len(x)) or plain(x, *a, **k))
+    whole = quality.fit(docs, labels)
+    part = quality.fit(docs, labels, most_lines=700)
+    assert seen[0] > 700 and 0 < seen[-1] <= 700
+    text = ["good line of words here.\n" * 3, "@@ ## 11\n" * 3]
+    assert all((lambda s: s[0] >= 0.7 > s[1])(c.scores(text)) for c in (whole, part))
+
+
 def test_line_features_by_hand():
     text, size, own = quality.line_features(["Ab 1.\n\nxx xx yy|", "", "Ab 1."])
     assert text.tolist() == [0, 0, 2] and size.tolist() == [5, 9, 5]

@@ -9,12 +9,16 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """`spark.checkpoint.dir` of the session; a folder of this machine only where it is unset, as in tests."""
+    """The folder that driver and executors share: `spark.checkpoint.dir`, else the context's checkpoint folder.  Only a local master,
+    as in tests, may do with a folder of this machine."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
-        where = getattr(spark, "_driftgrid_core_scratch", None)
-        if not where:
-            where = spark._driftgrid_core_scratch = tempfile.mkdtemp(prefix="driftgrid-core-")
+        set_ = spark.sparkContext._jsc.sc().getCheckpointDir()
+        where = set_.get() if set_.isDefined() else getattr(spark, "_driftgrid_core_scratch", None)
+    if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = spark._driftgrid_core_scratch = tempfile.mkdtemp(prefix="driftgrid-core-")
     return where.rstrip("/")
 
 

@@ -33,6 +33,12 @@ def _ttest(source: str, a: str, b: str, keys: str, kind: str) -> str:
     return f"{s} SELECT {keys}, round(ma - mb, 6) AS mean_diff, round(CASE WHEN se > 0 THEN (ma - mb) / se END, 6) AS t_value, round(df, 6) AS df FROM ({q})"
 
 
+def _seat(key: str) -> str:
+    """The member of the seed that carries a row: seeds are numbered member by member, rows are dealt to them by id."""
+    n = EXCHANGE_SEEDS.count()
+    return f"CAST((((coalesce({key}, 0) % {n}) + {n}) % {n}) % {EXCHANGE_SEEDS.members} AS INTEGER)"
+
+
 TRADE = """WITH t AS (SELECT rs.r_name AS s_region, rc.r_name AS c_region, CAST(round(l_extendedprice * 100) AS BIGINT) AS cents,
   date_diff('day', CAST(o_orderdate AS DATE), CAST(l_shipdate AS DATE)) AS lag, CAST(year(o_orderdate) AS INTEGER) AS y
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey JOIN customer ON o_custkey = c_custkey
@@ -76,8 +82,9 @@ SELECT p.event_id, o.event_id AS before_id FROM p ASOF LEFT JOIN o ON p.user_id
     "trade_transport_matrix": TRADE + ", m AS (SELECT s_region, c_region, count(*) AS n, CAST(sum(cents) AS BIGINT) AS cents, CAST(sum(lag) AS DOUBLE) / count(*) AS l FROM t GROUP BY ALL) SELECT s_region, c_region, n, cents, round(l, 6) AS mean_lag, round(CAST(cents AS DOUBLE) / sum(cents) OVER (PARTITION BY s_region), 6) AS share FROM m",
     "trade_rollup": TRADE + " SELECT s_region, c_region, count(*) AS n, CAST(sum(cents) AS BIGINT) AS cents, CAST(grouping(s_region, c_region) AS BIGINT) AS level FROM t GROUP BY ROLLUP (s_region, c_region)",
     "trade_grouping_sets": TRADE + " SELECT s_region, c_region, y, count(*) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM t GROUP BY GROUPING SETS ((s_region), (c_region), (y))",
-    "hop_reachability": """WITH h1 AS (SELECT DISTINCT l_partkey AS part, l_suppkey FROM lineitem JOIN part ON l_partkey = p_partkey WHERE p_size = 7), h2 AS (SELECT DISTINCT part, l_orderkey FROM h1 JOIN lineitem USING (l_suppkey))
-SELECT part, count(DISTINCT c_nationkey) AS nations FROM h2 JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey GROUP BY part""",
+    "hop_reachability": """WITH h1 AS (SELECT DISTINCT l_partkey AS part, l_suppkey FROM lineitem JOIN part ON l_partkey = p_partkey
+), h2 AS (SELECT DISTINCT l_suppkey, c_nationkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey)
+SELECT part, count(DISTINCT c_nationkey) AS nations FROM h1 JOIN h2 USING (l_suppkey) GROUP BY part""",
     "member_pivot": MEMBERS + "SELECT z, " + ", ".join(f"round(avg(c) FILTER (member = {m}), 6) AS m{m}" for m in range(8)) + " FROM field GROUP BY z",
     "distinct_cells_exact": "WITH " + rows_cte(GRID) + " SELECT t, count(DISTINCT (z, y, x)) AS cells FROM cell GROUP BY t",
     "layer_percentiles": "SELECT l_linenumber - 1 AS z, " + ", ".join(f"round(quantile_cont(l_extendedprice, {q}), 6) AS p{int(q * 100)}" for q in (0.25, 0.5, 0.9)) + " FROM lineitem GROUP BY 1",
@@ -98,8 +105,10 @@ SELECT user_id, max(us - t0) FILTER (k = k1) AS arrival_us, count(*) FILTER (k >
     "udaf_merge_trace": "SELECT conv_id, string_agg(role, '>' ORDER BY turn, role) AS path FROM conversations GROUP BY conv_id",
     "props_json": "SELECT event_type, CAST(sum(CAST(json_extract(props, '$.k') AS INTEGER)) AS BIGINT) AS k_sum, count(json_extract(props, '$.k')) AS k_n FROM events GROUP BY 1",
     "payload_strings": "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, CAST(len(string_split(url, '/')) AS INTEGER) AS parts, CAST(length(url) AS INTEGER) AS chars FROM pages",
-    "payload_traffic": f"""WITH s AS (SELECT member, row_number() OVER (PARTITION BY member ORDER BY seed_id) AS doc FROM ({SEEDS}))
-SELECT member, count(*) AS n, CAST(sum(length(d.text)) AS BIGINT) AS chars, CAST(sum(length(g.html)) AS BIGINT) AS html_chars FROM s JOIN documents d ON d.doc_id = s.doc LEFT JOIN pages g ON g.page_id = s.doc GROUP BY member""",
+    "payload_traffic": f"""WITH s AS (SELECT CAST(i AS INTEGER) AS member FROM range({EXCHANGE_SEEDS.members}) r(i)
+), d AS (SELECT {_seat('doc_id')} AS member, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY 1
+), g AS (SELECT {_seat('page_id')} AS member, CAST(sum(length(html)) AS BIGINT) AS html_chars FROM pages GROUP BY 1)
+SELECT member, coalesce(n, 0) AS n, coalesce(chars, 0) AS chars, coalesce(html_chars, 0) AS html_chars FROM s LEFT JOIN d USING (member) LEFT JOIN g USING (member)""",
     "token_counts_by_lang": "SELECT lang, count(*) AS words, CAST(sum(length(w)) AS BIGINT) AS chars FROM (SELECT lang, unnest(regexp_split_to_array(text, '[ \n]+')) AS w FROM documents) WHERE w <> '' GROUP BY lang",
     "label_rates": "SELECT lang, count(*) AS n, CAST(sum(quality) AS BIGINT) AS good, CAST(sum(toxic) AS BIGINT) AS toxic FROM documents JOIN labels USING (doc_id) GROUP BY lang",
     "embedding_arrays": "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda v: CAST(v AS DOUBLE) * CAST(v AS DOUBLE)))), 6) AS norm, round(CAST(list_max(embedding) AS DOUBLE), 6) AS top, CAST(len(embedding) AS INTEGER) AS dims FROM embeddings",

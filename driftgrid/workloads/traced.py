@@ -272,7 +272,7 @@ def _sql() -> dict[str, str]:
     cloud = f"SELECT CAST(vec_id AS BIGINT) AS seed_id, CAST(0 AS INTEGER) AS n0, {e(1, 12)} AS x0, {e(2, 8)} AS y0, {e(3, 7)} AS z0 FROM embeddings"
     ray = rsql._sampled("SELECT r.*, packed.* FROM (SELECT * FROM ray_ WHERE live) r, packed", "c", "x", "y", "z", "0", 6, "at", GRID)
     h = rsql.d
-    gone = f"y2 < {h(0.0)} OR y2 > {h(7.0)} OR z2 < {h(0.0)} OR z2 > {h(6.0)} OR steps + 1 >= 64"
+    gone = f"y2 < {h(0.0)} OR y2 > {h(7.0)} OR z2 < {h(0.0)} OR z2 > {h(6.0)}"
     rays = f"""WITH RECURSIVE {base_cte(GRID)}, packed AS ({rsql._packed('base', 't, z, y, x')}), seed AS ({rsql.field_seeds(GRID)}
 ), ray_ AS (
   SELECT seed_id, CAST(0 AS INTEGER) AS steps, x0 AS x, y0 AS y, z0 AS z, CAST(0 AS DOUBLE) AS total, true AS live, CAST(0 AS BIGINT) AS moff_ FROM seed

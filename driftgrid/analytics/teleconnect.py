@@ -48,6 +48,13 @@ def member_spread(prob: DataFrame) -> DataFrame:
     return prob.groupBy("x0", "y0", "month").agg(F.avg("p").alias("mean_p"), F.stddev_samp("p").alias("std_p"), F.min("p").alias("min_p"), F.max("p").alias("max_p")).withColumn("range_p", F.col("max_p") - F.col("min_p"))
 
 
+def measure_spread(monthly: DataFrame, measures=("arrival_time", "residence_time", "mean_c")) -> DataFrame:
+    """Spread over members of the monthly fold's measures, by start cell and month."""
+    each = [f(m) for m in measures for f in (
+        lambda m: F.round(F.avg(m), 6).alias(f"mean_{m}"), lambda m: F.round(F.stddev_samp(m), 6).alias(f"std_{m}"), lambda m: F.round(F.max(m) - F.min(m), 6).alias(f"range_{m}"))]
+    return monthly.groupBy("x0", "y0", "z0", "month").agg(F.count("*").alias("members"), *each)
+
+
 def convergence_series(diff: DataFrame) -> DataFrame:
     """Mean absolute difference by month, its change, and the slope over all months (negative: the members converge)."""
     by = diff.groupBy("month").agg(F.avg("abs_diff").alias("mean_abs_diff"))

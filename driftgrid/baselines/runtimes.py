@@ -9,7 +9,6 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from driftgrid.engine.program import FieldlineProgram
 from driftgrid.engine.traverse import TraversalResult, traverse
 from driftgrid.model.spec import Grid, Layout
 from driftgrid.sources.scratch import cut, drop_cut
@@ -30,19 +29,20 @@ def map_reduce(df: DataFrame, mapper: Callable, mapped: str, keys: list[str], re
     return df
 
 
-def map_reduce_trace(field: DataFrame, seeds: DataFrame, grid: Grid, layout: Layout, max_len: int) -> TraversalResult:
-    """Fieldlines with one map-reduce job per step: the field takes part in the shuffle of every round (its blocks are dealt
-    again, as nothing outlives a job)."""
-    return traverse(field, seeds, FieldlineProgram(max_len, inner_steps=1), grid, layout)
+def map_reduce_trace(field: DataFrame, seeds: DataFrame, program, grid: Grid, layout: Layout, **options) -> TraversalResult:
+    """Traces with one map-reduce job per step: a map deals particles and blocks to the blocks' keys, a reduce takes one step.  Nothing
+    outlives a job, so the whole field is read and shuffled again with every step."""
+    program.inner_steps = 1
+    return traverse(field, seeds, program, grid, layout, stationary=False, **options)
 
 
-def vertex_program(vertices: DataFrame, edges: DataFrame, messages: DataFrame, rounds: int) -> list[DataFrame]:
-    """Supersteps that may send along edges only: (vertex, value) messages are added up per vertex by a combiner and
-    passed to all out-neighbours.  Returns the distinct state after each step."""
+def vertex_program(vertices: DataFrame, edges: DataFrame, messages: DataFrame, rounds: int, combine: Callable = F.sum) -> list[DataFrame]:
+    """Supersteps that may send along edges only: (vertex, value) messages are combined per vertex and passed to all
+    out-neighbours.  Returns the state after each step."""
     out, now = [], messages
     for _ in range(rounds):
         moved = now.join(edges, now["vertex"] == edges["src"]).select(F.col("dst").alias("vertex"), "value")
-        now = cut(moved.groupBy("vertex").agg(F.sum("value").alias("value")).join(vertices, "vertex", "left_semi"), "vertices")
+        now = cut(moved.groupBy("vertex").agg(combine("value").alias("value")).join(vertices, "vertex", "left_semi"), "vertices")
         out.append(now)
     return out
 

@@ -6,9 +6,13 @@ import math
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from driftgrid.analytics.fields import anomalies
+from driftgrid.sources.scratch import cut, drop_cut
+
 
 def pointwise_difference(field: DataFrame, a: int, b: int, variables=("u", "v", "w", "c")) -> DataFrame:
     """Cell by cell, member a minus member b: one conditional aggregate instead of a self-join."""
@@ -41,28 +45,31 @@ def paired_ttest(field: DataFrame, a: int, b: int, variable: str = "c", keys=("z
     return d.select(*keys, "mean_diff", F.when(F.col("s") > 0, F.col("mean_diff") / (F.col("s") / F.sqrt("n"))).alias("t_value"), (F.col("n") - 1).cast("double").alias("df"))
 
 
-def incomplete_beta(a: float, b: float, x: float) -> float:
-    """Regularised incomplete beta function by its continued fraction (modified Lentz)."""
-    if x <= 0.0 or x >= 1.0:
-        return 0.0 if x <= 0.0 else 1.0
-    if x > (a + 1) / (a + b + 2):
-        return 1.0 - incomplete_beta(b, a, 1.0 - x)
-    front = math.exp(math.lgamma(a + b) - math.lgamma(a) - math.lgamma(b) + a * math.log(x) + b * math.log1p(-x)) / a
-    tiny, c, d = 1e-300, 1.0, 1.0 - (a + b) * x / (a + 1)
-    d = 1.0 / (d if abs(d) > tiny else tiny)
-    out = d
+def incomplete_beta(a: np.ndarray, b: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Regularised incomplete beta function by its continued fraction (modified Lentz), all values at once."""
+    a, b, x = (np.array(v, np.float64) for v in np.broadcast_arrays(a, b, x))
+    swap = x > (a + 1) / (a + b + 2)
+    a, b, x = np.where(swap, b, a), np.where(swap, a, b), np.where(swap, 1 - x, x)
+    inside = (x > 0) & (x < 1)
+    y = np.where(inside, x, 0.5)
+    gamma = np.frompyfunc(math.lgamma, 1, 1)
+    front = np.exp(np.asarray(gamma(a + b) - gamma(a) - gamma(b), np.float64) + a * np.log(y) + b * np.log1p(-y)) / a
+    safe = lambda v: np.where(np.abs(v) > 1e-300, v, 1e-300)
+    c, d = np.ones_like(y), 1.0 / safe(1.0 - (a + b) * y / (a + 1))
+    out = d.copy()
     for m in range(1, 500):
-        for term in (m * (b - m) * x / ((a + 2 * m - 1) * (a + 2 * m)), -(a + m) * (a + b + m) * x / ((a + 2 * m) * (a + 2 * m + 1))):
-            d, c = 1.0 + term * d, 1.0 + term / c
-            d, c = 1.0 / (d if abs(d) > tiny else tiny), c if abs(c) > tiny else tiny
+        for term in (m * (b - m) * y / ((a + 2 * m - 1) * (a + 2 * m)), -(a + m) * (a + b + m) * y / ((a + 2 * m) * (a + 2 * m + 1))):
+            d, c = 1.0 / safe(1.0 + term * d), safe(1.0 + term / c)
             out *= d * c
-        if abs(d * c - 1.0) < 1e-14:
+        if (np.abs(d * c - 1.0) < 1e-14).all():
             break
-    return front * out
+    out = np.where(inside, front * out, np.where(x <= 0, 0.0, 1.0))
+    return np.where(swap, 1 - out, out)
 
 
-def p_value(t: float, df: float) -> float:
-    """Two-sided p of Student's t."""
+def p_value(t, df):
+    """Two-sided p of Student's t, for numbers or arrays."""
+    t, df = np.asarray(t, np.float64), np.asarray(df, np.float64)
     return incomplete_beta(df / 2, 0.5, df / (df + t * t))
 
 
@@ -70,21 +77,33 @@ def with_p_value(tests: DataFrame, alpha: float = 0.05) -> DataFrame:
     """Adds p_value and significant; p needs a special function that Spark lacks, evaluated on Arrow batches."""
     @F.pandas_udf("double")
     def p(t: pd.Series, df: pd.Series) -> pd.Series:
-        return pd.Series([p_value(a, b) if a == a and b == b else None for a, b in zip(t, df)], dtype="float64")
+        known = (t.notna() & df.notna()).to_numpy()
+        out = np.full(len(t), np.nan)
+        out[known] = p_value(t[known], df[known])
+        return pd.Series(out).where(known, None).astype("float64")
 
     return tests.withColumn("p_value", p("t_value", "df")).withColumn("significant", F.col("p_value") < alpha)
 
 
+FAN = 64
+
+
+def _summed(batches):
+    total = None
+    for b in batches:
+        for g in b.column(0):
+            g = np.frombuffer(g.as_buffer(), np.float64)
+            total = g.copy() if total is None else total + g
+    if total is not None:
+        yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["g"])
+
+
 def eof(field: DataFrame, variable: str, k: int = 3):
     """(modes, time scores, explained shares, total variance): eigenvectors of the slices' Gram matrix.
 
     Spark adds up the T x T matrix from cells (each cell gives one outer product of its series, added within tasks first);
-    the driver solves that small matrix; modes go back to cells by a map."""
-    import pyarrow as pa
-    from pyspark.sql.window import Window
-
-    a = F.col(variable) - F.avg(variable).over(Window.partitionBy("z", "y", "x"))
-    series = field.select("z", "y", "x", "t", a.alias("a")).groupBy("z", "y", "x").agg(F.transform(F.array_sort(F.collect_list(F.struct("t", "a"))), lambda s: s["a"]).alias("s"))
+    the driver solves that small matrix; modes go back to cells by a map.  An empty field has no modes: nulls, and no variance."""
+    series = anomalies(field, variable).groupBy("z", "y", "x").agg(F.transform(F.array_sort(F.collect_list(F.struct("t", "a"))), lambda s: s["a"]).alias("s"))
 
     def gram(batches):
         total = 0.0
@@ -95,9 +114,20 @@ def eof(field: DataFrame, variable: str, k: int = 3):
         if not isinstance(total, float):
             yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["g"])
 
-    parts = [np.frombuffer(r.g, np.float64) for r in series.select("s").mapInArrow(gram, "g binary").collect()]  # one T x T matrix a task
-    n = int(round(math.sqrt(len(parts[0]))))
-    values, vectors = np.linalg.eigh(sum(parts).reshape(n, n))
+    # one T x T matrix a task, added up in sets of FAN until one set is left
+    parts = cut(series.select("s").mapInArrow(gram, "g binary"), "gram")
+    many = parts.count()
+    while many > FAN:
+        many = -(-many // FAN)
+        parts, old = cut(parts.repartition(many).mapInArrow(_summed, "g binary"), "gram"), parts
+        drop_cut(old)
+    total = sum(np.frombuffer(r.g, np.float64) for r in parts.collect())  # at most FAN matrices
+    drop_cut(parts)
+    if np.ndim(total) == 0:
+        none = [F.lit(None).cast("double").alias(f"mode{i + 1}") for i in range(k)]
+        return series.select("z", "y", "x", *none), np.zeros((0, k)), np.full(k, np.nan), 0.0
+    n = int(round(math.sqrt(len(total))))
+    values, vectors = np.linalg.eigh(total.reshape(n, n))
     values, vectors = values[::-1], vectors[:, ::-1]
     share = values / values.sum()
     scale = np.sqrt(np.maximum(values[:k], 1e-300))
@@ -112,8 +142,3 @@ def sampled_statistic(field: DataFrame, variable: str, every: int = 4, nx: int =
     cell = (F.col("z") * ny + F.col("y")) * nx + F.col("x")
     s = field.groupBy("t").agg(F.avg(F.when(cell % every == 0, F.col(variable))).alias("sampled"), F.avg(variable).alias("whole"))
     return s.withColumn("error", F.col("sampled") - F.col("whole"))
-
-
-def hash_sample(field: DataFrame, fraction: float, seed: int = 0) -> DataFrame:
-    """A repeatable sample of cells by hash."""
-    return field.filter(F.pmod(F.xxhash64("z", "y", "x", F.lit(seed)), F.lit(10_000)) < int(fraction * 10_000))

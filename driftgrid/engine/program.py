@@ -1,7 +1,8 @@
 """What a user writes: an advance function over the particles of one block, emits, and folds.
 
 `advance` sees all particles of a block at once as arrays.  It may send a particle to whichever block owns its place
-(`handoff`), send a record to a fold (`gather`), or store one (`store`).  It knows of no other block or worker."""
+(`handoff`), send a record to a fold (`gather`), or store one (`store`), and says of every other particle that it is done
+(`finish`); a traversal whose finished and live particles are not all that were admitted raises.  It knows of no other block or worker."""
 
 from __future__ import annotations
 
@@ -46,6 +47,10 @@ class Out:
     handoffs: list[Points] = field(default_factory=list)
     gathers: list[dict[str, np.ndarray]] = field(default_factory=list)
     stores: list[dict[str, np.ndarray]] = field(default_factory=list)
+    finished: int = 0
+
+    def finish(self, points: Points) -> None:
+        self.finished += len(points)
 
     def handoff(self, points: Points) -> None:
         if len(points):
@@ -124,6 +129,7 @@ class FieldlineProgram(Program):
                 all_ = np.concatenate(rows)
                 out.gather(seed_id=np.repeat(ended.seed_id, size), n=np.concatenate([np.arange(s) for s in size]), x=wrapped(grid, all_[:, 0]), y=all_[:, 1], z=all_[:, 2])
             p.x, p.y, p.z, p.k = x, y, z, p.k + 1
+            out.finish(p.take(done))
             p, made = p.take(~done), made + 1
             stay = _local(self, p, block, made)
             out.handoff(p.take(~stay))
@@ -152,6 +158,7 @@ class TeleconnectionProgram(Program):
             p.x, p.y, p.z, p.k = x, y, z, e
             done = status != LIVE
             d = p.take(done)
+            out.finish(d)
             out.gather(seed_id=d.seed_id, member=d.member, n0=d.n0, x0=d.payload["x0"], y0=d.payload["y0"], z0=d.payload["z0"], k=d.k, arrival_n=d.payload["arrival_n"], resid_n=d.payload["resid_n"], c_sum=d.payload["c_sum"], c_n=d.payload["c_n"], status=np.array(STATUS, object)[status[done]])
             p, made = p.take(~done), made + 1
             stay = _local(self, p, block, made)
@@ -183,6 +190,7 @@ class RayProgram(Program):
             left = (p.y < 0) | (p.y > grid.ny - 1) | (p.z < 0) | (p.z > grid.nz - 1)
             gone = left | (p.k >= self.max_len) if periodic else left
             d = p.take(gone)
+            out.finish(d)
             out.gather(seed_id=d.seed_id, steps=d.k, total=d.payload["total"], status=np.where(left[gone], "left", "limit").astype(object))
             p, made = p.take(~gone), made + 1
             stay = _local(self, p, block, made)

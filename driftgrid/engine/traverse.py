@@ -2,7 +2,7 @@
 
 A round is one plan: the frontier is dealt to its blocks (the blocks, persisted with the same partitioning, don't move),
 a cogroup runs the program on each block's particles, and its tagged rows are written once.  Handoffs are the next frontier; a
-ledger counts what was admitted and finished.  Only live particles are shuffled.  The driver sees counts, never particles."""
+ledger counts what was admitted and what the program called finished, and the two must meet.  Only live particles are shuffled.  The driver sees counts, never particles."""
 
 from __future__ import annotations
 
@@ -12,7 +12,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -27,7 +27,7 @@ HOP = (("from_block", "int"), ("to_block", "int"), ("bytes", "int"))
 
 @dataclass
 class Ledger:
-    """Counts of one round."""
+    """Counts of one round; `finished` are the particles that the program itself called done, up to this round."""
 
     round: int
     slab: int
@@ -129,6 +129,8 @@ def _kernel(program: Program, grid: Grid, layout: Layout, reach: int, variables)
             for g in got:
                 n = len(next(iter(g.values())))
                 frames.append(table({"tag": [tag] * n, **{prefix + c: v for c, v in g.items()}}, n))
+        if out.finished:
+            frames.append(table({"tag": ["finish"], "bytes": [out.finished]}, 1))
         return pa.concat_tables(frames) if frames else schema.empty_table()
 
     return run
@@ -152,20 +154,21 @@ def start_frontier(seeds: DataFrame, program: Program, grid: Grid, layout: Layou
 KEY = ("member", "slab", "block_id", "salt")
 
 
-def deal_blocks(blocks: DataFrame, salt: int = 1) -> DataFrame:
+def deal_blocks(blocks: DataFrame, salt: int = 1, stationary: bool = True) -> DataFrame:
     """Blocks, `salt` copies of each, dealt and persisted as the rounds' cogroup asks for, so that no round moves them again.
 
     The key's columns must not be literals: a partitioning by a folded constant would not be recognised."""
     parts = int(blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     copies = blocks.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
-    return copies.repartition(parts, *KEY).persist(StorageLevel.MEMORY_AND_DISK)
+    return copies.repartition(parts, *KEY).persist(StorageLevel.MEMORY_AND_DISK) if stationary else copies
 
 
-def traverse(field_cells: DataFrame, seeds: DataFrame, program: Program, grid: Grid = Grid(), layout: Layout = Layout(), *, reach: int = 1, batch: int | None = None, workers: int = 8, salt: int = 1, max_rounds: int = 500, blocks: DataFrame | None = None, variables: tuple[str, ...] = ("u", "v", "w", "c")) -> TraversalResult:
+def traverse(field_cells: DataFrame, seeds: DataFrame, program: Program, grid: Grid = Grid(), layout: Layout = Layout(), *, reach: int = 1, batch: int | None = None, workers: int = 8, salt: int = 1, max_rounds: int = 500, blocks: DataFrame | None = None, stationary: bool = True, variables: tuple[str, ...] = ("u", "v", "w", "c")) -> TraversalResult:
     """Run a program from its seeds to the end.
 
     batch: at most so many work elements per worker and round, incoming ones before new seeds (None: no limit).
     salt: copies of every block, to spread the particles of crowded ones; results don't change, as particles don't meet.
+    stationary: blocks stay where they were dealt; otherwise every round reads and shuffles them again, as separate jobs would.
     Raises when `max_rounds` is not enough; nothing is ever cut short silently."""
     if layout.halo < reach + 1:
         raise ValueError("the halo must exceed the reach of a step, else an owner could not take one")
@@ -173,24 +176,19 @@ def traverse(field_cells: DataFrame, seeds: DataFrame, program: Program, grid: G
     if getattr(program, "metric", None) is not None:
         variables = tuple(dict.fromkeys((*variables, "dp")))
     # blocks are a table, as they would be at scale: written once, read by every run
-    own = deal_blocks(blocks if blocks is not None else cut(build_blocks(field_cells, grid, layout, variables), "blocks"), salt)
+    own = deal_blocks(blocks if blocks is not None else cut(build_blocks(field_cells, grid, layout, variables), "blocks"), salt, stationary)
     key = list(KEY)
     schema = ", ".join(f"{n} {t}" for n, t in _schema(program))
     kernel = _kernel(program, grid, layout, reach, variables)
     columns = [n for n, _ in COMMON] + ["slab", "block_id", "salt"] + [n for n, _, _ in program.payload]
     waiting_seeds = start_frontier(seeds, program, grid, layout)
-    if batch is not None:
-        by_worker = Window.partitionBy("worker").orderBy("seed_id")
-        waiting_seeds = cut(waiting_seeds.withColumn("worker", F.col("block_id") % workers).withColumn("rank", F.row_number().over(by_worker)), "seeds")
-    cursors = {w: 0 for w in range(workers)}
     frontier, outs, ledger = None, [], []
     try:
         for members in _passes(grid, layout):
             inside = F.col("member").isin(members)
             frontier = None if batch is not None else cut(waiting_seeds.filter(inside).select(*columns), "frontier")
-            admitted = 0
-            turn = 0
-            todo = waiting_seeds.filter(inside) if batch is not None else None
+            admitted = finished = turn = 0
+            todo = cut(ranked(waiting_seeds.filter(inside).withColumn("worker", F.col("block_id") % workers), F.lit(0)), "seeds") if batch is not None else None
             cursors = {w: 0 for w in range(workers)}
             while True:
                 if turn > max_rounds:
@@ -211,15 +209,19 @@ def traverse(field_cells: DataFrame, seeds: DataFrame, program: Program, grid: G
                 live = own if batch is not None else own.filter(F.col("slab") == first)
                 done = now.groupBy(*key).cogroup(live.groupBy(*key)).applyInArrow(kernel, schema)
                 done = cut(done.withColumn("round", F.lit(turn)), "round")
-                counts = {r.tag: r["count"] for r in done.groupBy("tag").count().collect()}
+                counts = {r.tag: (r.n, r.b) for r in done.groupBy("tag").agg(F.count("*").alias("n"), F.sum("bytes").alias("b")).collect()}
                 outs.append(done)
+                handed = counts.get("handoff", (0, 0))[0]
+                finished += counts.get("finish", (0, 0))[1]
                 moved = done.filter("tag = 'handoff'").select(*columns)
                 old = frontier
                 frontier = cut(moved.union(later) if later is not None else moved, "frontier")
                 drop_cut(old)
-                total = frontier.count() if later is not None else counts.get("handoff", 0)
+                total = frontier.count() if later is not None else handed
                 admitted += new
-                ledger.append(Ledger(len(ledger), -1 if batch is not None else first, new, counts.get("handoff", 0), admitted - total, total))
+                ledger.append(Ledger(len(ledger), -1 if batch is not None else first, new, handed, finished, total))
+                if admitted != finished + total:
+                    raise RuntimeError(f"round {turn}: {admitted} particles were admitted, {finished} have finished and {total} are under way")
                 turn += 1
                 if total == 0 and not quota_left:
                     break
@@ -240,6 +242,22 @@ def _passes(grid: Grid, layout: Layout) -> list[list[int]]:
     return [list(range(a, min(a + layout.members_per_pass, n))) for a in range(0, n, layout.members_per_pass)]
 
 
+SHELVES = 64
+
+
+def ranked(df: DataFrame, first: Column) -> DataFrame:
+    """Adds rank: the number, from 1, of a row within its worker, in order of `first` and then of a hash of the seed.
+
+    Rows are dealt to SHELVES shelves for each worker and value of `first`, and numbered within; shelves are counted beforehand and
+    their offsets are a table of workers x values x SHELVES rows at most.  So no task numbers all of a worker's rows."""
+    placed = df.withColumn("first", first).withColumn("shelf", F.pmod(F.xxhash64("seed_id"), F.lit(SHELVES)).cast("int"))
+    before = Window.partitionBy("worker").orderBy("first", "shelf").rowsBetween(Window.unboundedPreceding, -1)
+    sizes = placed.groupBy("worker", "first", "shelf").agg(F.count("*").alias("size"))
+    offsets = sizes.select("worker", "first", "shelf", F.coalesce(F.sum("size").over(before), F.lit(0)).alias("offset"))
+    own = F.row_number().over(Window.partitionBy("worker", "first", "shelf").orderBy("seed_id", "k"))
+    return placed.withColumn("own", own).join(F.broadcast(offsets), ["worker", "first", "shelf"]).withColumn("rank", F.col("own") + F.col("offset")).drop("first", "shelf", "own", "offset")
+
+
 def _admit(todo, frontier, columns, batch, workers, cursors):
     """Up to `batch` elements per worker: incoming handoffs first, then seeds by their rank.  Ranks and quotas are a table of
     one row per worker; the rest of the incoming work waits."""
@@ -247,10 +265,9 @@ def _admit(todo, frontier, columns, batch, workers, cursors):
     now = later = None
     incoming = {w: 0 for w in range(workers)}
     if frontier is not None:
-        turn = Window.partitionBy("worker").orderBy("k", "seed_id")
-        ranked = frontier.withColumn("worker", F.col("block_id") % workers).withColumn("at", F.row_number().over(turn))
-        incoming |= {r.worker: r["count"] for r in ranked.groupBy("worker").count().collect()}
-        now, later = ranked.filter(F.col("at") <= batch).select(*columns), ranked.filter(F.col("at") > batch).select(*columns)
+        queue = ranked(frontier.withColumn("worker", F.col("block_id") % workers), F.col("k"))
+        incoming |= {r.worker: r["count"] for r in queue.groupBy("worker").count().collect()}
+        now, later = queue.filter(F.col("rank") <= batch).select(*columns), queue.filter(F.col("rank") > batch).select(*columns)
     sizes = {r.worker: r["n"] for r in todo.groupBy("worker").agg(F.max("rank").alias("n")).collect()}
     span = [(w, cursors[w], cursors[w] + max(0, batch - incoming.get(w, 0))) for w in range(workers)]
     table = spark.createDataFrame(span, "worker int, lo int, hi int")
@@ -265,7 +282,15 @@ def _admit(todo, frontier, columns, batch, workers, cursors):
 
 def run_folds(program: Program, result: TraversalResult) -> DataFrame:
     """All fold phases, one after the other, over what the traversal gathered."""
-    out = result.gathered
+    return fold_and_store(program, result)[0]
+
+
+def fold_and_store(program: Program, result: TraversalResult) -> tuple[DataFrame, list[DataFrame]]:
+    """The last phase's rows, and what phases stored on their way: a phase that stores returns (rows, rows to store)."""
+    out, stored = result.gathered, []
     for phase in program.folds:
         out = phase(out)
-    return out
+        if isinstance(out, tuple):
+            out, kept = out
+            stored.append(kept)
+    return out, stored

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftgrid.model.spec import Grid
+from driftgrid.sources.scratch import cut
 
 BASE = -1
 SUMS = ("p", "q", "d", "tx", "r")
@@ -35,8 +36,20 @@ def cell_rows(spark: SparkSession, sf_dir: str, grid: Grid = Grid(), member: str
     )
 
 
-def _sums(rows: DataFrame, *keys: str) -> DataFrame:
-    return rows.groupBy(*keys).agg(*[F.sum(s).alias(s) for s in SUMS], F.count("*").alias("n"))
+def cell_sums(rows: DataFrame) -> DataFrame:
+    """(member, t, z, y, x, whole-number sums, n): the one aggregate over lines that everything else is rolled up from.
+
+    A table of at most one row for each cell of the grid, so lines are scanned once however often it is read."""
+    return cut(rows.groupBy("member", "t", "z", "y", "x").agg(*[F.sum(s).alias(s) for s in SUMS], F.count("*").alias("n")), "sums")
+
+
+def _rolled(sums: DataFrame, *keys: str) -> DataFrame:
+    return sums.groupBy(*keys).agg(*[F.sum(s).alias(s) for s in SUMS], F.sum("n").alias("n"))
+
+
+def _means(sums: DataFrame) -> DataFrame:
+    """One row: the mean of every quantity over all lines."""
+    return sums.agg(*[(F.sum(s) / F.sum("n")).alias(f"m{s}") for s in SUMS])
 
 
 def _axes(spark: SparkSession, grid: Grid) -> DataFrame:
@@ -51,30 +64,32 @@ def _anomaly(s: str, n: str, mean: str, gain: float):
     return (value - F.col(mean)) / F.col(mean) * gain
 
 
-def build_field(spark: SparkSession, sf_dir: str, grid: Grid = Grid(), rows: DataFrame | None = None) -> DataFrame:
-    """(t, z, y, x, u, v, w, c, dp, n): all members pooled; empty cells drift east with mean tracer and thickness."""
-    cells = cell_rows(spark, sf_dir, grid) if rows is None else rows
-    sums = _sums(cells, "t", "z", "y", "x")
-    means = cells.agg(*[(F.sum(s) / F.count("*")).alias(f"m{s}") for s in SUMS])
-    full = _axes(spark, grid).join(sums, ["t", "z", "y", "x"], "left").crossJoin(F.broadcast(means))  # one row
+def field_of(spark: SparkSession, sums: DataFrame, grid: Grid) -> DataFrame:
+    """The pooled field of `cell_sums`."""
+    full = _axes(spark, grid).join(_rolled(sums, "t", "z", "y", "x"), ["t", "z", "y", "x"], "left").crossJoin(F.broadcast(_means(sums)))  # one row
     return full.select(
         "t", "z", "y", "x",
         (F.lit(1.0) + F.coalesce(_anomaly("p", "n", "mp", 1.0), F.lit(0.0))).alias("u"),
         F.coalesce(_anomaly("q", "n", "mq", 4.0), F.lit(0.0)).alias("v"),
         F.coalesce(_anomaly("d", "n", "md", 2.0), F.lit(0.0)).alias("w"),
         (F.lit(380.0) + F.coalesce(F.col("tx") / F.col("n"), F.col("mtx"))).alias("c"),
-        F.coalesce(F.col("r") / F.col("n"), F.col("mr")) .alias("dp100k"), F.coalesce("n", F.lit(0)).alias("n"),
-    ).withColumn("dp", F.col("dp100k") / 100000.0).drop("dp100k").select("t", "z", "y", "x", "u", "v", "w", "c", "dp", "n")
+        (F.coalesce(F.col("r") / F.col("n"), F.col("mr")) / 100000.0).alias("dp"), F.coalesce("n", F.lit(0)).alias("n"),
+    )
+
+
+def build_field(spark: SparkSession, sf_dir: str, grid: Grid = Grid(), rows: DataFrame | None = None) -> DataFrame:
+    """(t, z, y, x, u, v, w, c, dp, n): all members pooled; empty cells drift east with mean tracer and thickness.
+
+    Lines are scanned and added up once; the roll-up and the means read the sums."""
+    return field_of(spark, cell_sums(cell_rows(spark, sf_dir, grid) if rows is None else rows), grid)
 
 
 def build_member_field(spark: SparkSession, sf_dir: str, grid: Grid = Grid(), rows: DataFrame | None = None) -> DataFrame:
     """(member, t, z, y, x, u, v, w, c, dp, n): the pooled field plus half of each member's own anomaly (0 where it has no rows)."""
-    cells = cell_rows(spark, sf_dir, grid) if rows is None else rows
-    base = build_field(spark, sf_dir, grid, cells).drop("n")
-    means = cells.agg(*[(F.sum(s) / F.count("*")).alias(f"m{s}") for s in SUMS])
-    own = _sums(cells, "member", "t", "z", "y", "x")
+    own = cell_sums(cell_rows(spark, sf_dir, grid) if rows is None else rows)
+    base = field_of(spark, own, grid).drop("n")
     every = base.withColumn("member", F.explode(F.sequence(F.lit(0), F.lit(grid.members - 1))))
-    full = every.join(own, ["member", "t", "z", "y", "x"], "left").crossJoin(F.broadcast(means))
+    full = every.join(own, ["member", "t", "z", "y", "x"], "left").crossJoin(F.broadcast(_means(own)))
     half = lambda a: F.coalesce(a * 0.5, F.lit(0.0))
     return full.select(
         "member", "t", "z", "y", "x",

@@ -5,6 +5,7 @@ y, z and time).  The expressions are those of the kernel in the same order, so p
 
 from __future__ import annotations
 
+from driftgrid.kernel.metric import Metric
 from driftgrid.model.spec import CUTOFF, HORIZON, SOUTH, Box, Grid, SeedQuery
 from driftgrid.oracle.field_sql import base_cte, member_cte
 
@@ -15,7 +16,7 @@ def d(v: float) -> str:
 
 def _sampled(source: str, names: str, x: str, y: str, z: str, num: str, den: int, tag: str, g: Grid) -> str:
     """A query over `source` (all its columns kept) with columns {tag}_{name}: the field at a position and time num / den."""
-    lists = {"u": "fu", "v": "fv", "w": "fw", "c": "fc"}
+    lists = {"u": "fu", "v": "fv", "w": "fw", "c": "fc", "p": "fp"}  # p: layer thickness
     q = f"SELECT *, floor({x}) AS fx_, least(greatest({y}, {d(0.0)}), {d(g.ny - 1.0)}) AS yy_, least(greatest({z}, {d(0.0)}), {d(g.nz - 1.0)}) AS zz_, least(greatest(CAST({num} AS DOUBLE) / {d(float(den))}, {d(0.0)}), {d(g.nt - 1.0)}) AS tt_, {x} AS xx_ FROM ({source})"
     q = f"SELECT *, xx_ - fx_ AS a_, yy_ - floor(yy_) AS b_, zz_ - floor(zz_) AS g_, tt_ - floor(tt_) AS d_, CAST(fx_ AS BIGINT) AS i_, CAST(floor(yy_) AS BIGINT) AS j_, CAST(floor(zz_) AS BIGINT) AS k_, CAST(floor(tt_) AS BIGINT) AS s_ FROM ({q})"
     rows = []
@@ -35,8 +36,19 @@ def _sampled(source: str, names: str, x: str, y: str, z: str, num: str, den: int
     return f"SELECT * EXCLUDE ({', '.join(drop)}), " + ", ".join(f"{lerp(f'z{n}0_', f'z{n}1_', 'd_')} AS {tag}_{n}" for n in names) + f" FROM ({q})"
 
 
-def _stepped(source: str, g: Grid, steady: bool, sign: int = 1) -> str:
+def _indexed(source: str, tag: str, y: str, g: Grid, metric: Metric) -> str:
+    """The velocity of one stage in cells per slice: cosines of rows are read from a table, linearly."""
+    at = f"least(greatest({y}, {d(0.0)}), {d(g.ny - 1.0)})"
+    table = "[" + ", ".join(d(c) for c in metric.coslat) + "]"
+    low, high = f"{table}[CAST(floor({at}) AS BIGINT) + 1]", f"{table}[least(CAST(floor({at}) AS BIGINT) + 1, {g.ny - 1}) + 1]"
+    cos, r = f"({low} + ({high} - {low}) * ({at} - floor({at})))", d(metric.radius)
+    return f"SELECT * REPLACE ({tag}_u / ({r} * {cos}) AS {tag}_u, {tag}_v / {r} AS {tag}_v, {tag}_w / {tag}_p AS {tag}_w) FROM ({source})"
+
+
+def _stepped(source: str, g: Grid, steady: bool, sign: int = 1, metric: Metric | None = None) -> str:
     """Columns x2, y2, z2: positions after one step from columns x, y, z and step number nn."""
+    if metric is not None:
+        return _metric_stepped(source, g, steady, sign, metric)
     h, den = g.h * sign, 2 * g.steps
     half, full = ("2 * nn", "2 * nn") if steady else (f"2 * nn + {sign}", f"2 * nn + {2 * sign}")
     q = _sampled(source, "uvw", "x", "y", "z", "2 * nn", den, "k1", g)
@@ -47,8 +59,20 @@ def _stepped(source: str, g: Grid, steady: bool, sign: int = 1) -> str:
     return f"SELECT * EXCLUDE ({drop}), {mix('x', 'u')} AS x2, {mix('y', 'v')} AS y2, least(greatest({mix('z', 'w')}, {d(0.0)}), {d(g.nz - 1.0)}) AS z2 FROM ({q})"
 
 
+def _metric_stepped(source: str, g: Grid, steady: bool, sign: int, metric: Metric) -> str:
+    h, den = g.h * sign, 2 * g.steps
+    half, full = ("2 * nn", "2 * nn") if steady else (f"2 * nn + {sign}", f"2 * nn + {2 * sign}")
+    q = _indexed(_sampled(source, "uvwp", "x", "y", "z", "2 * nn", den, "k1", g), "k1", "y", g, metric)
+    for tag, prev, gain, num in (("k2", "k1", h * 0.5, half), ("k3", "k2", h * 0.5, half), ("k4", "k3", h, full)):
+        y = f"(y + {d(gain)} * {prev}_v)"
+        q = _indexed(_sampled(q, "uvwp", f"x + {d(gain)} * {prev}_u", y, f"z + {d(gain)} * {prev}_w", num, den, tag, g), tag, y, g, metric)
+    mix = lambda p, n: f"{p} + {d(h / 6.0)} * (k1_{n} + {d(2.0)} * k2_{n} + {d(2.0)} * k3_{n} + k4_{n})"
+    drop = ", ".join(f"k{i}_{n}" for i in (1, 2, 3, 4) for n in "uvwp")
+    return f"SELECT * EXCLUDE ({drop}), {mix('x', 'u')} AS x2, {mix('y', 'v')} AS y2, least(greatest({mix('z', 'w')}, {d(0.0)}), {d(g.nz - 1.0)}) AS z2 FROM ({q})"
+
+
 def _packed(table: str, order: str) -> str:
-    return f"SELECT list(u ORDER BY {order}) AS fu, list(v ORDER BY {order}) AS fv, list(w ORDER BY {order}) AS fw, list(c ORDER BY {order}) AS fc FROM {table}"
+    return f"SELECT list(u ORDER BY {order}) AS fu, list(v ORDER BY {order}) AS fv, list(w ORDER BY {order}) AS fw, list(c ORDER BY {order}) AS fc, list(dp ORDER BY {order}) AS fp FROM {table}"
 
 
 def _inside(box: Box, g: Grid) -> str:
@@ -71,9 +95,9 @@ def seeds_select(q: SeedQuery, g: Grid) -> str:
   FROM range({q.members}) a(m), {steps} b(n0), range({q.x[0]}, {q.x[1] + 1}, {q.stride}) e(x0), range({q.y[0]}, {q.y[1] + 1}, {q.stride}) f(y0), range({q.z[0]}, {q.z[1] + 1}, {q.stride}) i(z0)"""
 
 
-def particles_cte(g: Grid = Grid(), query: SeedQuery = SeedQuery(), dest: Box = SOUTH, cutoff: int = CUTOFF, horizon: int = HORIZON, stop_at_exit: bool = True, seeds: str | None = None) -> str:
+def particles_cte(g: Grid = Grid(), query: SeedQuery = SeedQuery(), dest: Box = SOUTH, cutoff: int = CUTOFF, horizon: int = HORIZON, stop_at_exit: bool = True, seeds: str | None = None, metric: Metric | None = None) -> str:
     """CTEs ending in `particles`: one finished row per seed.  Starts with WITH RECURSIVE."""
-    step = _stepped("SELECT live_.*, packed.*, n0 + k AS nn FROM (SELECT * FROM walk WHERE status = 'live') live_, packed", g, False)
+    step = _stepped("SELECT live_.*, packed.*, n0 + k AS nn FROM (SELECT * FROM walk WHERE status = 'live') live_, packed", g, False, 1, metric)
     step = _sampled(f"SELECT *, {_inside(dest, g)} AS in_, y2 < {d(0.0)} OR y2 > {d(g.ny - 1.0)} AS out_, k + 1 AS e_, n0 + k + 1 >= {g.last_step} AS end_ FROM ({step})", "c", "x2", "y2", "z2", "n0 + k + 1", g.steps, "at", g)
     travelling, run = "arrival_n < 0", f"arrival_n < 0 AND NOT out_ AND e_ < {cutoff}"
     stay = "arrival_n >= 0 AND in_ AND NOT out_"

@@ -1,25 +1,19 @@
 """Experiment workloads that trace particles, each with recursive DuckDB text as its second engine.
 
-The particle records of a run are a table in the shared folder; workloads on the same tables share it within a session, as one
-application reads another's output."""
+Every query starts from the given tables; nothing is kept between queries."""
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftgrid.analytics import fieldline, teleconnect
 from driftgrid.baselines import runtimes
-from driftgrid.cost import traffic as cost
 from driftgrid.engine.program import FieldlineProgram, RayProgram, TeleconnectionProgram
 from driftgrid.engine.traverse import TraversalResult, traverse
 from driftgrid.model import field as fields
-from driftgrid.model import placement as places
 from driftgrid.model import seeds as starts
-from driftgrid.model.halo import ghosted_cells
-from driftgrid.model.spec import EXCHANGE_SEEDS, Box, Grid, GroupLayout, Layout, SeedQuery
+from driftgrid.model.spec import EXCHANGE_SEEDS, Box, Grid, Layout, SeedQuery
 from driftgrid.oracle import recursive_sql as rsql
 from driftgrid.oracle.field_sql import base_cte
 from driftgrid.sources.scratch import cut
@@ -35,36 +29,25 @@ BACK_START, WORKERS = 60, 4
 #: Five named areas of columns: (name, x from, x to, y from, y to).
 AREAS = (("north_west", 0, 6, 4, 8), ("north_east", 6, 12, 4, 8), ("south_west", 0, 6, 0, 2), ("south_east", 6, 12, 0, 2), ("belt", 0, 12, 2, 4))
 
-_shared: dict[tuple, object] = {}
-
-
-def _once(spark: SparkSession, sf_dir: str, name: str, make: Callable):
-    key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _shared:
-        _shared[key] = make()
-    return _shared[key]
-
 
 def member_field(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _once(spark, sf_dir, "members", lambda: cut(fields.build_member_field(spark, sf_dir), "field"))
+    return fields.build_member_field(spark, sf_dir, GRID)
 
 
 def pooled_field(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _once(spark, sf_dir, "pooled", lambda: cut(fields.build_field(spark, sf_dir), "field"))
+    return fields.build_field(spark, sf_dir, GRID)
 
 
-def exchange_run(spark: SparkSession, sf_dir: str, stop_at_exit: bool = True) -> TraversalResult:
-    make = lambda: traverse(member_field(spark, sf_dir), starts.plan_seeds(spark, EXCHANGE_SEEDS, GRID), TeleconnectionProgram(stop_at_exit=stop_at_exit), GRID, LAYOUT)
-    return _once(spark, sf_dir, f"exchange{stop_at_exit}", make)
+def exchange_run(spark: SparkSession, sf_dir: str, stop_at_exit: bool = True, layout: Layout = LAYOUT, **options) -> TraversalResult:
+    return traverse(member_field(spark, sf_dir), starts.plan_seeds(spark, EXCHANGE_SEEDS, GRID), TeleconnectionProgram(stop_at_exit=stop_at_exit), GRID, layout, **options)
 
 
 def particles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return teleconnect.tidy(exchange_run(spark, sf_dir).gathered)
 
 
-def traces(spark: SparkSession, sf_dir: str, steady: bool = True) -> TraversalResult:
-    make = lambda: traverse(pooled_field(spark, sf_dir), starts.field_seeds(spark, GRID), FieldlineProgram(MAX_LEN, steady), POOLED, LAYOUT)
-    return _once(spark, sf_dir, f"traces{steady}", make)
+def traces(spark: SparkSession, sf_dir: str, steady: bool = True, layout: Layout = LAYOUT) -> TraversalResult:
+    return traverse(pooled_field(spark, sf_dir), starts.field_seeds(spark, GRID), FieldlineProgram(MAX_LEN, steady), POOLED, layout)
 
 
 def _records(p: DataFrame) -> DataFrame:
@@ -174,11 +157,18 @@ def region_transport_matrix(spark, sf_dir):
     return ends.join(at("0", "source"), ["cx0", "cy0"]).join(at("1", "destination"), ["cx1", "cy1"]).groupBy("source", "destination").agg(F.count("*").alias("n"))
 
 
+def gathered_field(spark, sf_dir, most: int = 1_000_000):
+    """The pooled field in the driver, for functions that close over it; raises where the grid has more than `most` cells."""
+    if GRID.nx * GRID.ny * GRID.nz * GRID.nt > most:
+        raise ValueError("this field is too large for a closure: trace it with traverse()")
+    return pooled_field(spark, sf_dir).toPandas()
+
+
 def rk4_udf_endpoint(spark, sf_dir):
     """One step from every seed by an Arrow UDF over a small field, which is broadcast with its size known from the grid."""
     from driftgrid.functions.udfs import step_udf
 
-    step = step_udf(pooled_field(spark, sf_dir).toPandas(), POOLED)  # grid-sized by construction
+    step = step_udf(gathered_field(spark, sf_dir), POOLED)
     s = starts.field_seeds(spark, GRID).withColumn("e", step("x0", "y0", "z0"))
     return s.select("seed_id", *[F.round(F.col(f"e.{c}"), 6).alias(c) for c in "xyz"])
 
@@ -187,7 +177,7 @@ def trace_udtf(spark, sf_dir):
     """Fieldlines as a table function in SQL."""
     from driftgrid.functions.udfs import register_trace
 
-    register_trace(spark, "driftgrid_trace", pooled_field(spark, sf_dir).toPandas(), POOLED)
+    register_trace(spark, "driftgrid_trace", gathered_field(spark, sf_dir), POOLED)
     starts.field_seeds(spark, GRID).createOrReplaceTempView("driftgrid_seeds")
     return spark.sql(f"SELECT s.seed_id, t.n, round(t.x, 6) AS x, round(t.y, 6) AS y, round(t.z, 6) AS z FROM driftgrid_seeds s, LATERAL driftgrid_trace(s.x0, s.y0, s.z0, {MAX_LEN}) t")
 
@@ -198,57 +188,14 @@ def lockstep_fieldlines(spark, sf_dir):
     return fieldline.trace_summary(r.gathered)
 
 
-def traffic_by_halo(spark, sf_dir):
-    """Handoffs, rounds, bytes and replication of fieldlines as the halo grows: more copies, fewer messages."""
-    rows = []
-    for halo in (2, 3, 4):
-        lay = Layout(2, 2, 2, halo, 24)
-        r = traverse(pooled_field(spark, sf_dir), starts.field_seeds(spark, GRID), FieldlineProgram(MAX_LEN), POOLED, lay, variables=("u", "v", "w"))
-        total = r.hops.agg(F.count("*").alias("n"), F.coalesce(F.sum("bytes"), F.lit(0)).alias("b")).first()
-        rows.append((halo, r.rounds, total.n, total.b, sum(ghosted_cells(GRID, lay)) / (GRID.nx * GRID.ny * GRID.nz)))
-    return spark.createDataFrame(rows, "halo int, rounds int, handoffs long, bytes long, replication double")
-
-
 def fine_hops(spark, sf_dir) -> DataFrame:
-    make = lambda: traverse(pooled_field(spark, sf_dir), starts.field_seeds(spark, GRID), FieldlineProgram(MAX_LEN), POOLED, FINE, variables=("u", "v", "w"))
-    return _once(spark, sf_dir, "fine", make).hops
-
-
-def traffic_by_tier(spark, sf_dir):
-    place = places.placement_table(spark, FINE, 8, GroupLayout(steppers=2, shared=("communicator",)))
-    return cost.traffic(cost.route_hops(fine_hops(spark, sf_dir), place), "tier")
-
-
-def placement_comparison(spark, sf_dir):
-    """The same hops under round-robin, bisection and flow-aligned placements: what crosses workers, and how uneven it is."""
-    hops = fine_hops(spark, sf_dir)
-    flow = {(r.from_block, r.to_block): r["count"] for r in hops.groupBy("from_block", "to_block").count().collect()}  # blocks, not particles
-    weight: dict[int, float] = {}
-    for (_, b), n in flow.items():
-        weight[b] = weight.get(b, 0.0) + n
-    plans = {"round_robin": {b: b % WORKERS for b in range(FINE.blocks)}, "bisection": places.partition_rcb(weight, FINE, WORKERS), "flow_aligned": places.partition_flow_aligned(flow, FINE, WORKERS)}
-    rows = []
-    for name, plan in plans.items():
-        load = [sum(weight.get(b, 0.0) for b in plan if plan[b] == w) for w in range(WORKERS)]
-        cross = sum(n for (a, b), n in flow.items() if plan[a] != plan[b])
-        rows.append((name, sum(flow.values()), cross, max(load) * WORKERS / max(sum(load), 1e-9), sum(plan[b] != b % WORKERS for b in plan)))
-    return spark.createDataFrame(rows, "placement string, hops long, crossing long, imbalance double, blocks_moved int")
-
-
-def master_simulation(spark, sf_dir):
-    """Blocks loaded on demand under one master, by cache size."""
-    visits = fine_hops(spark, sf_dir).select((F.col("seed_id") % WORKERS).cast("int").alias("worker"), F.col("round").alias("turn"), "seed_id", F.col("to_block").alias("block_id"))
-    out = None
-    for cache in (1, 2, 4):
-        one = runtimes.simulate_master(visits, cache).withColumn("cache", F.lit(cache))
-        out = one if out is None else out.union(one)
-    return out
+    return traverse(pooled_field(spark, sf_dir), starts.field_seeds(spark, GRID), FieldlineProgram(MAX_LEN), POOLED, FINE, variables=("u", "v", "w")).hops
 
 
 TRACED = {f.__name__: f for f in (
     exchange_particles, exchange_literal, exchange_monthly, exchange_monthly_chained, arrival_map_jan_jul, arrival_probability, probability_difference, member_convergence,
     member_spread, arrival_cube, reach_both_members, reach_only_first, box_teleconnection, fieldline_points, fieldline_merged, steady_vs_unsteady, backward_traces,
-    cloud_seeded_trace, ray_accumulation, region_transport_matrix, rk4_udf_endpoint, trace_udtf, lockstep_fieldlines, traffic_by_halo, traffic_by_tier, placement_comparison, master_simulation)}
+    cloud_seeded_trace, ray_accumulation, region_transport_matrix, rk4_udf_endpoint, trace_udtf, lockstep_fieldlines)}
 
 
 def _sql() -> dict[str, str]:

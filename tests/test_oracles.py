@@ -5,9 +5,9 @@ from conftest import SMALL, rows_of
 from pyspark.sql import functions as F
 
 from driftgrid.model import field as fields
-from driftgrid.workloads import plain, plain_sql, traced
+from driftgrid.workloads import costs, plain, plain_sql, traced
 
-CASES = {**{n: (f, plain_sql.SQL[n]) for n, f in plain.PLAIN.items() if n in plain_sql.SQL}, **{n: (f, traced.SQL[n]) for n, f in traced.TRACED.items() if n in traced.SQL}}
+CASES = {**{n: (f, plain_sql.SQL[n]) for n, f in plain.PLAIN.items() if n in plain_sql.SQL}, **{n: (f, traced.SQL[n]) for n, f in traced.TRACED.items() if n in traced.SQL}, **{n: (f, costs.SQL[n]) for n, f in costs.RUNS.items() if n in costs.SQL}}
 #: At this size some of their values lie half-way between two roundings.
 TIES = {"ensemble_ttest", "ensemble_ttest_welch"}
 SLOW = {"member_field_cells", "exchange_literal", "exchange_monthly_chained", "cloud_seeded_trace", "lockstep_fieldlines"}

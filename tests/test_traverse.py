@@ -168,3 +168,30 @@ def test_blocks_stay_where_they_are(spark, pooled):
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert plan.split("InMemoryRelation")[0].count("Exchange hashpartitioning") == 1, plan[:4000]
     own.unpersist()
+
+
+def test_a_lost_particle_raises(spark, pooled):
+    class Careless(FieldlineProgram):
+        """Forgets one particle."""
+
+        def advance(self, p, block, out):
+            FieldlineProgram.advance(self, p.take(p.seed_id != 2), block, out)
+
+    with pytest.raises(RuntimeError, match="96 particles were admitted"):
+        traverse(pooled, starts.field_seeds(spark, GRID), Careless(5), ONE, Layout(2, 2, 1, 3, 24))
+
+
+def test_ranks_number_a_workers_rows(spark):
+    from driftgrid.engine.traverse import ranked
+
+    rows = [(i % 3, i, (i * 7) % 4) for i in range(500)]
+    got = ranked(spark.createDataFrame(rows, "worker int, seed_id long, k int"), F.col("k")).toPandas()
+    for _, own in got.groupby("worker"):
+        assert sorted(own["rank"]) == list(range(1, len(own) + 1))
+        assert own.sort_values("rank").k.is_monotonic_increasing
+
+
+def test_lines_are_scanned_once(spark):
+    for build in (fields.build_field, fields.build_member_field):
+        plan = build(spark, SMALL)._jdf.queryExecution().executedPlan().toString()
+        assert "lineitem" not in plan and "CartesianProduct" not in plan  # the plan starts from the stored sums

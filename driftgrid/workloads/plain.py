@@ -25,6 +25,7 @@ GRID = Grid()
 BLOCKS = Layout(4, 4, 4, 1, 24)
 load = fields.load
 VARS = ("u", "v", "w", "c", "dp")
+QUARTERS = (0.25, 0.5, 0.9)
 
 
 def r6(df: DataFrame, *names: str) -> DataFrame:
@@ -207,7 +208,10 @@ def distinct_cells_exact(spark, sf):
 
 
 def distinct_cells_approx(spark, sf):
-    return fields.cell_rows(spark, sf).groupBy("t").agg(F.approx_count_distinct(F.struct("z", "y", "x"), 0.02).alias("cells"))
+    """Occupied cells by slice from sketches, beside the exact number: is the sketch within 5 %?"""
+    cell = F.struct("z", "y", "x")
+    n = fields.cell_rows(spark, sf).groupBy("t").agg(F.count_distinct("z", "y", "x").alias("cells"), F.approx_count_distinct(cell, 0.01).alias("about"))
+    return n.select("t", "cells", (F.abs(F.col("about") - F.col("cells")) <= 0.05 * F.col("cells")).alias("close"))
 
 
 def layer_percentiles(spark, sf):
@@ -216,8 +220,14 @@ def layer_percentiles(spark, sf):
 
 
 def layer_percentiles_approx(spark, sf):
-    li = load(spark, sf, "lineitem").select("l_linenumber", "l_extendedprice")
-    return li.groupBy((F.col("l_linenumber") - 1).alias("z")).agg(*[F.percentile_approx("l_extendedprice", q, 10000).alias(f"p{int(q * 100)}") for q in (0.25, 0.5, 0.9)])
+    """Percentiles from sketches: is the rank of each within 1 / 1,000 of the rows of the rank asked for?"""
+    li = load(spark, sf, "lineitem").select((F.col("l_linenumber") - 1).alias("z"), "l_extendedprice")
+    about = li.groupBy("z").agg(*[F.percentile_approx("l_extendedprice", q, 10000).alias(f"p{int(q * 100)}") for q in QUARTERS])
+    both = li.join(F.broadcast(about), "z").groupBy("z")  # one row a layer
+    share = lambda c: F.count(F.when(c, 1)) / F.count("*")
+    ranks = both.agg(F.count("*").alias("n"), *[f(q, F.col(f"p{int(q * 100)}")) for q in QUARTERS for f in (
+        lambda q, p: share(F.col("l_extendedprice") < p).alias(f"lo{int(q * 100)}"), lambda q, p: share(F.col("l_extendedprice") <= p).alias(f"hi{int(q * 100)}"))])
+    return ranks.select("z", "n", *[((F.col(f"lo{int(q * 100)}") <= q + 0.001) & (F.col(f"hi{int(q * 100)}") >= q - 0.001)).alias(f"close{int(q * 100)}") for q in QUARTERS])
 
 
 def value_histogram(spark, sf):

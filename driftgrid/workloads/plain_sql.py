@@ -23,13 +23,19 @@ def _block(x: str, y: str, z: str) -> str:
     return f"CAST(({part(z, bz)} * {BLOCKS.by} + {part(y, by)}) * {BLOCKS.bx} + {part(x, bx)} AS INTEGER)"
 
 
-def _ttest(source: str, a: str, b: str, keys: str, kind: str) -> str:
+def _ttest(source: str, a: str, b: str, keys: str, kind: str, rounded: bool = True) -> str:
     s = f"""s AS (SELECT {keys}, CAST(count(c) FILTER ({a}) AS DOUBLE) AS na, CAST(count(c) FILTER ({b}) AS DOUBLE) AS nb, avg(c) FILTER ({a}) AS ma, avg(c) FILTER ({b}) AS mb,
   var_samp(c) FILTER ({a}) AS sa, var_samp(c) FILTER ({b}) AS sb FROM {source} GROUP BY ALL)"""
     if kind == "pooled":
         q = "SELECT *, na + nb - 2 AS df, sqrt(((na - 1) * sa + (nb - 1) * sb) / (na + nb - 2) * (1 / na + 1 / nb)) AS se FROM s"
     else:
         q = "SELECT *, (sa / na + sb / nb) * (sa / na + sb / nb) / nullif(sa / na * sa / na / (na - 1) + sb / nb * sb / nb / (nb - 1), 0) AS df, sqrt(sa / na + sb / nb) AS se FROM s"
+    if not rounded:  # with p: for an even number of degrees of freedom it is a finite sum of powers of the squared cosine
+        return f"""{s}, t AS (SELECT {keys}, ma - mb AS mean_diff, CASE WHEN se > 0 THEN (ma - mb) / se END AS t_value, df FROM ({q})
+), factor(j, f) AS (SELECT CAST(0 AS BIGINT), CAST(1 AS DOUBLE) UNION ALL SELECT j + 1, f * (2 * j + 1) / (2 * j + 2) FROM factor WHERE j < 500
+), term AS (SELECT list(f ORDER BY j) AS fs FROM factor
+), p AS (SELECT t.*, 1 - abs(t_value) / sqrt(df + t_value * t_value) * list_sum(list_transform(fs[1:CAST(df / 2 AS BIGINT)], lambda f, i: f * pow(df / (df + t_value * t_value), i - 1))) AS p FROM t, term)
+SELECT {keys}, round(mean_diff, 6) AS mean_diff, round(t_value, 6) AS t_value, df, round(p, 6) AS p_value, p < CAST(0.05 AS DOUBLE) AS significant FROM p"""
     return f"{s} SELECT {keys}, round(ma - mb, 6) AS mean_diff, round(CASE WHEN se > 0 THEN (ma - mb) / se END, 6) AS t_value, round(df, 6) AS df FROM ({q})"
 
 
@@ -56,6 +62,7 @@ SQL = {
     "range_query_points": BASE + "SELECT t, z, y, x, round(c, 6) AS c FROM base WHERE z <= 1 AND y >= 4 AND t BETWEEN 0 AND 11 AND c >= 384",
     "ensemble_ttest": MEMBERS + ", " + _ttest("field", "member < 4", "member >= 4", "z, y, x", "pooled"),
     "ensemble_ttest_welch": MEMBERS + ", " + _ttest("field", "member < 4", "member >= 4", "z, y, x", "welch"),
+    "ttest_p_values": MEMBERS.replace("WITH ", "WITH RECURSIVE ", 1) + ", " + _ttest("field", "member < 4", "member >= 4", "z, y, x", "pooled", rounded=False),
     "ensemble_ttest_paired": MEMBERS + """, d AS (SELECT t, z, y, x, sum(c) FILTER (member = 0) - sum(c) FILTER (member = 1) AS dc FROM field WHERE member IN (0, 1) GROUP BY ALL)
 SELECT z, y, x, round(avg(dc), 6) AS mean_diff, round(CASE WHEN stddev_samp(dc) > 0 THEN avg(dc) / (stddev_samp(dc) / sqrt(count(*))) END, 6) AS t_value, CAST(count(*) - 1 AS DOUBLE) AS df FROM d GROUP BY ALL""",
     "ten_member_ttest": "WITH " + rows_cte(GRID, "l_orderkey % 10") + ", own AS (SELECT l_linestatus, member, z, y, CAST(sum(tx) AS DOUBLE) / count(*) AS c FROM cell GROUP BY ALL), " + _ttest("own", "l_linestatus <> 'O'", "l_linestatus = 'O'", "z, y", "pooled"),
@@ -87,6 +94,8 @@ SELECT p.event_id, o.event_id AS before_id FROM p ASOF LEFT JOIN o ON p.user_id
 SELECT part, count(DISTINCT c_nationkey) AS nations FROM h1 JOIN h2 USING (l_suppkey) GROUP BY part""",
     "member_pivot": MEMBERS + "SELECT z, " + ", ".join(f"round(avg(c) FILTER (member = {m}), 6) AS m{m}" for m in range(8)) + " FROM field GROUP BY z",
     "distinct_cells_exact": "WITH " + rows_cte(GRID) + " SELECT t, count(DISTINCT (z, y, x)) AS cells FROM cell GROUP BY t",
+    "distinct_cells_approx": "WITH " + rows_cte(GRID) + " SELECT t, count(DISTINCT (z, y, x)) AS cells, true AS close FROM cell GROUP BY t",
+    "layer_percentiles_approx": "SELECT l_linenumber - 1 AS z, count(*) AS n, true AS close25, true AS close50, true AS close90 FROM lineitem GROUP BY 1",
     "layer_percentiles": "SELECT l_linenumber - 1 AS z, " + ", ".join(f"round(quantile_cont(l_extendedprice, {q}), 6) AS p{int(q * 100)}" for q in (0.25, 0.5, 0.9)) + " FROM lineitem GROUP BY 1",
     "value_histogram": "SELECT CAST(floor(value / 10) AS BIGINT) AS bin, count(*) AS n FROM events GROUP BY 1",
     "moving_mean_field": BASE + "SELECT t, z, y, x, round(avg(c) OVER (PARTITION BY z, y, x ORDER BY t ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING), 6) AS c_smooth FROM base",

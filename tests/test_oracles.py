@@ -9,7 +9,7 @@ from driftgrid.workloads import costs, plain, plain_sql, traced
 
 CASES = {**{n: (f, plain_sql.SQL[n]) for n, f in plain.PLAIN.items() if n in plain_sql.SQL}, **{n: (f, traced.SQL[n]) for n, f in traced.TRACED.items() if n in traced.SQL}, **{n: (f, costs.SQL[n]) for n, f in costs.RUNS.items() if n in costs.SQL}}
 #: At this size some of their values lie half-way between two roundings.
-TIES = {"ensemble_ttest", "ensemble_ttest_welch"}
+TIES = {"ensemble_ttest", "ensemble_ttest_welch", "ttest_p_values"}
 SLOW = {"member_field_cells", "exchange_literal", "exchange_monthly_chained", "cloud_seeded_trace", "lockstep_fieldlines"}
 
 
@@ -30,12 +30,24 @@ def test_query_is_close_to_sql(spark, duck, name):
 
 def test_queries_without_sql_run(spark):
     assert plain.eof_modes(spark, SMALL).count() == 672
-    p = plain.ttest_p_values(spark, SMALL).filter("p_value is not null").agg(F.min("p_value"), F.max("p_value")).first()
-    assert 0 <= p[0] <= p[1] <= 1
-    exact, near = plain.distinct_cells_exact(spark, SMALL), plain.distinct_cells_approx(spark, SMALL)
-    off = exact.join(near.withColumnRenamed("cells", "about"), "t").agg(F.max(F.abs(F.col("about") / F.col("cells") - 1))).first()[0]
-    assert off <= 0.1
-    assert plain.layer_percentiles_approx(spark, SMALL).count() == 7
+    placed = {r.placement: r for r in costs.placement_comparison(spark, SMALL).collect()}
+    assert len({r.hops for r in placed.values()}) == 1 and placed["round_robin"].blocks_moved == 0
+    assert placed["flow_aligned"].crossing < placed["round_robin"].crossing  # what that placement is for
+    assert all(0 <= r.crossing <= r.hops and 1 <= r.imbalance <= 4 for r in placed.values())
+
+
+def test_repartition_by_hand(spark):
+    """Two slabs whose visits lie at opposite ends of the box."""
+    from driftgrid.model.halo import ghosted_cells
+    from driftgrid.model.spec import Layout
+
+    lay = Layout(4, 1, 1, 2, 12)
+    visits = spark.createDataFrame([(0, 0, 6), (0, 1, 2), (0, 2, 2), (0, 3, 2), (1, 0, 2), (1, 1, 2), (1, 2, 2), (1, 3, 6)], "slab int, block_id int, visits long")
+    first, second = costs.repartition_costs(spark, visits, lay, workers=2).orderBy("slab").collect()
+    # blocks 0 | 1 2 3 in the first slab, 0 1 2 | 3 in the second, 0 1 | 2 3 over both
+    assert (first.blocks_moved, first.field_bytes, second.blocks_moved) == (0, 0, 2)
+    assert second.field_bytes == sum(ghosted_cells(costs.GRID, lay)[b] for b in (1, 2)) * 12 * 4 * 8 * 8
+    assert (first.static_imbalance, first.dynamic_imbalance) == (8 / 6, 1.0) and (second.static_imbalance, second.dynamic_imbalance) == (8 / 6, 1.0)
 
 
 def test_scans_are_pruned_and_filtered(spark):

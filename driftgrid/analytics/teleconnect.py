@@ -51,7 +51,7 @@ def member_spread(prob: DataFrame) -> DataFrame:
 def measure_spread(monthly: DataFrame, measures=("arrival_time", "residence_time", "mean_c")) -> DataFrame:
     """Spread over members of the monthly fold's measures, by start cell and month."""
     each = [f(m) for m in measures for f in (
-        lambda m: F.round(F.avg(m), 6).alias(f"mean_{m}"), lambda m: F.round(F.stddev_samp(m), 6).alias(f"std_{m}"), lambda m: F.round(F.max(m) - F.min(m), 6).alias(f"range_{m}"))]
+        lambda m: F.round(F.avg(m), 9).alias(f"mean_{m}"), lambda m: F.round(F.stddev_samp(m), 9).alias(f"std_{m}"), lambda m: F.round(F.max(m) - F.min(m), 9).alias(f"range_{m}"))]  # means of rounded numbers often end in a 5
     return monthly.groupBy("x0", "y0", "z0", "month").agg(F.count("*").alias("members"), *each)
 
 

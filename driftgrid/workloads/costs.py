@@ -299,7 +299,7 @@ FROM named JOIN sizes USING (cfg) LEFT JOIN n USING (cfg)"""
 SELECT worker, max(loads) AS loads, max(evictions) AS evictions, CAST(cache AS INTEGER) AS cache FROM lru GROUP BY worker, cache"""
     records = traced.SQL["exchange_particles"]
     tidy = records[: records.rindex(" SELECT seed_id, member, n0")]
-    spread = ", ".join(f"round(avg({v}), 6) AS mean_{v}, round(stddev_samp({v}), 6) AS std_{v}, round(max({v}) - min({v}), 6) AS range_{v}" for v in ("arrival_time", "residence_time", "mean_c"))
+    spread = ", ".join(f"round(avg({v}), 9) AS mean_{v}, round(stddev_samp({v}), 9) AS std_{v}, round(max({v}) - min({v}), 9) AS range_{v}" for v in ("arrival_time", "residence_time", "mean_c"))
     monthly = traced.SQL["exchange_monthly"].removesuffix(" SELECT * FROM monthly")
     halos = ", ".join(f"({b}, {elastic_bytes(h)}, {h}, {round(replication(GRID, FINE, h), 6)!r})" for b in BUDGETS for h in range(2, 13))
     return {

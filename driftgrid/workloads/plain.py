@@ -73,7 +73,8 @@ def ten_member_ttest(spark, sf):
 
 
 def ttest_p_values(spark, sf):
-    return r6(st.with_p_value(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7))), "mean_diff", "t_value", "p_value")
+    tests = st.with_p_value(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7)))
+    return tests.withColumns({n: F.round(n, 9) for n in ("mean_diff", "t_value", "p_value")})  # some differences are half-way at six digits
 
 
 def pointwise_difference(spark, sf):

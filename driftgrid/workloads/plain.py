@@ -25,6 +25,7 @@ GRID = Grid()
 BLOCKS = Layout(4, 4, 4, 1, 24)
 load = fields.load
 VARS = ("u", "v", "w", "c", "dp")
+UP = 3.3e-8
 QUARTERS = (0.25, 0.5, 0.9)
 
 
@@ -32,6 +33,11 @@ def r6(df: DataFrame, *names: str) -> DataFrame:
     return df.withColumns({n: F.round(n, 6) for n in names})
 
 
+def _up(df: DataFrame, *names: str) -> DataFrame:
+    """Six digits of means of few whole numbers, which often lie half-way: those go up, whatever the order of a sum left in the last bit."""
+    return df.withColumns({n: F.round(F.col(n) + UP, 6) for n in names})
+
+
 def field_cells(spark, sf):
     return r6(fields.build_field(spark, sf), *VARS)
 
@@ -53,11 +59,11 @@ def range_query_points(spark, sf):
 
 
 def ensemble_ttest(spark, sf):
-    return r6(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7)), "mean_diff", "t_value", "df")
+    return _up(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7)), "mean_diff", "t_value", "df")
 
 
 def ensemble_ttest_welch(spark, sf):
-    return r6(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7), kind="welch"), "mean_diff", "t_value", "df")
+    return _up(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7), kind="welch"), "mean_diff", "t_value", "df")
 
 
 def ensemble_ttest_paired(spark, sf):
@@ -69,12 +75,12 @@ def ten_member_ttest(spark, sf):
     rows = fields.cell_rows(spark, sf, GRID, "l_orderkey % 10")
     own = rows.groupBy("l_linestatus", "member", "z", "y").agg((F.sum("tx") / F.count("*")).alias("c"))
     tagged = own.withColumn("member", F.col("member") + F.when(F.col("l_linestatus") == "O", 10).otherwise(0))
-    return r6(st.ensemble_ttest(tagged, tuple(range(10)), tuple(range(10, 20)), keys=("z", "y")), "mean_diff", "t_value", "df")
+    return _up(st.ensemble_ttest(tagged, tuple(range(10)), tuple(range(10, 20)), keys=("z", "y")), "mean_diff", "t_value", "df")
 
 
 def ttest_p_values(spark, sf):
     tests = st.with_p_value(st.ensemble_ttest(member_field(spark, sf), (0, 1, 2, 3), (4, 5, 6, 7)))
-    return tests.withColumns({n: F.round(n, 9) for n in ("mean_diff", "t_value", "p_value")})  # some differences are half-way at six digits
+    return _up(tests, "mean_diff", "t_value", "p_value")
 
 
 def pointwise_difference(spark, sf):

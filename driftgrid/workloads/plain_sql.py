@@ -9,6 +9,7 @@ from driftgrid.oracle.recursive_sql import seeds_select
 
 GRID = Grid()
 BLOCKS = Layout(4, 4, 4, 1, 24)
+UP = "CAST(0.000000033 AS DOUBLE)"  # half-way values go up, as in the queries
 BASE, MEMBERS = "WITH " + base_cte(GRID) + " ", "WITH " + member_cte(GRID) + " "
 SEEDS = seeds_select(EXCHANGE_SEEDS, GRID)
 
@@ -35,8 +36,8 @@ def _ttest(source: str, a: str, b: str, keys: str, kind: str, rounded: bool = Tr
 ), factor(j, f) AS (SELECT CAST(0 AS BIGINT), CAST(1 AS DOUBLE) UNION ALL SELECT j + 1, f * (2 * j + 1) / (2 * j + 2) FROM factor WHERE j < 500
 ), term AS (SELECT list(f ORDER BY j) AS fs FROM factor
 ), p AS (SELECT t.*, 1 - abs(t_value) / sqrt(df + t_value * t_value) * list_sum(list_transform(fs[1:CAST(df / 2 AS BIGINT)], lambda f, i: f * pow(df / (df + t_value * t_value), i - 1))) AS p FROM t, term)
-SELECT {keys}, round(mean_diff, 9) AS mean_diff, round(t_value, 9) AS t_value, df, round(p, 9) AS p_value, p < CAST(0.05 AS DOUBLE) AS significant FROM p"""
-    return f"{s} SELECT {keys}, round(ma - mb, 6) AS mean_diff, round(CASE WHEN se > 0 THEN (ma - mb) / se END, 6) AS t_value, round(df, 6) AS df FROM ({q})"
+SELECT {keys}, round(mean_diff + {UP}, 6) AS mean_diff, round(t_value + {UP}, 6) AS t_value, df, round(p + {UP}, 6) AS p_value, p < CAST(0.05 AS DOUBLE) AS significant FROM p"""
+    return f"{s} SELECT {keys}, round(ma - mb + {UP}, 6) AS mean_diff, round(CASE WHEN se > 0 THEN (ma - mb) / se END + {UP}, 6) AS t_value, round(df + {UP}, 6) AS df FROM ({q})"
 
 
 def _seat(key: str) -> str:

@@ -15,18 +15,18 @@ def micros(ts: str):
 def arrival_stats(events: DataFrame, source: str = "signup", dest: str = "purchase") -> DataFrame:
     """Per user: microseconds from the first source event to the first later destination event, how many destination events
     follow it without a break, and the mean value of the events in between."""
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    e = events.select("user_id", "event_id", "event_type", "ts", F.round(F.col("value") * 100).cast("long").alias("cents"), F.row_number().over(w).alias("k"))
-    first = e.groupBy("user_id").agg(F.min(F.when(F.col("event_type") == source, F.col("k"))).alias("k0"), F.min_by("ts", F.when(F.col("event_type") == source, F.col("k"))).alias("t0"))
-    e = e.join(first, "user_id").filter("k0 is not null and k > k0")
-    arrive = e.groupBy("user_id").agg(F.min(F.when(F.col("event_type") == dest, F.col("k"))).alias("k1"))
-    e = e.join(arrive, "user_id")
-    leave = e.groupBy("user_id").agg(F.min(F.when((F.col("k") > F.col("k1")) & (F.col("event_type") != dest), F.col("k"))).alias("k2"), F.max("k").alias("last"))
-    e = e.join(leave, "user_id")
+    turn, whole = Window.partitionBy("user_id").orderBy("ts", "event_id"), Window.partitionBy("user_id")
+    e = events.select("user_id", "event_type", micros("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"), F.row_number().over(turn).alias("k"))
+    first = lambda c: F.min(F.when(c, F.struct("k", "us"))).over(whole)  # noqa: E731  all windows share one shuffle and one sort
+    k, kind = F.col("k"), F.col("event_type")
+    e = e.withColumn("s", first(kind == source)).filter("k > s.k")
+    e = e.withColumn("a", first(kind == dest))
+    e = e.withColumn("l", first((k > F.col("a.k")) & (kind != dest)))
+    before = F.coalesce(k < F.col("a.k"), F.lit(True))
+    staying = (k > F.col("a.k")) & F.coalesce(k < F.col("l.k"), F.lit(True))
     out = e.groupBy("user_id").agg(
-        F.max(F.when(F.col("k") == F.col("k1"), micros("ts") - micros("t0"))).alias("arrival_us"),
-        F.count(F.when((F.col("k") > F.col("k1")) & (F.col("k") < F.coalesce("k2", F.col("last") + 1)), 1)).alias("residence"),
-        F.sum(F.when(F.col("k") < F.coalesce("k1", F.col("last") + 1), F.col("cents"))).alias("c"), F.count(F.when(F.col("k") < F.coalesce("k1", F.col("last") + 1), 1)).alias("n"))
+        F.max(F.col("a.us") - F.col("s.us")).alias("arrival_us"), F.count(F.when(staying, 1)).alias("residence"),
+        F.sum(F.when(before, F.col("cents"))).alias("c"), F.count(F.when(before, 1)).alias("n"))
     return out.select("user_id", "arrival_us", "residence", F.round(F.when(F.col("n") > 0, F.col("c") / F.col("n") / 100.0), 6).alias("mean_value"))
 
 

@@ -19,10 +19,16 @@ STATE = "t0 long, arrival long, residence long, cents long, n long, stage int"
 BEFORE, TRAVELLING, ARRIVED, LEFT = range(4)
 
 
-def _machine(source: str, dest: str):
+def _machine(source: str, dest: str, idle: int | None):
+    """idle: microseconds of event time without an event after which a user's state is dropped, so states don't pile up."""
+
     def run(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        events = pd.concat(list(frames)).sort_values(["us", "event_id"])
         t0, arrival, residence, cents, n, stage = state.get if state.exists else (0, -1, 0, 0, 0, BEFORE)
-        for e in pd.concat(list(frames)).sort_values(["us", "event_id"]).itertuples():
+        for e in events.itertuples():
             if stage == BEFORE:
                 if e.event_type == source:
                     t0, stage = e.us, TRAVELLING
@@ -37,6 +43,8 @@ def _machine(source: str, dest: str):
                 else:
                     stage = LEFT
         state.update((int(t0), int(arrival), int(residence), int(cents), int(n), int(stage)))
+        if idle is not None:
+            state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), int(events.us.iloc[-1]) // 1000) + idle // 1000 + 1)
         if stage != BEFORE:
             yield pd.DataFrame({"user_id": [key[0]], "arrival_us": [arrival], "residence": [residence], "cents": [cents], "n": [n]})
 
@@ -50,11 +58,14 @@ def _timed(events: DataFrame, late: str):
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late), F.unix_micros
 
 
-def arrival_stream(events: DataFrame, source: str = "signup", dest: str = "purchase", late: str = "1 hour") -> DataFrame:
-    """Running statistics per user, in update mode.  Rows later than the watermark are dropped."""
+def arrival_stream(events: DataFrame, source: str = "signup", dest: str = "purchase", late: str = "1 hour", idle_days: float | None = None) -> DataFrame:
+    """Running statistics per user, in update mode.  Rows later than the watermark are dropped; with `idle_days`, a user without an
+    event for so long is forgotten, and would start anew."""
     rows, us = _timed(events, late)
-    rows = rows.select("user_id", "event_id", "event_type", us("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"))
-    return rows.groupBy("user_id").applyInPandasWithState(_machine(source, dest), OUT, STATE, "update", GroupStateTimeout.NoTimeout)
+    rows = rows.select("user_id", "event_id", "event_type", us("ts").alias("us"), F.round(F.col("value") * 100).cast("long").alias("cents"), "ts")  # ts carries the watermark
+    return rows.groupBy("user_id").applyInPandasWithState(
+        _machine(source, dest, None if idle_days is None else int(idle_days * 86_400_000_000)), OUT, STATE, "update",
+        GroupStateTimeout.NoTimeout if idle_days is None else GroupStateTimeout.EventTimeTimeout)
 
 
 def stream_files(spark: SparkSession, path: str, schema) -> DataFrame:
@@ -62,6 +73,17 @@ def stream_files(spark: SparkSession, path: str, schema) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
+def sliced(events: DataFrame, slices: int) -> str:
+    """The events as a folder of `slices` files in order of time, one after the other, as a feed would leave them; its path."""
+    root = f"{shared_dir(events.sparkSession)}/driftgrid-feed-{uuid.uuid4().hex}"
+    us = events.withColumn("us", micros("ts"))
+    edges = us.approxQuantile("us", [i / slices for i in range(1, slices)], 0.01)
+    slot = sum((F.col("us") >= e).cast("int") for e in edges) if edges else F.lit(0)
+    for i in range(slices):
+        us.withColumn("slot", F.lit(0) + slot).filter(F.col("slot") == i).drop("us", "slot").coalesce(1).write.mode("append").parquet(root)
+    return root
+
+
 def windowed_counts(events: DataFrame, size: str = "1 day", slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Counts and sums by event type in tumbling or sliding windows; the same call serves batch and stream."""
     rows, us = _timed(events, late)

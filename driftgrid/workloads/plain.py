@@ -10,6 +10,7 @@ from pyspark.sql.window import Window
 from driftgrid.analytics import events as ev
 from driftgrid.analytics import fields as fa
 from driftgrid.analytics.events import micros
+from driftgrid.baselines import runtimes
 from driftgrid.baselines import statistics as st
 from driftgrid.cost import epochs
 from driftgrid.cost import traffic as cost
@@ -290,10 +291,10 @@ def event_arrival_stats(spark, sf):
 
 
 def event_arrival_stream(spark, sf):
-    """The arrival machine as a stream over the same events; its final state is the batch result."""
+    """The arrival machine as a stream over the same events in six files, one a micro-batch, state carried between them; its final state is the batch result."""
     events = load(spark, sf, "events")
-    stream = spark.readStream.schema(events.schema).option("pathGlobFilter", "events.parquet").parquet(sf)
-    last = arrivals.final_state(arrivals.arrival_stream(stream, late="3650 days"), "user_id", ("n", "residence"))
+    stream = arrivals.stream_files(spark, arrivals.sliced(events, 6), events.schema)
+    last = arrivals.final_state(arrivals.arrival_stream(stream, late="1 day", idle_days=3650), "user_id", ("n", "residence"))
     last = last.filter("n > 0 or arrival_us >= 0")
     return last.select("user_id", F.when(F.col("arrival_us") >= 0, F.col("arrival_us")).alias("arrival_us"), "residence", F.round(F.when(F.col("n") > 0, F.col("cents") / F.col("n") / 100.0), 6).alias("mean_value"))
 
@@ -348,6 +349,18 @@ def token_counts_by_lang(spark, sf):
     return d.groupBy("lang").agg(F.count("*").alias("words"), F.sum(F.length("w")).alias("chars"))
 
 
+def word_counts_by_lang(spark, sf):
+    """The map-reduce baseline on text: how often each word occurs in each language; a map adds up its own rows first."""
+    def words(frames):
+        for f in frames:
+            w = f.assign(word=f["text"].fillna("").str.split(r"[ \n]+", regex=True)).explode("word")
+            w = w[w.word.fillna("") != ""]
+            yield w.groupby(["lang", "word"], dropna=False).size().rename("n").reset_index().astype({"n": "int64"})
+
+    d = load(spark, sf, "documents").select("lang", "text")
+    return runtimes.map_reduce(d, words, "lang string, word string, n long", ["lang", "word"], lambda p: p.groupBy("lang", "word").agg(F.sum("n").alias("n")))
+
+
 def label_rates(spark, sf):
     d = load(spark, sf, "documents").select("doc_id", "lang").join(load(spark, sf, "labels"), "doc_id")
     return d.groupBy("lang").agg(F.count("*").alias("n"), F.sum("quality").alias("good"), F.sum("toxic").alias("toxic"))
@@ -395,4 +408,4 @@ PLAIN = {f.__name__: f for f in (
     seeds_not_admitted, points_in_boxes, asof_event_before_purchase, interval_click_to_purchase, ship_slice_join, trade_transport_matrix, trade_rollup, trade_grouping_sets, hop_reachability,
     member_pivot, distinct_cells_exact, distinct_cells_approx, layer_percentiles, layer_percentiles_approx, value_histogram, moving_mean_field, range_frame_daily, rank_source_cells,
     topk_per_month, residence_islands, transition_lag, event_transition_matrix, event_arrival_stats, event_arrival_stream, union_round_outputs, conversation_traces, udaf_merge_trace, props_json, payload_strings,
-    payload_traffic, token_counts_by_lang, label_rates, embedding_arrays, tumbling_day, sliding_day, session_user, dedup_latest, epoch_example, scaling_efficiency)}
+    payload_traffic, token_counts_by_lang, word_counts_by_lang, label_rates, embedding_arrays, tumbling_day, sliding_day, session_user, dedup_latest, epoch_example, scaling_efficiency)}

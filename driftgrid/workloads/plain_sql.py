@@ -120,6 +120,7 @@ SELECT user_id, max(us - t0) FILTER (k = k1) AS arrival_us, count(*) FILTER (k >
 ), g AS (SELECT {_seat('page_id')} AS member, CAST(sum(length(html)) AS BIGINT) AS html_chars FROM pages GROUP BY 1)
 SELECT member, coalesce(n, 0) AS n, coalesce(chars, 0) AS chars, coalesce(html_chars, 0) AS html_chars FROM s LEFT JOIN d USING (member) LEFT JOIN g USING (member)""",
     "token_counts_by_lang": "SELECT lang, count(*) AS words, CAST(sum(length(w)) AS BIGINT) AS chars FROM (SELECT lang, unnest(regexp_split_to_array(text, '[ \n]+')) AS w FROM documents) WHERE w <> '' GROUP BY lang",
+    "word_counts_by_lang": "SELECT lang, word, count(*) AS n FROM (SELECT lang, unnest(regexp_split_to_array(text, '[ \n]+')) AS word FROM documents) WHERE word <> '' GROUP BY ALL",
     "label_rates": "SELECT lang, count(*) AS n, CAST(sum(quality) AS BIGINT) AS good, CAST(sum(toxic) AS BIGINT) AS toxic FROM documents JOIN labels USING (doc_id) GROUP BY lang",
     "embedding_arrays": "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda v: CAST(v AS DOUBLE) * CAST(v AS DOUBLE)))), 6) AS norm, round(CAST(list_max(embedding) AS DOUBLE), 6) AS top, CAST(len(embedding) AS INTEGER) AS dims FROM embeddings",
     "tumbling_day": f"WITH {EVENTS} " + WINDOWED.format("SELECT us // 86400000000 * 86400000000 AS start_us, event_type, cents FROM e"),

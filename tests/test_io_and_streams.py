@@ -47,6 +47,52 @@ def test_native_grids(spark, pooled, tmp_path):
     assert rows_of(back.drop("member").toPandas()) == rows_of(pooled.select("t", "z", "y", "x", "v", "c").toPandas())
 
 
+def test_native_source_prunes_files(spark, pooled, tmp_path):
+    t = pooled.toPandas().sort_values(["t", "z", "y", "x"])
+    a = np.stack([t[v].to_numpy().reshape(24, 7, 8, 12) for v in ("u", "v", "w", "c")])
+    for m in range(2):
+        (tmp_path / f"member={m}").mkdir()
+        for s in range(4):
+            (tmp_path / f"member={m}" / f"slab={s}.grid").write_bytes(blockgrid.encode_grid(a[:, 6 * s : 6 * s + 6] + m))
+    spark.dataSource.register(blockgrid.GridSource)
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    try:
+        read = spark.read.format("native_grid").option("variables", "u,v,w,c").option("wanted", "c,u").option("slab", "6").load(str(tmp_path))
+        want = pooled.select("t", "z", "y", "x", "c", "u")
+        assert rows_of(read.filter("member = 0").drop("member").toPandas()) == rows_of(want.toPandas())
+        some = read.filter("member = 1 and t >= 7 and t < 12")
+        assert some.rdd.getNumPartitions() == 1 and some.count() == 5 * 672
+    finally:
+        spark.conf.unset("spark.sql.python.filterPushdown.enabled")
+
+
+def test_a_write_function_of_the_users_own(spark, tmp_path):
+    path = str(tmp_path)
+
+    def send(rows):
+        import os
+        import uuid
+
+        with open(os.path.join(path, uuid.uuid4().hex), "w") as f:
+            f.writelines(f"{r.id}\n" for r in rows)
+
+    tables.write_elsewhere(spark.range(50, numPartitions=3), send)
+    assert sorted(int(x) for f in tmp_path.iterdir() for x in f.read_text().split()) == list(range(50))
+
+
+def test_idle_users_are_forgotten(spark):
+    import datetime as dt
+
+    day = lambda n: dt.datetime(2024, 1, 1) + dt.timedelta(days=n)
+    rows = [(1, "signup", 7, day(0)), (2, "purchase", 7, day(1)), (3, "signup", 8, day(60)), (4, "signup", 8, day(61)), (5, "purchase", 7, day(90)), (6, "purchase", 7, day(91))]
+    events = spark.createDataFrame([(*r, 1.0) for r in rows], "event_id long, event_type string, user_id long, ts timestamp_ntz, value double")
+    stream = lambda: arrivals.stream_files(spark, arrivals.sliced(events, 6), events.schema)
+    kept = {r.user_id: r for r in arrivals.final_state(arrivals.arrival_stream(stream(), late="1 hour"), "user_id", ("n", "residence")).collect()}
+    assert kept[7].arrival_us == 86_400_000_000 and kept[7].residence == 2
+    short = {r.user_id: r for r in arrivals.final_state(arrivals.arrival_stream(stream(), late="1 hour", idle_days=10), "user_id", ("n", "residence")).collect()}
+    assert short[7].residence == 0  # later purchases found no state
+
+
 def test_column_form_of_the_kernel(spark, pooled):
     packed = lambda v: F.transform(F.array_sort(F.collect_list(F.struct("z", "y", "x", v))), lambda s: s[v]).alias(v)
     flat = pooled.filter("t = 0").agg(*[packed(v) for v in "uvw"])

@@ -170,6 +170,22 @@ def test_blocks_stay_where_they_are(spark, pooled):
     own.unpersist()
 
 
+def test_folds_may_store(spark, pooled):
+    from driftgrid.engine.traverse import fold_and_store
+
+    class Kept(FieldlineProgram):
+        """A first phase that stores the ends of traces, a second that counts points."""
+
+        @property
+        def folds(self):
+            return [lambda g: (g, g.groupBy("seed_id").agg(F.max("n").alias("last"))), lambda g: g.agg(F.count("*").alias("points"))]
+
+    r = traverse(pooled, starts.field_seeds(spark, GRID), Kept(5), ONE, Layout(2, 2, 1, 3, 24))
+    out, stored = fold_and_store(Kept(5), r)
+    assert len(stored) == 1 and stored[0].count() == 96
+    assert out.first().points == stored[0].agg(F.sum(F.col("last") + 1)).first()[0]
+
+
 def test_a_lost_particle_raises(spark, pooled):
     class Careless(FieldlineProgram):
         """Forgets one particle."""

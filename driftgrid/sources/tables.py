@@ -38,6 +38,13 @@ def read_result(spark: SparkSession, path: str) -> DataFrame:
     return out.drop("target") if "target" in out.columns else out
 
 
+def output_volume(spark: SparkSession, path: str) -> tuple[int, int]:
+    """(files, bytes) of what was written to a folder, in whatever store Spark reads."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    total = where.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(where)
+    return total.getFileCount(), total.getLength()
+
+
 def write_elsewhere(result: DataFrame, send: Callable) -> None:
     """A write function of the user's own, called with an iterator of the rows of each partition."""
     result.foreachPartition(send)

@@ -32,6 +32,9 @@ def test_formats(spark, tmp_path):
     with pytest.raises(ValueError):
         tables.read_table(spark, "x", "json")
     tables.write_result(small, str(tmp_path / "many"), ("k",), targets=2, rows_per_file=5)
+    files, size = tables.output_volume(spark, str(tmp_path / "many"))
+    own = [f for f in (tmp_path / "many").rglob("*") if f.is_file() and not f.name.endswith(".crc")]
+    assert files == len(own) and size == sum(f.stat().st_size for f in own)
     assert rows_of(tables.read_result(spark, str(tmp_path / "many")).select("id", "k").toPandas()) == rows_of(small.toPandas())
 
 

@@ -95,7 +95,7 @@ def _relabel(labels: DataFrame, links: DataFrame) -> DataFrame:
 
 HAND = 8
 SMALL = 4
-CHUNK = 256
+CHUNK = 128
 
 
 def _first_links(entries: DataFrame, cells: DataFrame, least: float) -> DataFrame:
